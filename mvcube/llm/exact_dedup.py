@@ -27,7 +27,7 @@ def surviving_marks(keys: DataFrame) -> str:
     prefixes = keys.groupBy("len", "prefix").agg(F.count(F.lit(1)).alias("same_prefix")).where("same_prefix > 1")
     alive = prefixes.join(lengths, "len", "left_semi")
     bits = alive.select(F.pmod(F.xxhash64("len", "prefix"), F.lit(MARK_BITS)).alias("bit")).distinct()
-    bytes_ = bits.groupBy((F.col("bit") / 8).cast("int").alias("at")).agg(F.bit_or(F.shiftleft(F.lit(1), (F.col("bit") % 8).cast("int"))).alias("v"))
+    bytes_ = bits.groupBy((F.col("bit") / 8).cast("int").alias("at")).agg(F.bit_or(F.expr("shiftleft(1, int(bit % 8))")).alias("v"))
     table = bytearray(MARK_BITS // 8)
     for row in bytes_.toLocalIterator():  # at most MARK_BITS / 8 rows
         table[row["at"]] = row["v"]
