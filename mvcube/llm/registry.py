@@ -7,10 +7,16 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from mvcube.llm.exact_dedup import OP10_SQL, op10_exact_dedup
+from mvcube.llm.matroska import op2_matroska_media
 from mvcube.llm.mixing import op8_source_mix
+from mvcube.llm.packing import op7_best_fit_packing
+from mvcube.llm.rollup import OP3_SQL, op3_token_rollup
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_matroska_media": op2_matroska_media,
+    "op3_token_rollup": op3_token_rollup,
+    "op7_best_fit_packing": op7_best_fit_packing,
     "op8_source_mix": op8_source_mix,
     "op10_exact_dedup": op10_exact_dedup,
 }
-ORACLES: dict[str, str] = {"op10_exact_dedup": OP10_SQL}
+ORACLES: dict[str, str] = {"op3_token_rollup": OP3_SQL, "op10_exact_dedup": OP10_SQL}
