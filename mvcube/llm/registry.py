@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from mvcube.llm.bloom_lm import op9_bloom_lm
 from mvcube.llm.exact_dedup import OP10_SQL, op10_exact_dedup
 from mvcube.llm.matroska import op2_matroska_media
 from mvcube.llm.mixing import op8_source_mix
@@ -17,6 +18,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_token_rollup": op3_token_rollup,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_source_mix": op8_source_mix,
+    "op9_bloom_lm": op9_bloom_lm,
     "op10_exact_dedup": op10_exact_dedup,
 }
 ORACLES: dict[str, str] = {"op3_token_rollup": OP3_SQL, "op10_exact_dedup": OP10_SQL}
