@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from mvcube.llm.bloom_lm import op9_bloom_lm
 from mvcube.llm.exact_dedup import OP10_SQL, op10_exact_dedup
 from mvcube.llm.matroska import op2_matroska_media
+from mvcube.llm.mil_quality import op6_mil_quality
 from mvcube.llm.mixing import op8_source_mix
 from mvcube.llm.packing import op7_best_fit_packing
 from mvcube.llm.rollup import OP3_SQL, op3_token_rollup
@@ -16,6 +17,7 @@ from mvcube.llm.rollup import OP3_SQL, op3_token_rollup
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_matroska_media": op2_matroska_media,
     "op3_token_rollup": op3_token_rollup,
+    "op6_mil_quality": op6_mil_quality,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_source_mix": op8_source_mix,
     "op9_bloom_lm": op9_bloom_lm,
