@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from mvcube.llm.bloom_lm import op9_bloom_lm
 from mvcube.llm.exact_dedup import OP10_SQL, op10_exact_dedup
+from mvcube.llm.jaccard_join import op5_jaccard_join
 from mvcube.llm.line_dedup import op4_line_dedup
 from mvcube.llm.matroska import op2_matroska_media
 from mvcube.llm.mil_quality import op6_mil_quality
@@ -19,6 +20,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_matroska_media": op2_matroska_media,
     "op3_token_rollup": op3_token_rollup,
     "op4_line_dedup": op4_line_dedup,
+    "op5_jaccard_join": op5_jaccard_join,
     "op6_mil_quality": op6_mil_quality,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_source_mix": op8_source_mix,
