@@ -19,6 +19,7 @@ import os
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -32,57 +33,79 @@ from mvcube.llm.shared import documents, shard_count, stage
 CAPACITY = 4096
 END_ID = 1
 #: Words whose ids a worker keeps; the store starts again beyond it.
-WORD_CACHE = 400_000
+WORD_CACHE = 1_500_000
+#: Stands between words that are encoded in one call.
+MARK = "\u0001"
 
 
 class WordTokenizer:
-    """Token ids of whole batches.  The tokenizer cuts at ASCII white space, so each distinct word is encoded once."""
+    """Token ids of whole batches.  The tokenizer cuts at ASCII white space, so each distinct word is encoded once.
+
+    The ids of known words stay in flat arrays, sorted by word hash, for all tasks of a worker.
+    """
 
     def __init__(self, path: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.end_id = Tokenizer.from_file(path), end_id
+        self.mark = self.tokenizer.encode(MARK, add_special_tokens=False).ids
         self.reset()
 
     def reset(self) -> None:
-        self.place: dict[int, int] = {}
-        self.ids, self.counts, self.n_ids = [np.array([self.end_id], np.uint32)], [np.array([1])], 1
+        self.known, self.slot = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.ids, self.begin = np.array([self.end_id], np.uint32), np.array([0, 1])
+
+    def _encode(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, number of ids of each word).  One call with a mark between words; word by word if a word has the mark's id."""
+        flat = np.array(self.tokenizer.encode_batch_fast([f" {MARK} ".join(words)], add_special_tokens=False)[0].ids, np.uint32)
+        marks = np.flatnonzero(flat == self.mark[0])
+        if len(self.mark) == 1 and len(marks) == len(words) - 1:
+            sides = np.concatenate(([-1], marks, [len(flat)]))
+            return np.delete(flat, marks), np.diff(sides) - 1
+        made = [x.ids for x in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
+        return np.fromiter((i for ids in made for i in ids), np.uint32), np.fromiter(map(len, made), np.int64, len(made))
+
+    def learn(self, hashes: np.ndarray, words: list[str]) -> None:
+        order = np.argsort(hashes)
+        ids, counts = self._encode([words[i] for i in order])
+        at = np.searchsorted(self.known, hashes[order])
+        self.slot = np.insert(self.slot, at, len(self.begin) - 1 + np.arange(len(order)))
+        self.known = np.insert(self.known, at, hashes[order])
+        self.begin = np.concatenate((self.begin, self.begin[-1] + np.cumsum(counts)))
+        self.ids = np.concatenate((self.ids, ids))
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(all ids with the end id after each text, offsets of the texts)."""
         raw, off = T.buffers(column)
         starts, ends, hashes, first = T.words(raw, off)
         distinct, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-        if len(self.place) > WORD_CACHE:
+        if len(self.known) > WORD_CACHE:
             self.reset()
-        keys = distinct.tolist()
-        new = [i for i, k in enumerate(keys) if k not in self.place]
-        for i in range(0, len(new), 1 << 15):
-            part = new[i : i + (1 << 15)]
-            data = raw.tobytes() if not i else data
-            words = [data[starts[at[j]] : ends[at[j]]].decode("utf-8", "replace") for j in part]
-            made = [x.ids for x in self.tokenizer.encode_batch(words, add_special_tokens=False)]
-            base = sum(map(len, self.counts))
-            self.place |= {keys[j]: base + n for n, j in enumerate(part)}
-            self.counts.append(np.fromiter(map(len, made), np.int64, len(made)))
-            self.ids.append(np.fromiter((x for ids in made for x in ids), np.uint32))
-        ids, counts = np.concatenate(self.ids), np.concatenate(self.counts)
-        self.ids, self.counts = [ids], [counts]
-        begin = np.concatenate(([0], np.cumsum(counts)))
-        word = np.fromiter((self.place[k] for k in keys), np.int64, len(keys))[inverse] if len(keys) else np.zeros(0, np.int64)
-        word = np.insert(word, first[1:], 0)
-        size = counts[word]
+        place = np.searchsorted(self.known, distinct)
+        new = np.flatnonzero(self.known[np.minimum(place, len(self.known) - 1)] != distinct) if len(self.known) else np.arange(len(distinct))
+        if len(new):
+            data = raw.tobytes()
+            begin, end = starts[at[new]].tolist(), ends[at[new]].tolist()
+            self.learn(distinct[new], [data[i:j].decode("utf-8", "replace") for i, j in zip(begin, end, strict=True)])
+        slot = self.slot[np.searchsorted(self.known, distinct)] if len(distinct) else np.zeros(0, np.int64)
+        word = np.insert(slot[inverse], first[1:], 0)
+        size = (self.begin[1:] - self.begin[:-1])[word]
         ends_at = np.concatenate(([0], np.cumsum(size)))
-        flat = ids[np.repeat(begin[word] - ends_at[:-1], size) + np.arange(ends_at[-1])]
+        flat = self.ids[np.repeat(self.begin[word] - ends_at[:-1], size) + np.arange(ends_at[-1])]
         return flat, ends_at[first + np.arange(len(first))]
 
 
+@lru_cache(maxsize=2)
+def word_tokenizer(path: str, end_id: int = END_ID) -> WordTokenizer:
+    return WordTokenizer(path, end_id)
+
+
 def token_pieces(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32: each document's tokens cut at the capacity."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = WordTokenizer(tokenizer_path, end_id)
+        tokenizer = word_tokenizer(tokenizer_path, end_id)
         for batch in T.slices(batches, "text"):
             flat, off = tokenizer.encode(batch.column(1))
             sizes = np.diff(off)
