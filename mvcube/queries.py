@@ -733,7 +733,7 @@ def frequent_sets(spark: SparkSession, sf: str) -> DataFrame:
 # ---- other record sets
 
 
-@query("doc_tags_cube", "WITH w AS (SELECT unnest(['the', 'of', 'de', 'la', 'und', 'der', 'que', 'les']) AS tag), t AS (SELECT doc_id, lang, tag FROM documents LEFT JOIN w ON regexp_matches(lower(text), '\\b' || tag || '\\b')) SELECT coalesce(lang, '*') AS lang, CASE WHEN grouping(tag) = 1 THEN '*' ELSE coalesce(tag, '(none)') END AS tag, count(DISTINCT doc_id) AS n FROM t GROUP BY GROUPING SETS ((lang, tag), (lang))")
+@query("doc_tags_cube", "WITH w AS (SELECT unnest(['the', 'of', 'de', 'la', 'und', 'der', 'que', 'les']) AS tag), t AS (SELECT doc_id, lang, tag FROM documents LEFT JOIN w ON regexp_matches(lower(text), '(^|[^a-z])' || tag || '([^a-z]|$)')) SELECT coalesce(lang, '*') AS lang, CASE WHEN grouping(tag) = 1 THEN '*' ELSE coalesce(tag, '(none)') END AS tag, count(DISTINCT doc_id) AS n FROM t GROUP BY GROUPING SETS ((lang, tag), (lang))")
 def doc_tags_cube(spark: SparkSession, sf: str) -> DataFrame:
     names = ["lang", "tag"]
     return B.distinct_cube(B.expand_sds(S.doc_records(spark, sf), [B.DimensionSpec("lang", "lang"), TAG]), names, [1, 3]).select(*names, "n")

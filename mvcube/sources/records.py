@@ -73,7 +73,7 @@ def doc_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docs.join(labels, "doc_id", "left").select(
         F.col("doc_id").alias("rid"), "lang", "source", F.least(F.lit(4), F.floor(F.col("n_chars") / 1000).cast("int")).alias("length_band"),
         F.coalesce(F.col("quality").cast("string"), F.lit(NONE)).alias("quality"), F.coalesce(F.col("toxic").cast("string"), F.lit(NONE)).alias("toxic"),
-        F.expr("filter(array('the', 'of', 'de', 'la', 'und', 'der', 'que', 'les'), w -> rlike(lower(text), concat('\\\\b', w, '\\\\b')))").alias("tags"), letters.alias("major"), F.col("n_chars").cast("double").alias("value"),
+        F.expr("filter(array('the', 'of', 'de', 'la', 'und', 'der', 'que', 'les'), w -> rlike(lower(text), concat('(^|[^a-z])', w, '([^a-z]|$)')))").alias("tags"), letters.alias("major"), F.col("n_chars").cast("double").alias("value"),
     )
 
 
