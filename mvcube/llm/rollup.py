@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from mvcube.llm.mixing import word_count
-from mvcube.llm.shared import documents, fresh_path, text_of
+from mvcube.llm.shared import documents, fresh_path, stage, text_of
 
 KEYS = ["source", "lang", "tokenizer"]
 DELTA_SCHEMA = "source string, lang string, tokenizer string, n_docs long, n_tokens long, batch string"
@@ -94,23 +94,26 @@ TOKENIZERS: dict[str, Callable[[F.Column], F.Column]] = {
 JUNK = "[!#$%&*]"
 
 
-def counted(docs: DataFrame, text: F.Column, name: str) -> DataFrame:
-    """A row per document and tokenizer version with its count."""
-    each = F.array(*[F.struct(F.lit(k).alias("tokenizer"), count(text).alias(name)) for k, count in TOKENIZERS.items()])
+def counted(docs: DataFrame) -> DataFrame:
+    """A narrow row per document and tokenizer version: doc_id, keys, tokens, and revised (tokens without junk marks)."""
+    clean = F.regexp_replace(text_of(), JUNK, "")
+    each = F.array(*[F.struct(F.lit(k).alias("tokenizer"), count(text_of()).alias("tokens"), count(clean).alias("revised")) for k, count in TOKENIZERS.items()])
     return docs.select("doc_id", "source", "lang", F.inline(each))
 
 
 def op3_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Load all documents, take down toxic ones, revise those of low quality after removal of junk marks, replay the load."""
-    docs = documents(spark, sf_dir)
+    """Load all documents, take down toxic ones, revise those of low quality after removal of junk marks, replay the load.
+
+    Texts are counted before any join, so that none is shuffled.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     toxic = labels.where("toxic = 1").select("doc_id").distinct()
     poor = labels.where("quality = 0").select("doc_id").distinct().join(toxic, "doc_id", "left_anti")
-    load = counted(docs, text_of(), "tokens").select(F.lit("insert").alias("op"), *KEYS, "tokens", F.lit(None).cast("long").alias("old_tokens"))
-    gone = counted(docs.join(toxic, "doc_id", "left_semi"), text_of(), "old_tokens").select(F.lit("delete").alias("op"), *KEYS, F.lit(None).cast("long").alias("tokens"), "old_tokens")
-    clean = F.regexp_replace(text_of(), JUNK, "")
-    pairs = F.array(*[F.struct(F.lit(k).alias("tokenizer"), count(clean).alias("tokens"), count(text_of()).alias("old_tokens")) for k, count in TOKENIZERS.items()])
-    revised = docs.join(poor, "doc_id", "left_semi").select(F.lit("revise").alias("op"), "source", "lang", F.inline(pairs))
+    counts = stage(counted(documents(spark, sf_dir)), "counts")
+    none = F.lit(None).cast("long")
+    load = counts.select(F.lit("insert").alias("op"), *KEYS, "tokens", none.alias("old_tokens"))
+    gone = counts.join(toxic, "doc_id", "left_semi").select(F.lit("delete").alias("op"), *KEYS, none.alias("tokens"), F.col("tokens").alias("old_tokens"))
+    revised = counts.join(poor, "doc_id", "left_semi").select(F.lit("revise").alias("op"), *KEYS, F.col("revised").alias("tokens"), F.col("tokens").alias("old_tokens"))
     rollup = TokenRollup(spark, fresh_path(spark, "rollup"))
     rollup.commit("0001-load", load)
     rollup.commit("0002-takedown", gone)
