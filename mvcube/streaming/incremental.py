@@ -17,9 +17,13 @@ def deduplicated(events: DataFrame, delay: str = "1 hour") -> DataFrame:
     return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def windowed_ridsets(events: DataFrame, window: str = "1 day", delay: str = "1 hour", slide: str | None = None) -> DataFrame:
-    """Per window and event type the user ids as bitmap chunks, with count and sum: all states merge by adding."""
-    placed = events.withWatermark("ts", delay).withColumn("bucket", F.bitmap_bucket_number("user_id")).withColumn("at", F.bitmap_bit_position("user_id"))
+def windowed_ridsets(events: DataFrame, window: str = "1 day", delay: str | None = "1 hour", slide: str | None = None) -> DataFrame:
+    """Per window and event type the user ids as bitmap chunks, with count and sum: all states merge by adding.
+
+    ``delay`` None: the events carry a watermark already.
+    """
+    marked = events.withWatermark("ts", delay) if delay else events
+    placed = marked.withColumn("bucket", F.bitmap_bucket_number("user_id")).withColumn("at", F.bitmap_bit_position("user_id"))
     got = placed.groupBy(F.window("ts", window, slide or window).alias("w"), "event_type", "bucket").agg(F.bitmap_construct_agg("at").alias("bm"), F.count(F.lit(1)).alias("events"), F.sum("value").alias("value_sum"))
     return got.select(F.col("w.start").alias("start"), "event_type", "bucket", "bm", "events", "value_sum")
 

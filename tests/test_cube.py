@@ -284,7 +284,7 @@ def test_late_and_repeated_events(spark, tmp_path):
     out = str(tmp_path / "out")
     make = lambda data: spark.createDataFrame([(a, b, c, d, e) for a, b, c, d, e in data], "event_id long, ts string, user_id long, event_type string, value double").withColumn("ts", F.to_timestamp("ts"))
     make(first).coalesce(1).write.mode("append").parquet(src)
-    got = I.windowed_ridsets(I.deduplicated(spark.readStream.schema(schema).parquet(src)), "1 day")
+    got = I.windowed_ridsets(I.deduplicated(spark.readStream.schema(schema).parquet(src)), "1 day", None)
     for data in (second, [(13, "2024-01-09 00:00:00", 13, "view", 1.0)], [(14, "2024-01-10 00:00:00", 14, "view", 1.0)]):
         q = got.writeStream.outputMode("append").format("parquet").option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start(out)
         q.awaitTermination()
