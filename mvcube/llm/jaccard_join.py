@@ -4,8 +4,9 @@ Jaccard distance between most documents is exactly 1, so pivots drawn from the c
 one far region.  Pivots are therefore seeded where distances below 1 can occur at all: documents that share a rare
 shingle of their prefixes form a neighbourhood, and no link leaves the neighbourhoods (prefix bound, exact).
 
-* A neighbourhood's smallest document is its first pivot.  Documents within the link radius of a pivot are linked to it,
-  so they share a component and need no comparison with each other.
+* The earliest possible partner in a neighbourhood is a document's first pivot.  Documents within the link radius of a
+  pivot are linked to it, so they share a component and need no comparison with each other.
+* Neighbourhoods that then lie in one component are done.
 * What a pivot leaves open is joined region by region: more pivots (farthest first) split a large neighbourhood into
   Voronoi regions; a document is replicated into each region whose radius plus its own link reach touches it; regions
   split again until they are small, then pairs are bounded and verified on the whole shingle sets.  Distances in this step
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 
 from mvcube.llm import setjoin as S
 from mvcube.llm import textops as T
-from mvcube.llm.shared import bit_set, documents, has_bits, shard_count, stage, text_of
+from mvcube.llm.shared import documents, has_bits, shard_count, stage, text_of
 
 RULE = S.Rule(num=9, den=10, words=8, least=9)
 NEAR_RULE = S.Rule(num=4, den=5, words=8, least=4)
@@ -77,17 +78,18 @@ def _distance(sig: np.ndarray, pivot: np.ndarray) -> np.ndarray:
     return np.bitwise_count(sig ^ pivot).sum(axis=1).astype(np.int64)
 
 
-def region_pairs(rule: S.Rule, e: np.ndarray, label: np.ndarray, opened: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Possible pairs of a neighbourhood with an open member and different labels."""
+def region_pairs(rule: S.Rule, e: np.ndarray, label: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Possible pairs of a neighbourhood whose labels differ, as places (later, earlier)."""
     # what a document's partner may differ in at most: its own size bounds the partner's
     reach = (e["n"].astype(np.int64) * (rule.den - rule.num)) // rule.num
 
+    cols = S.columns_of(rule, e)
+
     def bounded(i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        ok = (label[i] != label[j]) & (opened[i] | opened[j])
+        ok = label[i] != label[j]
         i, j = i[ok], j[ok]
-        ok = S._possible(rule, e[i], e[j])
-        i, j = np.maximum(i[ok], j[ok]), np.minimum(i[ok], j[ok])
-        return e["key"][i], e["key"][j]
+        ok = S._possible(rule, cols, i, j)
+        return np.maximum(i[ok], j[ok]), np.minimum(i[ok], j[ok])
 
     def cross(a: np.ndarray, b: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         if len(a) and len(b):
@@ -106,7 +108,7 @@ def region_pairs(rule: S.Rule, e: np.ndarray, label: np.ndarray, opened: np.ndar
     todo = [np.arange(len(e))]
     while todo:
         region = todo.pop()
-        if not opened[region].any() or (label[region] == label[region[0]]).all():
+        if (label[region] == label[region[0]]).all():
             continue
         if len(region) <= REGION:
             yield from within(region)
@@ -133,12 +135,13 @@ def region_pairs(rule: S.Rule, e: np.ndarray, label: np.ndarray, opened: np.ndar
 
 
 def region_candidates(members: DataFrame, rule: S.Rule) -> DataFrame:
-    """members (list, key, entry, label, open) -> possible pairs that the pivots left open."""
+    """members (list, key, entry, label) -> possible pairs that the pivots left open."""
 
     def merge(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         e = np.frombuffer(b"".join(rows["entry"]), rule.dtype())
         order = np.lexsort((e["key"], e["line"], e["doc"]))
-        return S._pair_frame(region_pairs(rule, e[order], rows["label"].to_numpy(np.int64)[order], rows["open"].to_numpy(bool)[order]))
+        e = e[order]
+        return S._pair_frame(np.ascontiguousarray(e["key"]), region_pairs(rule, e, rows["label"].to_numpy(np.int64)[order]))
 
     return members.groupBy("list").applyInPandas(merge, "later long, earlier long").distinct()
 
@@ -146,12 +149,18 @@ def region_candidates(members: DataFrame, rule: S.Rule) -> DataFrame:
 def linked_keys(docs: DataFrame, sets_of: S.SetMaker, rule: S.Rule) -> DataFrame:
     """(key, label): shingle sets that are linked to others; docs (doc_id long, text)."""
     table = S.rarity_table(docs, sets_of)
-    entries = stage(S.entry_rows(docs, sets_of, rule, table, shard_count(docs.sparkSession)), "entries")
-    pairs = stage(S.first_candidates(entries, rule), "pairs")
-    links = stage(S.verify(pairs, docs, sets_of, rule).select(F.col("later").alias("a"), F.col("earlier").alias("b")), "links")
+    shards = shard_count(docs.sparkSession)
+    met = stage(S.candidates(S.entry_rows(docs, sets_of, rule, table, shards), rule, whole_lists=True), "pairs")
+    pairs = met.where("later IS NOT NULL").select("later", "earlier").distinct()
+    links = stage(S.verify(pairs, docs, sets_of, rule).select(F.col("later").alias("a"), F.col("earlier").alias("b")).distinct(), "links")
     labels = S.components(links)
-    members = S.long_lists(entries, rule).join(labels, "key", "left")
-    members = members.select("list", "key", "entry", F.coalesce("label", "key").alias("label"), F.lit(True).alias("open"))
+    # neighbourhoods whose members are not all in one component yet
+    held = met.where("list IS NOT NULL").join(labels, "key", "left").select("list", F.coalesce("label", "key").alias("label"))
+    torn = stage(held.groupBy("list").agg(F.min("label").alias("a"), F.max("label").alias("b")).where("a <> b").select(S.list_hash("list").alias("key")), "torn")
+    if not torn.limit(1).count():
+        return labels
+    members = S.list_members(S.entry_rows(docs, sets_of, rule, table, shards, S.key_bits(torn)), rule).join(labels, "key", "left")
+    members = members.select("list", "key", "entry", F.coalesce("label", "key").alias("label"))
     more = stage(region_candidates(members, rule).join(pairs, ["later", "earlier"], "left_anti"), "pairs")
     if not more.limit(1).count():
         return labels
@@ -187,7 +196,7 @@ def keep_one_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     groups = full.groupBy(F.col("label").alias("g_label")).agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("rows")).where("rows > 1")
     touched = full.join(groups, F.col("label") == F.col("g_label")).select(F.col("doc_id").alias("__jj_id"), F.col("text_key").alias("__jj_text"), (place == F.col("first")).alias("__jj_stays")).distinct()
     touched = stage(touched, "touched")
-    shared = docs.sparkSession.sparkContext.broadcast(bit_set(touched, "__jj_text", S.KEY_BITS))
+    shared = docs.sparkSession.sparkContext.broadcast(S.key_bits(touched, "__jj_text"))
 
     def flag(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -6,8 +6,8 @@ its prefix (the tokens of which two matching sets must share one) with its size
 token flips one bit, so the signatures of two sets never differ in more bits than the sets differ in tokens.
 
 Published entries are packed by token shard.  A shard sees the whole list of each of its tokens and compares members under
-length, positional and signature bounds.  Up to LIST_PAIRS members all pairs are candidates.  In longer lists the first
-member is the pivot: only its pairs are candidates at first, and members it does not settle come back in a second round.
+length, positional and signature bounds.  A set first meets its earliest possible partner of each list; what is held back
+is named and met in full, exactly, for the sets that those partners do not settle.
 A token that is frequent by the bucket table is published jointly with each later token of the extended prefix, where
 matching sets must share a second one, so no list follows a frequent token.  Candidates are verified on whole sets.
 """
@@ -28,9 +28,9 @@ from mvcube.llm.shared import SEGMENT, bit_set, has_bits, segment_sum, shard_cou
 
 BUCKETS = 1 << 18
 HOT = 4096
-LIST_PAIRS = 48
-KEY_BITS = 26
+KEY_BITS = (20, 27)
 PAIR_BLOCK = 1 << 20
+FIRST = 1
 
 #: Sets of a batch: text of each set, number in its text, set of each token, tokens (distinct in a set).
 Sets = tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]
@@ -78,11 +78,10 @@ def rarity_table(docs: DataFrame, sets_of: SetMaker) -> np.ndarray:
 
 
 def set_keys(n: int, owner: np.ndarray, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(size, content hash) of each set; tokens are distinct, so a sum of mixed hashes does not depend on order."""
+    """(size, content hash) of each set; owners ascend and tokens are distinct, so sums of mixed hashes do not depend on order."""
     sizes = np.bincount(owner, minlength=n)
-    sums, alt = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
-    np.add.at(sums, owner, T.mix(tokens))
-    np.add.at(alt, owner, T.mix(tokens ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
+    sums = T.segment_sums(n, owner, T.mix(tokens))
+    alt = T.segment_sums(n, owner, T.mix(tokens ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
     return sizes, T.mix(T.mix(sums) ^ (alt * np.uint64(3)) ^ sizes.astype(np.uint64))
 
 
@@ -92,7 +91,7 @@ def signatures(n: int, owner: np.ndarray, tokens: np.ndarray, words: int) -> np.
     return np.packbits(odd.astype(np.uint8).reshape(n, bits), axis=1, bitorder="little").view("<u8").reshape(n, words)
 
 
-def published(rule: Rule, table: np.ndarray, doc: np.ndarray, line: np.ndarray, owner: np.ndarray, tokens: np.ndarray) -> np.ndarray:
+def published(rule: Rule, table: np.ndarray, hot_from: int, doc: np.ndarray, line: np.ndarray, owner: np.ndarray, tokens: np.ndarray) -> np.ndarray:
     """Prefix entries of a batch's sets; ``doc`` holds the id of each set's document."""
     n = len(doc)
     sizes, keys = set_keys(n, owner, tokens)
@@ -107,13 +106,15 @@ def published(rule: Rule, table: np.ndarray, doc: np.ndarray, line: np.ndarray,
     keep = wanted[owner]
     owner, tokens = owner[keep], tokens[keep]
     rank = table[_bucket(tokens)]
-    order = np.lexsort((tokens, rank, owner))
+    # rarity in quarter powers of two, then the hash: one order that all sets share
+    rarity = np.minimum(255, 4 * np.log2(rank + 1.0)).astype(np.uint64)
+    order = T.order_in_segments(owner, (rarity << np.uint64(56)) | (tokens >> np.uint64(8)))
     owner, tokens, rank = owner[order], tokens[order], rank[order]
     begin = np.searchsorted(owner, np.arange(n))
     pos = np.arange(len(owner)) - begin[owner]
     reach = sizes - rule.own(sizes)  # last place of the prefix
     inside = pos <= reach[owner]
-    hot = rank > HOT
+    hot = rank > hot_from
     plain = np.flatnonzero(inside & ~hot)
     first_hot = np.flatnonzero(inside & hot)
     low = tokens[plain].astype(np.uint64)
@@ -137,25 +138,34 @@ def published(rule: Rule, table: np.ndarray, doc: np.ndarray, line: np.ndarray,
     return out
 
 
-def entry_rows(docs: DataFrame, sets_of: SetMaker, rule: Rule, table: np.ndarray, shards: int) -> DataFrame:
-    """docs (doc_id long, text) -> rows (shard, blob) of packed entries."""
-    shared = docs.sparkSession.sparkContext.broadcast(table)
+def hot_limit(table: np.ndarray) -> int:
+    """Bucket count from which a token counts as frequent: well above what rare tokens add up to in a bucket."""
+    return max(HOT, int(8 * table.mean()))
+
+
+def entry_rows(docs: DataFrame, sets_of: SetMaker, rule: Rule, table: np.ndarray, shards: int, only: np.ndarray | None = None) -> DataFrame:
+    """docs (doc_id long, text) -> rows (shard, blob) of packed entries; ``only`` is a bit table of lists to publish."""
+    shared, hot_from = docs.sparkSession.sparkContext.broadcast((table, only)), hot_limit(table)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
         squeeze = zstandard.ZstdCompressor(level=1)
+        ranks, lists = shared.value
         for batch in T.slices(batches, "text"):
             text, line, owner, tokens = sets_of(batch.column(1))
             ids = batch.column(0).fill_null(np.iinfo(np.int64).max).to_numpy()
-            entries = published(rule, shared.value, ids[text], line, owner, tokens)
+            entries = published(rule, ranks, hot_from, ids[text], line, owner, tokens)
+            if lists is not None:
+                entries = entries[has_bits(lists, T.mix(entries["tok"].astype(np.uint64)))]
             shard = entries["tok"] % np.uint32(shards)
-            order = np.lexsort((entries["tok"], shard))
+            order = np.argsort((shard.astype(np.uint64) << np.uint64(32)) | entries["tok"])
             entries, shard = entries[order], shard[order]
             sides = np.searchsorted(shard, np.arange(shards + 1))
             used = np.flatnonzero(np.diff(sides))
             # columns compress better apart
-            blobs = [squeeze.compress(np.int64(len(e := entries[sides[s] : sides[s + 1]])).tobytes() + b"".join(np.ascontiguousarray(e[c]).tobytes() for c in rule.dtype().names)) for s in used]
+            columns = [np.ascontiguousarray(entries[c]) for c in rule.dtype().names]
+            blobs = [squeeze.compress(np.int64(sides[s + 1] - sides[s]).tobytes() + b"".join(c[sides[s] : sides[s + 1]].tobytes() for c in columns)) for s in used]
             yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(blobs, pa.binary())], ["shard", "blob"])
 
     return docs.select("doc_id", "text").mapInArrow(kernel, "shard int, blob binary")
@@ -189,79 +199,101 @@ def _lists(rule: Rule, blobs: Iterable[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return e, np.append(at, len(e))
 
 
-def _possible(rule: Rule, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Length, positional and signature bounds for pairs of entries."""
-    nx, ny = x["n"].astype(np.int64), y["n"].astype(np.int64)
+def _possible(rule: Rule, e: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Which pairs (i, j) of entries pass the length, positional and signature bounds."""
+    nx, ny = e["n"][i], e["n"][j]
+    ok = np.flatnonzero((rule.den * nx >= rule.num * ny) & (rule.den * ny >= rule.num * nx))
+    i, j, nx, ny = i[ok], j[ok], nx[ok], ny[ok]
     need = rule.overlap(nx, ny)
-    px, py = x["pos"].astype(np.int64), y["pos"].astype(np.int64)
-    fits = (np.minimum(nx, ny) >= need) & (np.minimum(px, py) + 1 + np.minimum(nx - px - 1, ny - py - 1) >= need)
-    fits[fits] = np.bitwise_count(x["sig"][fits] ^ y["sig"][fits]).sum(axis=1) <= (nx + ny - 2 * need)[fits]
-    return fits
+    px, py = e["pos"][i], e["pos"][j]
+    fits = np.minimum(px, py) + 1 + np.minimum(nx - px - 1, ny - py - 1) >= need
+    ok, i, j, most = ok[fits], i[fits], j[fits], (nx + ny - 2 * need)[fits]
+    for w in range(rule.words):
+        most = most - np.bitwise_count(e["sig"][w][i] ^ e["sig"][w][j])
+        fits = most >= 0
+        ok, i, j, most = ok[fits], i[fits], j[fits], most[fits]
+    return ok
+
 
+def columns_of(rule: Rule, e: np.ndarray) -> dict[str, np.ndarray]:
+    """The entries' fields as arrays of their own."""
+    return {"n": e["n"].astype(np.int64), "pos": e["pos"].astype(np.int64), "key": np.ascontiguousarray(e["key"]), "sig": [np.ascontiguousarray(e["sig"][:, w]) for w in range(rule.words)]}
 
-def _pairs(rule: Rule, e: np.ndarray, left: np.ndarray, right: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Possible pairs (later, earlier): entry right[i] with all entries from left[i] up to right[i]."""
+
+def _pairs(rule: Rule, e: dict[str, np.ndarray], left: np.ndarray, right: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Possible pairs (later, earlier) as places: entry right[i] with all entries from left[i] up to right[i]."""
     count = right - left
     ends = np.cumsum(count)
-    for a in range(0, int(ends[-1]) if len(ends) else 0, PAIR_BLOCK):
-        flat = np.arange(a, min(a + PAIR_BLOCK, int(ends[-1])))
+    total = int(ends[-1]) if len(ends) else 0
+    for a in range(0, total, PAIR_BLOCK):
+        flat = np.arange(a, min(a + PAIR_BLOCK, total))
         i = np.searchsorted(ends, flat, "right")
-        j = left[i] + flat - (ends[i] - count[i])
-        ok = _possible(rule, e[right[i]], e[j])
-        yield e["key"][right[i][ok]], e["key"][j[ok]]
+        later, earlier = right[i], left[i] + flat - (ends[i] - count[i])
+        ok = _possible(rule, e, later, earlier)
+        yield later[ok], earlier[ok]
 
 
-def _pair_frame(parts: Iterable[tuple[np.ndarray, np.ndarray]]) -> pd.DataFrame:
-    got = [np.unique(np.stack((a, b), axis=1), axis=0) for a, b in parts if len(a)]
+def _pair_frame(key: np.ndarray, parts: Iterable[tuple[np.ndarray, np.ndarray]]) -> pd.DataFrame:
+    got = [np.unique(np.stack((key[a], key[b]), axis=1), axis=0) for a, b in parts if len(a)]
     both = np.unique(np.concatenate(got), axis=0) if got else np.zeros((0, 2), np.uint64)
-    return pd.DataFrame({"later": both[:, 0].astype(np.uint64).view(np.int64), "earlier": both[:, 1].astype(np.uint64).view(np.int64)})
+    return pd.DataFrame({"later": np.ascontiguousarray(both[:, 0]).astype(np.uint64).view(np.int64), "earlier": np.ascontiguousarray(both[:, 1]).astype(np.uint64).view(np.int64)})
 
 
-def first_candidates(entries: DataFrame, rule: Rule) -> DataFrame:
-    """(later, earlier): all possible pairs of short lists, and those with the pivot in long ones."""
+def list_hash(column: str) -> F.Column:
+    """The bit-table hash of a list, as ``entry_rows`` computes it."""
 
-    def merge(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        e, at = _lists(rule, rows["blob"])
-        start = np.repeat(at[:-1], np.diff(at))
-        size = np.repeat(np.diff(at), np.diff(at))
-        here = np.arange(len(e))
-        short = size <= LIST_PAIRS
-        pivots = here[~short & (here > start)]
-        ok = _possible(rule, e[pivots], e[start[pivots]])
-        star = [(e["key"][pivots[ok]], e["key"][start[pivots[ok]]])]
-        return _pair_frame([*_pairs(rule, e, start[short], here[short]), *star])
+    @F.pandas_udf("long")
+    def hashed(x: pd.Series) -> pd.Series:
+        return pd.Series(T.mix(x.to_numpy(np.int64).astype(np.uint64)).view(np.int64))
 
-    return entries.groupBy("shard").applyInPandas(merge, "later long, earlier long").distinct()
+    return hashed(column)
 
 
-def long_lists(entries: DataFrame, rule: Rule) -> DataFrame:
-    """Members (list, key, entry) of the lists with more than LIST_PAIRS sets."""
+def candidates(entries: DataFrame, rule: Rule, first: int | None = FIRST, whole_lists: bool = False, only: np.ndarray | None = None) -> DataFrame:
+    """Rows (later, earlier) of possible pairs, and rows (list, key) of what was held back.
 
-    def merge(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        e, at = _lists(rule, rows["blob"])
-        e = e[np.repeat(np.diff(at) > LIST_PAIRS, np.diff(at))]
-        return pd.DataFrame({"list": e["tok"].astype(np.int64), "key": np.ascontiguousarray(e["key"]).view(np.int64), "entry": [x.tobytes() for x in e]})
+    In each list a set meets its ``first`` earliest possible partners (all of them if None).  Sets with more are named with
+    their list, to be met in full if those partners do not settle them; ``whole_lists`` names all members of such lists.
+    ``only`` is a bit table of the later sets to look at.
+    """
+    shared = entries.sparkSession.sparkContext.broadcast(only)
 
-    return entries.groupBy("shard").applyInPandas(merge, "list long, key long, entry binary")
+    def merge(_: tuple, rows: pa.Table) -> pa.Table:
+        e, at = _lists(rule, [b.as_buffer() for b in rows.column("blob")])
+        cols = columns_of(rule, e)
+        start = np.repeat(at[:-1], np.diff(at))
+        parts, held = [], []
+        met_by = np.zeros(len(e), np.int64)  # partners that an entry has met so far
+        here = np.arange(len(e))
+        if shared.value is not None:
+            here = here[has_bits(shared.value, cols["key"])]
+        for i, j in _pairs(rule, cols, start[here], here):
+            if first is not None and len(i):
+                # pairs come in order of their later, then earlier set
+                keep = np.arange(len(i)) - np.searchsorted(i, i) + met_by[i] < first
+                met_by += np.bincount(i, minlength=len(e))
+                held.append(np.unique(i[~keep]))
+                i, j = i[keep], j[keep]
+            parts.append((i, j))
+        rest = np.unique(np.concatenate(held)) if held else np.zeros(0, np.int64)
+        if whole_lists and len(rest):
+            rest = np.flatnonzero(np.isin(start, start[rest]))
+        met = _pair_frame(cols["key"], parts)
+        n, m = len(met), len(rest)
+        columns = [(pa.array(met["later"].to_numpy()), pa.nulls(m, pa.int64())), (pa.array(met["earlier"].to_numpy()), pa.nulls(m, pa.int64())), (pa.nulls(n, pa.int64()), pa.array(e["tok"][rest].astype(np.int64))), (pa.nulls(n, pa.int64()), pa.array(cols["key"][rest].view(np.int64)))]
+        return pa.table([pa.concat_arrays(c) for c in columns], ["later", "earlier", "list", "key"])
+
+    return entries.groupBy("shard").applyInArrow(merge, "later long, earlier long, list long, key long")
 
 
-def second_candidates(members: DataFrame, rule: Rule) -> DataFrame:
-    """members (list, key, entry, label long, open boolean) -> possible pairs whose labels differ and whose later set is open."""
+def list_members(entries: DataFrame, rule: Rule) -> DataFrame:
+    """(list, key, entry): the members of the published lists."""
 
-    def merge(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        e = np.frombuffer(b"".join(rows["entry"]), rule.dtype())
-        order = np.lexsort((e["key"], e["line"], e["doc"]))
-        e, label, opened = e[order], rows["label"].to_numpy(np.int64)[order], rows["open"].to_numpy(bool)[order]
-        late = np.flatnonzero(opened)
-        late = late[late > 0]
-        name = dict(zip(e["key"].tolist(), label.tolist(), strict=True))
-        parts = []
-        for a, b in _pairs(rule, e, np.zeros(len(late), np.int64), late):
-            differ = np.fromiter((name[p] != name[q] for p, q in zip(a.tolist(), b.tolist(), strict=True)), bool, len(a))
-            parts.append((a[differ], b[differ]))
-        return _pair_frame(parts)
+    def merge(_: tuple, rows: pa.Table) -> pa.Table:
+        e, _at = _lists(rule, [b.as_buffer() for b in rows.column("blob")])
+        return pa.table([pa.array(e["tok"].astype(np.int64)), pa.array(np.ascontiguousarray(e["key"]).view(np.int64)), pa.array([x.tobytes() for x in e], pa.binary())], ["list", "key", "entry"])
 
-    return members.groupBy("list").applyInPandas(merge, "later long, earlier long").distinct()
+    return entries.groupBy("shard").applyInArrow(merge, "list long, key long, entry binary")
 
 
 def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: np.ndarray) -> DataFrame:
@@ -286,10 +318,17 @@ def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: np.ndarray) -> DataFr
     return docs.select("text").mapInArrow(kernel, "key long, tokens binary").dropDuplicates(["key"])
 
 
+def key_bits(keys: DataFrame, column: str = "key") -> np.ndarray:
+    """A bit table for a frame of hashes, wide enough for them up to 16 MiB."""
+    n = keys.count()
+    low, high = KEY_BITS
+    return bit_set(keys.repartition(max(1, shard_count(keys.sparkSession) // 8)), column, min(high, max(low, (16 * n).bit_length())))
+
+
 def verify(pairs: DataFrame, docs: DataFrame, sets_of: SetMaker, rule: Rule) -> DataFrame:
     """The pairs (later, earlier) that reach the threshold, with the sizes of intersection and union."""
-    keys = bit_set(pairs.select(F.col("later").alias("key")).union(pairs.select("earlier")), "key", KEY_BITS)
-    sets = stage(sets_of_keys(docs, sets_of, keys), "sets")
+    keys = key_bits(pairs.select(F.col("later").alias("key")).union(pairs.select("earlier")))
+    sets = sets_of_keys(docs, sets_of, keys)  # one exchange by key, which both joins use
     a = sets.select(F.col("key").alias("later"), F.col("tokens").alias("a"))
     b = sets.select(F.col("key").alias("earlier"), F.col("tokens").alias("b"))
 

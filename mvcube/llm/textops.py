@@ -14,7 +14,7 @@ import pyarrow as pa
 
 U64 = np.uint64
 #: Bytes handled per kernel call; a longer single text still goes through whole.
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 3 << 20
 
 _rng = np.random.Generator(np.random.PCG64(20240607))
 _BYTE_CODE = _rng.integers(1, 2**63, 256, dtype=np.int64).astype(U64) * U64(2) + U64(1)
@@ -110,10 +110,24 @@ def segment_ids(first: np.ndarray) -> np.ndarray:
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
 
 
+def order_in_segments(segment: np.ndarray, value: np.ndarray) -> np.ndarray:
+    """Order by segment, then by the upper 43 bits of the value: one sort of packed keys where segments are few enough."""
+    if len(segment) and int(segment.max()) < 1 << 21:
+        return np.argsort((segment.astype(U64) << U64(43)) | (value >> U64(21)))
+    return np.lexsort((value, segment))
+
+
 def unique_in_segments(segment: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct (segment, value) pairs, sorted by both."""
-    order = np.lexsort((value, segment))
+    """Distinct (segment, value) pairs, in order of segments."""
+    order = order_in_segments(segment, value)
     s, v = segment[order], value[order]
     keep = np.ones(len(s), bool)
     keep[1:] = (s[1:] != s[:-1]) | (v[1:] != v[:-1])
     return s[keep], v[keep]
+
+
+def segment_sums(n: int, segment: np.ndarray, value: np.ndarray) -> np.ndarray:
+    """Wrapping 64-bit sums per segment; segments ascend."""
+    sums = np.concatenate((np.zeros(1, U64), np.cumsum(value, dtype=U64)))
+    sides = np.searchsorted(segment, np.arange(n + 1))
+    return sums[sides[1:]] - sums[sides[:-1]]

@@ -190,7 +190,7 @@ def expected_lines(texts):
     return expected
 
 
-@pytest.mark.parametrize("limits", [{}, {"LIST_PAIRS": 2, "FIRST": 1}, {"HOT": 2}])
+@pytest.mark.parametrize("limits", [{}, {"FIRST": 2}, {"HOT": 2}])
 def test_line_dedup(spark, docs, texts, limits, monkeypatch):
     for name, value in limits.items():
         monkeypatch.setattr(setjoin, name, value)
@@ -235,11 +235,10 @@ def expected_components(texts, n=3, num=9, den=10):
     return {i: (len(sets[i]), find(i)) for i in sets}
 
 
-@pytest.mark.parametrize("limits", [{}, {"LIST_PAIRS": 2}])
+@pytest.mark.parametrize("limits", [{}, {"REGION": 2}])
 def test_jaccard_join(spark, docs, texts, limits, monkeypatch):
     for name, value in limits.items():
-        monkeypatch.setattr(setjoin, name, value)
-        monkeypatch.setattr(jaccard_join, "REGION", 2)
+        monkeypatch.setattr(jaccard_join, name, value)
     rows = jaccard_join.join_documents(docs).collect()
     assert len(rows) == len(texts)
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in rows} == expected_components(texts)
@@ -421,14 +420,10 @@ def test_merged_transforms_equal_a_direct_sort():
     texts = [bytes(rng.choice(list(b"ab"), rng.integers(1, 60)).astype(np.uint8)) for _ in range(9)]
     groups = [texts[0:4], texts[4:6], texts[6:9]]
     made = [bwt_repeats.transform(g) for g in groups]
-    part, prefix = bwt_repeats.merge_transforms([b for _, b in made], 64)
-    suffixes, at = [], [0, 0, 0]
-    for p in part.tolist():
-        order = made[p][0]
-        pos = int(order[at[p]])
-        at[p] += 1
-        joined = b"".join(t + b"\0" for t in groups[p])
-        suffixes.append(joined[pos:].split(b"\0")[0] + b"\0")
+    merged, prefix = bwt_repeats.merge_transforms([b for _, b in made], 64)
+    joined = [b"".join(t + b"\0" for t in g) for g in groups]
+    suffixes = [j[o:].split(b"\0")[0] + b"\0" for j, (order, _) in zip(joined, made, strict=True) for o in order.tolist()]
+    suffixes = [suffixes[i] for i in merged.tolist()]
     assert [s for s in suffixes if s != b"\0"] == sorted(s for s in suffixes if s != b"\0")
     for a, b, lcp in zip(suffixes, suffixes[1:], prefix[1:].tolist(), strict=False):
         common = next((k for k in range(min(len(a), len(b))) if a[k] != b[k]), min(len(a), len(b)))
