@@ -16,10 +16,9 @@ get the same score; a null id is an id of its own; without training rows every c
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -37,6 +36,8 @@ PROBES = 3
 LEVEL_BASE = 2.0
 MAX_LEVEL = 40
 MIX = 0.25
+#: Bytes of text that are scored at a time.
+SLICE_BYTES = 1 << 20
 
 
 def _tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -84,6 +85,7 @@ def shard_ngrams(docs: DataFrame, shards: int) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        T.return_memory()
         for batch in T.slices(batches, "text"):
             tokens, first = _tokens(batch.column(2))
             train = np.asarray(batch.column(3).to_numpy(zero_copy_only=False), bool)
@@ -140,35 +142,46 @@ def merge_shards(packed: DataFrame, bits_per_shard: int) -> DataFrame:
     """One row per document with its base sums, and one (doc_id, key null) with the shard's totals and filter slice."""
     kind = packed.schema["ids"].dataType.elementType.simpleString()
 
-    def merge(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        parts = [_unpack(b) for b in rows["blob"]]
-        sizes = [len(x) for x in rows["ids"]]
-        shift = np.concatenate(([0], np.cumsum(sizes)))[:-1]
-        vocab = np.concatenate([p[0] for p in parts])
+    def merge(key: tuple, rows: pa.Table) -> pa.Table:
+        T.return_memory()
+        shard = key[0].as_py()
+        lists = rows.column("ids").combine_chunks()
+        ids, keys = lists.flatten(), rows.column("keys").combine_chunks().flatten()
+        shift = np.concatenate(([0], np.cumsum(lists.value_lengths().to_numpy())))
+        # one array for each field, filled blob by blob, so that a blob's own copies go at once
+        fields: list[list[np.ndarray]] = [[] for _ in range(7)]
+        for n, blob in enumerate(rows.column("blob")):
+            part = _unpack(blob.as_buffer())
+            for f, x in enumerate(part):
+                fields[f].append((x + np.uint32(shift[n])) if f == 2 else x.astype(np.uint32) if f == 6 else x.copy())
+        vocab, runs, doc, times, train, pairs, pair_times = (np.concatenate(f) for f in fields)
+        del fields
         distinct, inverse = np.unique(vocab, return_inverse=True)
-        word = np.repeat(inverse, np.concatenate([p[1] for p in parts]))
-        doc = np.concatenate([p[2].astype(np.int64) + s for p, s in zip(parts, shift, strict=True)])
-        times = np.concatenate([p[3] for p in parts]).astype(np.int64)
-        train = np.concatenate([p[4] for p in parts]).astype(np.int64)
+        word = np.repeat(inverse.astype(np.uint32), runs)
+        del vocab, inverse, runs
         counts = np.bincount(word, times * train, len(distinct)).astype(np.int64)
-        n_docs = int(sum(sizes))
-        sums = np.bincount(doc, times * np.log10(counts + 1.0)[word], n_docs)
-        known = np.bincount(doc, times * (counts > 0)[word], n_docs).astype(np.int64)
-        big = np.concatenate([p[5] for p in parts])
-        pairs, at = np.unique(big, return_inverse=True)
-        pair_counts = np.bincount(at, np.concatenate([p[6] for p in parts]), len(pairs)).astype(np.int64)
+        logs, hits = np.log10(counts + 1.0), counts > 0
+        sums = np.bincount(doc, times * logs[word], len(ids))
+        known = np.bincount(doc, times * hits[word], len(ids)).astype(np.int64)
+        del word, times, doc, train
+        order = np.argsort(pairs)
+        pairs, pair_times = pairs[order], pair_times[order]
+        at = np.flatnonzero(np.concatenate(([True], pairs[1:] != pairs[:-1]))) if len(pairs) else np.zeros(0, np.int64)
+        pair_counts = np.add.reduceat(pair_times.astype(np.int64), at) if len(at) else np.zeros(0, np.int64)
+        pairs = pairs[at]
+        del order, pair_times
         table = np.zeros(bits_per_shard // 8, np.uint8)
         seen = counts > 0
-        for keys, level in ((distinct[seen] & U64(0xFFFFFFFF), levels_of(counts[seen])), (pairs.astype(U64) | U64(1 << 32), levels_of(pair_counts))):
+        for grams, level in ((distinct[seen] & U64(0xFFFFFFFF), levels_of(counts[seen])), (pairs.astype(U64) | U64(1 << 32), levels_of(pair_counts))):
             for j in range(1, int(level.max(initial=0)) + 1):
-                for bit in _bit_places(keys[level >= j], j, bits_per_shard):
+                for bit in _bit_places(grams[level >= j], j, bits_per_shard):
                     np.bitwise_or.at(table, (bit >> U64(3)).astype(np.int64), np.left_shift(1, (bit & U64(7)).astype(np.uint8)).astype(np.uint8))
-        ids = [x for part in rows["ids"] for x in part]
-        out = pd.DataFrame({"doc_id": pd.Series(ids, dtype=object), "key": np.concatenate([np.asarray(k, np.int64) for k in rows["keys"]]) if n_docs else np.zeros(0, np.int64), "log_sum": sums, "known": known})
-        tail = pd.DataFrame({"doc_id": [None], "key": [None], "shard": [key[0]], "tokens": [int(counts.sum())], "types": [int(seen.sum())], "slice": [table.tobytes()]})
-        return pd.concat([out.reindex(columns=["doc_id", "key", "log_sum", "known", "shard", "tokens", "types", "slice"]), tail], ignore_index=True).astype(object).where(lambda f: f.notna(), None)
+        n = len(ids)
+        columns = [(ids, None), (keys, None), (pa.array(sums), None), (pa.array(known), None), (pa.nulls(n, pa.int32()), shard), (pa.nulls(n, pa.int64()), int(counts.sum())), (pa.nulls(n, pa.int64()), int(seen.sum())), (pa.nulls(n, pa.binary()), table.tobytes())]
+        names = ["doc_id", "key", "log_sum", "known", "shard", "tokens", "types", "slice"]
+        return pa.table([pa.concat_arrays([x, pa.array([last], x.type)]) for x, last in columns], names)
 
-    return packed.groupBy("shard").applyInPandas(merge, f"doc_id {kind}, key long, log_sum double, known long, shard int, tokens long, types long, slice binary")
+    return packed.groupBy("shard").applyInArrow(merge, f"doc_id {kind}, key long, log_sum double, known long, shard int, tokens long, types long, slice binary")
 
 
 def score_texts(docs: DataFrame, table: np.ndarray, shards: int, n: int, v: int, mix: float = MIX) -> DataFrame:
@@ -192,7 +205,8 @@ def score_texts(docs: DataFrame, table: np.ndarray, shards: int, n: int, v: int,
         return out
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in T.slices(batches, "text"):
+        T.return_memory()
+        for batch in T.slices(batches, "text", SLICE_BYTES):
             tokens, first = _tokens(batch.column(2))
             pair, before = _bigrams(tokens, first)
             vocab, inverse = np.unique(tokens, return_inverse=True)

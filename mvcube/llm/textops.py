@@ -61,15 +61,24 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], (off - off[0])
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str) -> Iterator[pa.RecordBatch]:
-    """The batches cut by bytes of text, so that a kernel's memory follows BATCH_BYTES and not the row count."""
+def return_memory(least: int = 1 << 20) -> None:
+    """Tells the C library of this worker to hand blocks of ``least`` bytes back to the system as soon as they are freed."""
+    import ctypes
+
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "mallopt"):
+        libc.mallopt(-3, least)  # the threshold above which blocks are mapped on their own; setting it fixes it
+
+
+def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
+    """The batches cut by bytes of text, so that a kernel's memory follows ``most`` and not the row count."""
     for batch in batches:
         if not batch.num_rows:
             continue
         _, off = buffers(batch.column(batch.schema.get_field_index(text)))
         start = 0
         while start < batch.num_rows:
-            end = max(start + 1, int(np.searchsorted(off, off[start] + BATCH_BYTES, "right")) - 1)
+            end = max(start + 1, int(np.searchsorted(off, off[start] + most, "right")) - 1)
             yield batch.slice(start, end - start)
             start = end
 
