@@ -31,6 +31,10 @@ LENGTH = 200
 ANCHOR = 48
 ANCHOR_BITS = 26
 PARTS = 4
+#: Run texts that are indexed together; one hash's texts always are.
+INDEX_BYTES = 1 << 18
+#: Bytes of text that are cut into runs at a time: the kernel holds a dozen numbers for each.
+SLICE_BYTES = 1 << 20
 U64 = np.uint64
 
 
@@ -84,7 +88,7 @@ def repeated_anchors(docs: DataFrame, length: int, shards: int) -> DataFrame:
     """(hash) of the anchors that occur in two runs, or twice in one run."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in T.slices(batches, "text"):
+        for batch in T.slices(batches, "text", SLICE_BYTES):
             *_, least, inner = runs_of(*T.buffers(batch.column(0)), length)
             many = np.where(inner, 2, 1)
             distinct, inverse = np.unique(least, return_inverse=True)
@@ -144,29 +148,65 @@ def transform(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def merge_transforms(bwts: list[np.ndarray], depth: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
-    """(part of each suffix in merged order, common prefix with the suffix before, up to ``depth``)."""
-    part = np.repeat(np.arange(len(bwts), dtype=np.uint8), [len(b) for b in bwts])
-    n, flat = len(part), np.concatenate(bwts)
-    begin = np.concatenate(([0], np.cumsum([len(b) for b in bwts])))[:-1]
-    ends = np.concatenate([np.full(int((b == 0).sum()), p, np.uint8) for p, b in enumerate(bwts)])
-    stops = len(ends)
+    """(suffixes in merged order, as places in the parts' sorted suffixes one after another; common prefix with the one before).
+
+    Prefixes count up to ``depth``.  Each round orders all suffixes by one symbol more: the symbol that precedes a suffix,
+    taken in the order so far, leads to the suffix one symbol longer, whose place in its own part is known.
+    """
+    n, flat = sum(map(len, bwts)), np.concatenate(bwts)
+    symbols, flat = np.unique(flat, return_inverse=True)
+    flat = flat.astype(np.uint8 if len(symbols) <= 256 else np.uint16)
+    begin = np.concatenate(([0], np.cumsum([len(b) for b in bwts])))
+    longer, ends = np.empty(n, np.int32), []
+    for p, b in enumerate(bwts):
+        mine = slice(begin[p], begin[p + 1])
+        longer[np.argsort(flat[mine], kind="stable") + begin[p]] = np.arange(begin[p], begin[p + 1], dtype=np.int32)
+        ends.append(np.arange(begin[p], begin[p] + np.count_nonzero(b == 0), dtype=np.int32))
+    stops = np.concatenate(ends)  # text ends come first and keep the order of their parts
+    merged = np.arange(n, dtype=np.int32)
     prefix = np.full(n, depth, np.int32)
     block = np.zeros(n, np.int32)
-    place = np.empty(n, np.int64)
+    edge = np.ones(n, bool)
     for h in range(1, depth + 1):
-        for p in range(len(bwts)):
-            mine = part == p
-            place[mine] = begin[p] + np.arange(len(bwts[p]))
-        symbol = flat[place]
-        order = np.argsort(symbol, kind="stable")[stops:]  # text ends keep the order of their parts
-        sorted_symbol, sorted_block = symbol[order], block[order]
-        edge = np.ones(n, bool)
-        edge[stops + 1 :] = (sorted_symbol[1:] != sorted_symbol[:-1]) | (sorted_block[1:] != sorted_block[:-1])
-        part = np.concatenate((ends, part[order]))
-        fresh = edge & (prefix == depth)
-        prefix[fresh] = h - 1
+        symbol = flat[merged]
+        order = np.argsort(symbol, kind="stable")[len(stops) :]
+        symbol, block = symbol[order], block[order]
+        edge[len(stops) + 1 :] = (symbol[1:] != symbol[:-1]) | (block[1:] != block[:-1])
+        merged = np.concatenate((stops, longer[merged[order]]))
+        prefix[edge & (prefix == depth)] = h - 1
         block = np.cumsum(edge, dtype=np.int32)
-    return part, prefix
+    return merged, prefix
+
+
+def _worth_indexing(texts: list[bytes], times: np.ndarray, length: int) -> np.ndarray:
+    """Texts with a string of three quarters of ``length`` whose hash comes up again: the others can't hold a repeat."""
+    part = 3 * length // 4
+    raw = np.frombuffer(b"".join(texts), np.uint8)
+    sizes = np.array([len(t) for t in texts])
+    owner = np.repeat(np.arange(len(texts)), np.maximum(0, sizes - part + 1))
+    begin = np.cumsum(sizes) - sizes
+    at = np.arange(len(owner)) - np.repeat(np.cumsum(np.maximum(0, sizes - part + 1)) - np.maximum(0, sizes - part + 1), np.maximum(0, sizes - part + 1)) + begin[owner]
+    _, inverse = np.unique(T.span_hashes(raw, at, at + part), return_inverse=True)
+    again = np.bincount(inverse, times[owner]) > 1
+    return np.flatnonzero(np.bincount(owner, again[inverse], len(texts)) > 0)
+
+
+def repeated_by_group(texts: list[bytes], times: np.ndarray, group: np.ndarray, length: int = LENGTH) -> list[np.ndarray]:
+    """``repeated_starts`` for texts whose repeats stay within their group (groups ascend), INDEX_BYTES at a time."""
+    out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(texts)
+    sizes = np.cumsum([len(t) for t in texts])
+    edges = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1], [True])))
+    at = 0
+    while at < len(edges) - 1:
+        done = sizes[edges[at]] - len(texts[edges[at]])
+        stop = max(at + 1, int(np.searchsorted(sizes[edges[1:] - 1], done + INDEX_BYTES, "right")))
+        here = np.arange(edges[at], edges[stop])
+        here = here[_worth_indexing([texts[i] for i in here], times[here], length)]
+        if len(here):
+            for i, starts in zip(here.tolist(), repeated_starts([texts[i] for i in here], times[here], length), strict=True):
+                out[i] = starts
+        at = stop
+    return out
 
 
 def repeated_starts(texts: list[bytes], times: np.ndarray, length: int = LENGTH, parts: int = PARTS) -> list[np.ndarray]:
@@ -174,28 +214,23 @@ def repeated_starts(texts: list[bytes], times: np.ndarray, length: int = LENGTH,
     parts = max(1, min(parts, len(texts)))
     groups = [list(range(p, len(texts), parts)) for p in range(parts)]
     orders, bwts = zip(*(transform([texts[i] for i in g]) for g in groups), strict=True)
-    part, prefix = merge_transforms(list(bwts), length)
-    weight, at = np.zeros(len(part), np.int64), np.zeros(len(part), np.int64)
-    for p, g in enumerate(groups):
-        sizes = np.array([len(texts[i]) + 1 for i in g])
-        owner = np.repeat(np.arange(len(g)), sizes)
-        mine = np.flatnonzero(part == p)
-        at[mine] = orders[p]
-        weight[mine] = times[np.array(g)][owner[orders[p]]]
+    merged, prefix = merge_transforms(list(bwts), length)
+    sizes = [np.array([len(texts[i]) + 1 for i in g]) for g in groups]
+    begin = np.cumsum(np.concatenate(sizes)) - np.concatenate(sizes)
+    name = np.concatenate(groups)
+    shift = np.repeat(np.cumsum([0, *map(len, orders[:-1])]), [len(o) for o in orders])
+    at = (np.concatenate(orders) + shift)[merged]  # places in the texts of all parts, one after another
+    weight = np.repeat(times[name], np.concatenate(sizes))[at]
     block = np.cumsum(prefix < length) - 1
     again = (np.bincount(block, weight) >= 2)[block]
-    # a block of one short suffix repeats only as part of a whole text: it must still have ``length`` bytes to run
+    hit = np.sort(at[again])
+    owner = np.searchsorted(begin, hit, "right") - 1
+    start = hit - begin[owner]
+    fits = start + length <= np.concatenate(sizes)[owner] - 1
+    start, cut = start[fits], np.searchsorted(owner[fits], np.arange(len(name) + 1))
     out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(texts)
-    for p, g in enumerate(groups):
-        sizes = np.array([len(texts[i]) + 1 for i in g])
-        begin = np.cumsum(sizes) - sizes
-        hit = np.sort(at[(part == p) & again])
-        owner = np.searchsorted(begin, hit, "right") - 1
-        start = hit - begin[owner]
-        fits = start + length <= sizes[owner] - 1
-        cut = np.searchsorted(owner[fits], np.arange(len(g) + 1))
-        for k, i in enumerate(g):
-            out[i] = start[fits][cut[k] : cut[k + 1]]
+    for k, i in enumerate(name.tolist()):
+        out[i] = start[cut[k] : cut[k + 1]].copy()
     return out
 
 
@@ -216,7 +251,7 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
         import zstandard
 
         squeeze = zstandard.ZstdCompressor(level=1)
-        for batch in T.slices(batches, "text"):
+        for batch in T.slices(batches, "text", SLICE_BYTES):
             raw, off = T.buffers(batch.column(2))
             text, first, last, least, inner = runs_of(raw, off, length)
             alive = has_bits(marks.value, least)
@@ -273,7 +308,7 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
         plain = (members[group] == 1) & (times > 1)
         pieces = [(np.flatnonzero(plain[name]), None, None)]
         if len(mixed):
-            starts = repeated_starts([bodies[body_of[lead_run[i]]] for i in mixed], times[mixed], length)
+            starts = repeated_by_group([bodies[body_of[lead_run[i]]] for i in mixed], times[mixed], group[mixed], length)
             by_name = np.argsort(name, kind="stable")
             sides = np.searchsorted(name[by_name], np.arange(len(times) + 1))
             for i, got in zip(mixed.tolist(), starts, strict=True):
