@@ -2,24 +2,29 @@
 
 Counts of one- and two-token n-grams are quantised on a log scale; level j of an n-gram's count puts the pair
 (n-gram, j) into a Bloom filter.  The filter is broadcast, and a count is read back by probing level after level until
-one is missing.  A token's probability interpolates the bigram and the smoothed unigram estimate.
+one is missing.  A token's probability is (c(before token) + PRIOR * p(token)) / (c(before) + PRIOR) with the smoothed unigram
+p(token) = (c(token) + 1) / (N + V + 1); with exact counts it sums to 1 over the vocabulary and one unknown token.
 
-The work is sharded by n-gram hash: every Arrow batch reduces its texts to distinct (token, document, times) triples and
-distinct bigrams, packed as one binary row per shard.  A shard sees all occurrences of its n-grams, so it knows exact
-training counts; it answers with each document's share of the unigram base score and with its own slice of the filter.
-Shuffled bytes follow the number of tokens; the broadcast filter follows the number of distinct n-grams up to
-``max_bits``, beyond which false positives rise but nothing is left out.
+The hash space is cut into a fixed number of cells, and each cell's filter gets BITS bits for each of its entries, so the
+filter follows the corpus alone: neither partitions nor shards move a score.  Filters of neighbouring cells are broadcast
+together in slices of SLICE_BYTES, and a task sweeps over the slices one by one, so a worker holds a bounded part at a time.
 
-Defined cases: null text is the empty text (one end token); documents are told apart by id and text, so rows that repeat
-get the same score; a null id is an id of its own; without training rows every count is 0; an empty table gives no rows.
+Counting is sharded by hash range: tasks send sorted distinct n-grams with counts, packed; a shard writes its slice of the
+filter and its exact unigram counts.  Base scores are exact: counts of the HEAVY most frequent words are broadcast, those of the
+other words are asked for, once per chunk of documents, in the shard that has them.
+
+Defined cases: null text is the empty text (one end token); rows that repeat get the same score; a null id is an id of its own;
+without training rows every count is 0; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,15 +34,22 @@ from mvcube.llm.shared import documents, shard_count, stage, text_of
 U64 = np.uint64
 END = U64(0x5DEECE66D1234567)
 START = U64(0x2545F4914F6CDD1D)
-MAX_BITS = 1 << 30
-#: About one token in six bytes, and a little over half of its n-grams are new ones: near ten bits for each.
-BITS_PER_TOKEN = 4
-PROBES = 3
-LEVEL_BASE = 2.0
-MAX_LEVEL = 40
-MIX = 0.25
-#: Bytes of text that are scored at a time.
-SLICE_BYTES = 1 << 20
+#: The upper bits of a hash name its cell.
+CELL_BITS = 16
+#: Bits of filter for an entry, and bits that an entry sets: 0.4 % false answers.
+BITS = 12
+PROBES = 6
+LEVEL_BASE = 1.5
+MAX_LEVEL = 64
+PRIOR = 5.0
+#: Words whose exact counts are broadcast (16 bytes each).
+HEAVY = 1 << 18
+#: Bytes of filter in one broadcast, and how many of them a worker keeps from chunk to chunk.
+SLICE_BYTES = 16 << 20
+KEEP_SLICES = 4
+#: Tokens counted before a task sends them on; bytes of text scored together.
+FLUSH_TOKENS = 3 << 20
+CHUNK_BYTES = 8 << 20
 
 
 def _tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -50,74 +62,74 @@ def _tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 def _bigrams(tokens: np.ndarray, first: np.ndarray) -> np.ndarray:
     before = np.roll(tokens, 1)
     before[first[:-1]] = START
-    return T.mix(T.mix(before) * U64(3) + tokens), before
+    return T.mix(T.mix(before) * U64(3) + tokens)
 
 
-def _shard_of(hashes: np.ndarray, shards: int) -> np.ndarray:
-    return ((hashes >> U64(40)) % U64(shards)).astype(np.int64)
+def _counted(hashes: np.ndarray, times: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct hashes in order, and how often each came."""
+    if times is None:
+        hashes = np.sort(hashes)
+    else:
+        order = np.argsort(hashes)
+        hashes, times = hashes[order], times[order]
+    at = np.flatnonzero(np.concatenate(([True], hashes[1:] != hashes[:-1]))) if len(hashes) else np.zeros(0, np.int64)
+    return hashes[at], np.diff(np.append(at, len(hashes))) if times is None else np.add.reduceat(times, at) if len(at) else np.zeros(0, np.int64)
 
 
-def _pack(vocab: np.ndarray, runs: np.ndarray, doc: np.ndarray, times: np.ndarray, train: np.ndarray, bigrams: np.ndarray, counts: np.ndarray) -> bytes:
-    many = np.flatnonzero(counts > 1)
-    head = np.array([len(vocab), len(doc), len(bigrams), len(many)], np.int64)
-    parts = [head, vocab, runs.astype(np.uint32), doc.astype(np.uint32), np.minimum(times, 2**32 - 1).astype(np.uint32), train.astype(np.uint8), bigrams, many.astype(np.uint32), counts[many].astype(np.uint32)]
+def _cells(hashes: np.ndarray) -> np.ndarray:
+    return (hashes >> U64(64 - CELL_BITS)).astype(np.int64)
+
+
+def shard_sides(hashes: np.ndarray, shards: int) -> np.ndarray:
+    """Where the shards begin and end in sorted hashes; a shard is a range of cells."""
+    first_cell = -(-np.arange(shards + 1) * (1 << CELL_BITS) // shards)
+    return np.searchsorted(_cells(hashes), first_cell)
+
+
+def pack_counts(hashes: np.ndarray, counts: np.ndarray) -> bytes:
+    """Sorted hashes as steps, byte plane by byte plane, and the counts above 1."""
     import zstandard
 
-    return zstandard.ZstdCompressor(level=1).compress(b"".join(p.tobytes() for p in parts))
+    many = np.flatnonzero(counts > 1)
+    steps = np.diff(hashes, prepend=U64(0)).view(np.uint8).reshape(-1, 8).T
+    head = np.array([len(hashes), len(many)], np.int64)
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(x.tobytes() for x in (head, np.ascontiguousarray(steps), np.diff(many, prepend=0).astype(np.uint32), counts[many].astype(np.int64))))
 
 
-def _unpack(blob: bytes) -> tuple[np.ndarray, ...]:
+def unpack_counts(blob: Any) -> tuple[np.ndarray, np.ndarray]:
     import zstandard
 
     data = zstandard.ZstdDecompressor().decompress(blob, max_output_size=1 << 31)
-    n_vocab, n_pairs, n_big, n_many = np.frombuffer(data, np.int64, 4)
-    out, at = [], 32
-    for kind, n in ((np.uint64, n_vocab), (np.uint32, n_vocab), (np.uint32, n_pairs), (np.uint32, n_pairs), (np.uint8, n_pairs), (np.uint32, n_big), (np.uint32, n_many), (np.uint32, n_many)):
-        out.append(np.frombuffer(data, kind, int(n), at))
-        at += int(n) * np.dtype(kind).itemsize
-    counts = np.ones(n_big, np.int64)
-    counts[out[6]] = out[7]
-    return (*out[:6], counts)
-
-
-def shard_ngrams(docs: DataFrame, shards: int) -> DataFrame:
-    """docs (doc_id, key, text, train) -> a row per batch and shard: ids and keys of the batch's documents, packed n-grams."""
-    kind = docs.schema["doc_id"].dataType.simpleString()
+    n, m = np.frombuffer(data, np.int64, 2).tolist()
+    hashes = np.cumsum(np.ascontiguousarray(np.frombuffer(data, np.uint8, 8 * n, 16).reshape(8, n).T).view(U64).ravel(), dtype=U64)
+    counts = np.ones(n, np.int64)
+    counts[np.cumsum(np.frombuffer(data, np.uint32, m, 16 + 8 * n))] = np.frombuffer(data, np.int64, m, 16 + 8 * n + 4 * m)
+    return hashes, counts
+
+
+def count_ngrams(texts: DataFrame, shards: int) -> DataFrame:
+    """(text) -> rows (shard, ones, twos) of packed counts."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        T.return_memory()
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+
+        def flush() -> pa.RecordBatch:
+            one, two = (_counted(np.concatenate([h[k] for h in held])) for k in (0, 1))
+            held.clear()
+            a, b = shard_sides(one[0], shards), shard_sides(two[0], shards)
+            used = np.flatnonzero((np.diff(a) > 0) | (np.diff(b) > 0))
+            packed = [pa.array([pack_counts(x[0][s[i] : s[i + 1]], x[1][s[i] : s[i + 1]]) for i in used], pa.binary()) for x, s in ((one, a), (two, b))]
+            return pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), *packed], ["shard", "ones", "twos"])
+
         for batch in T.slices(batches, "text"):
-            tokens, first = _tokens(batch.column(2))
-            train = np.asarray(batch.column(3).to_numpy(zero_copy_only=False), bool)
-            doc = T.segment_ids(first)
-            vocab, inverse = np.unique(tokens, return_inverse=True)
-            pairs, times = np.unique(inverse * np.int64(len(train)) + doc, return_counts=True)
-            word, who = pairs // len(train), pairs % len(train)
-            runs = np.bincount(word, minlength=len(vocab))
-            big, counts = np.unique(_bigrams(tokens, first)[0][train[doc]], return_counts=True)
-            vocab_shard, big_shard = _shard_of(vocab, shards), _shard_of(big, shards)
-            by_vocab, by_big = np.argsort(vocab_shard, kind="stable"), np.argsort(big_shard, kind="stable")
-            by_pair = np.argsort(vocab_shard[word], kind="stable")
-            sides = np.arange(shards + 1)
-            v = np.searchsorted(vocab_shard[by_vocab], sides)
-            p = np.searchsorted(vocab_shard[word][by_pair], sides)
-            b = np.searchsorted(big_shard[by_big], sides)
-            # 32 bits tell the bigrams of a shard apart well enough for a filter that is lossy anyway
-            low = (big & U64(0xFFFFFFFF)).astype(np.uint32)
-            blobs, where = [], []
-            for s in range(shards):
-                i, j, k = by_vocab[v[s] : v[s + 1]], by_pair[p[s] : p[s + 1]], by_big[b[s] : b[s + 1]]
-                if len(i) or len(k):
-                    used, local = np.unique(who[j], return_inverse=True)
-                    blobs.append(_pack(vocab[i], runs[i], local, times[j], train[who[j]], low[k], counts[k]))
-                    where.append((s, used))
-            lists = [np.concatenate([w for _, w in where]) if where else np.zeros(0, np.int64)]
-            offsets = pa.array(np.concatenate(([0], np.cumsum([len(w) for _, w in where]))).astype(np.int32))
-            ids = pa.ListArray.from_arrays(offsets, batch.column(0).take(pa.array(lists[0])))
-            keys = pa.ListArray.from_arrays(offsets, batch.column(1).take(pa.array(lists[0])))
-            yield pa.RecordBatch.from_arrays([pa.array([s for s, _ in where], pa.int32()), ids, keys, pa.array(blobs, pa.binary())], ["shard", "ids", "keys", "blob"])
-
-    return docs.select("doc_id", "key", "text", "train").mapInArrow(kernel, f"shard int, ids array<{kind}>, keys array<long>, blob binary")
+            tokens, first = _tokens(batch.column(0))
+            held.append((tokens, _bigrams(tokens, first)))
+            if sum(len(t) for t, _ in held) >= FLUSH_TOKENS:
+                yield flush()
+        if held:
+            yield flush()
+
+    return texts.select("text").mapInArrow(kernel, "shard int, ones binary, twos binary")
 
 
 def levels_of(counts: np.ndarray, base: float = LEVEL_BASE) -> np.ndarray:
@@ -126,126 +138,249 @@ def levels_of(counts: np.ndarray, base: float = LEVEL_BASE) -> np.ndarray:
 
 
 def count_of(levels: np.ndarray, base: float = LEVEL_BASE) -> np.ndarray:
-    """A level's representative count: the middle of its range."""
-    low = base ** (levels - 1.0)
-    return np.where(levels > 0, np.where(levels > 1, (low + np.maximum(low, low * base - 1)) / 2, 1.0), 0.0)
+    """A level's representative count: the middle of the whole numbers in its range; 0 for level 0."""
+    table = np.zeros(MAX_LEVEL + 1)
+    for j in range(1, MAX_LEVEL + 1):
+        low, high = np.ceil(base ** (j - 1) - 1e-6), np.ceil(base**j - 1e-6) - 1
+        table[j] = (low + max(low, high)) / 2
+    return table[levels]
+
+
+def _places(hashes: np.ndarray, level: int, bits: np.ndarray) -> Iterator[np.ndarray]:
+    """The bits, in its cell, that an entry sets."""
+    h = T.mix(hashes + U64(level * 0x9E3779B97F4A7C15 % (1 << 64)))
+    low, step = h & U64(0xFFFFFFFF), (h >> U64(32)) | U64(1)
+    for i in range(PROBES):
+        yield ((low + U64(i) * step) & U64(0xFFFFFFFF)) * bits >> U64(32)
 
 
-def _bit_places(keys: np.ndarray, level: int, bits: int) -> Iterator[np.ndarray]:
-    h = T.mix(keys.astype(U64) + U64(level * 0x9E3779B97F4A7C15 % (1 << 64)))
-    step = (h >> U64(32)) | U64(1)
-    for i in range(PROBES):
-        yield (h + U64(i) * step) % U64(bits)
+def build_filter(hashes: np.ndarray, counts: np.ndarray, first_cell: int, cells: int) -> tuple[np.ndarray, np.ndarray]:
+    """(bits of each cell, the cells' filters one after another) of a range of cells."""
+    cell, level = _cells(hashes) - first_cell, levels_of(counts)
+    entries = np.bincount(cell, level, cells).astype(np.int64)
+    bits = -(-entries * BITS // 64) * 64
+    begin = np.cumsum(bits) - bits
+    flags = np.zeros(int(bits.sum()), np.uint8)
+    for j in range(1, int(level.max(initial=0)) + 1):
+        here = np.flatnonzero(level >= j)
+        for place in _places(hashes[here], j, bits[cell[here]].astype(U64)):
+            flags[begin[cell[here]] + place.astype(np.int64)] = 1
+    return bits, np.packbits(flags, bitorder="little")
 
 
-def merge_shards(packed: DataFrame, bits_per_shard: int) -> DataFrame:
-    """One row per document with its base sums, and one (doc_id, key null) with the shard's totals and filter slice."""
-    kind = packed.schema["ids"].dataType.elementType.simpleString()
+def merge_shards(packed: DataFrame, shards: int) -> DataFrame:
+    """One row per shard: totals, its most frequent words, all its words with counts, its cells' bits and filters."""
+    most = max(1, HEAVY // shards)
 
     def merge(key: tuple, rows: pa.Table) -> pa.Table:
-        T.return_memory()
+        T.keep_memory()
         shard = key[0].as_py()
-        lists = rows.column("ids").combine_chunks()
-        ids, keys = lists.flatten(), rows.column("keys").combine_chunks().flatten()
-        shift = np.concatenate(([0], np.cumsum(lists.value_lengths().to_numpy())))
-        # one array for each field, filled blob by blob, so that a blob's own copies go at once
-        fields: list[list[np.ndarray]] = [[] for _ in range(7)]
-        for n, blob in enumerate(rows.column("blob")):
-            part = _unpack(blob.as_buffer())
-            for f, x in enumerate(part):
-                fields[f].append((x + np.uint32(shift[n])) if f == 2 else x.astype(np.uint32) if f == 6 else x.copy())
-        vocab, runs, doc, times, train, pairs, pair_times = (np.concatenate(f) for f in fields)
-        del fields
-        distinct, inverse = np.unique(vocab, return_inverse=True)
-        word = np.repeat(inverse.astype(np.uint32), runs)
-        del vocab, inverse, runs
-        counts = np.bincount(word, times * train, len(distinct)).astype(np.int64)
-        logs, hits = np.log10(counts + 1.0), counts > 0
-        sums = np.bincount(doc, times * logs[word], len(ids))
-        known = np.bincount(doc, times * hits[word], len(ids)).astype(np.int64)
-        del word, times, doc, train
-        order = np.argsort(pairs)
-        pairs, pair_times = pairs[order], pair_times[order]
-        at = np.flatnonzero(np.concatenate(([True], pairs[1:] != pairs[:-1]))) if len(pairs) else np.zeros(0, np.int64)
-        pair_counts = np.add.reduceat(pair_times.astype(np.int64), at) if len(at) else np.zeros(0, np.int64)
-        pairs = pairs[at]
-        del order, pair_times
-        table = np.zeros(bits_per_shard // 8, np.uint8)
-        seen = counts > 0
-        for grams, level in ((distinct[seen] & U64(0xFFFFFFFF), levels_of(counts[seen])), (pairs.astype(U64) | U64(1 << 32), levels_of(pair_counts))):
-            for j in range(1, int(level.max(initial=0)) + 1):
-                for bit in _bit_places(grams[level >= j], j, bits_per_shard):
-                    np.bitwise_or.at(table, (bit >> U64(3)).astype(np.int64), np.left_shift(1, (bit & U64(7)).astype(np.uint8)).astype(np.uint8))
-        n = len(ids)
-        columns = [(ids, None), (keys, None), (pa.array(sums), None), (pa.array(known), None), (pa.nulls(n, pa.int32()), shard), (pa.nulls(n, pa.int64()), int(counts.sum())), (pa.nulls(n, pa.int64()), int(seen.sum())), (pa.nulls(n, pa.binary()), table.tobytes())]
-        names = ["doc_id", "key", "log_sum", "known", "shard", "tokens", "types", "slice"]
-        return pa.table([pa.concat_arrays([x, pa.array([last], x.type)]) for x, last in columns], names)
-
-    return packed.groupBy("shard").applyInArrow(merge, f"doc_id {kind}, key long, log_sum double, known long, shard int, tokens long, types long, slice binary")
-
-
-def score_texts(docs: DataFrame, table: np.ndarray, shards: int, n: int, v: int, mix: float = MIX) -> DataFrame:
-    """docs (doc_id, key, text, train) -> doc_id, key, train, n_tokens, score."""
-    shared = docs.sparkSession.sparkContext.broadcast(table)
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    bits = 8 * len(table) // shards
-
-    def levels(keys: np.ndarray, shard: np.ndarray) -> np.ndarray:
-        data = shared.value
-        out, alive = np.zeros(len(keys), np.int64), np.arange(len(keys))
+        first_cell, last_cell = (-(-s * (1 << CELL_BITS) // shards) for s in (shard, shard + 1))
+        one, two = (_counted(*(np.concatenate(x) for x in zip(*(unpack_counts(b.as_buffer()) for b in rows.column(c)), strict=True))) for c in ("ones", "twos"))
+        del rows
+        hashes, counts = np.concatenate((one[0], two[0])), np.concatenate((one[1], two[1]))
+        order = np.argsort(hashes)
+        bits, table = build_filter(hashes[order], counts[order], first_cell, last_cell - first_cell)
+        top = np.sort(np.argsort(one[1], kind="stable")[-most:])
+        out = [shard, int(one[1].sum()), len(one[0]), int(one[1][one[0] == END].sum()), one[0][top].tobytes(), one[1][top].astype(np.int64).tobytes(), pack_counts(*one), bits.tobytes(), table.tobytes()]
+        del hashes, counts, order, two
+        T.trim_memory()
+        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), *[pa.binary()] * 5]
+        return pa.table([pa.array([x], t) for x, t in zip(out, kinds, strict=True)], ["shard", "tokens", "types", "ends", "heavy", "heavy_counts", "words", "bits", "filter"])
+
+    return packed.groupBy("shard").applyInArrow(merge, "shard int, tokens long, types long, ends long, heavy binary, heavy_counts binary, words binary, bits binary, filter binary")
+
+
+class BloomCounts:
+    """The broadcast filter: slices of cells, swept one after another."""
+
+    def __init__(self, spark: SparkSession, merged: DataFrame, shards: int):
+        bits = np.zeros(1 << CELL_BITS, np.int64)
+        self.tokens = self.types = self.ends = 0
+        heavy: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, U64), np.zeros(0, np.int64))]
+        self.slices: list[tuple[int, int, Any]] = []  # first and last cell, broadcast bytes
+        edge = -(-np.arange(shards + 1) * (1 << CELL_BITS) // shards)
+        for r in merged.select("shard", "tokens", "types", "ends", "heavy", "heavy_counts", "bits").collect():  # HEAVY words and 2**CELL_BITS cells at most
+            own = np.frombuffer(r["bits"], np.int64)
+            bits[edge[r["shard"]] : edge[r["shard"]] + len(own)] = own
+            self.tokens, self.types, self.ends = self.tokens + r["tokens"], self.types + r["types"], self.ends + r["ends"]
+            heavy.append((np.frombuffer(r["heavy"], U64), np.frombuffer(r["heavy_counts"], np.int64)))
+        filled = np.concatenate(([0], np.cumsum(bits)))[edge] // 8
+        a = 0
+        while a < shards:
+            b = max(a + 1, int(np.searchsorted(filled, filled[a] + SLICE_BYTES, "right")) - 1)
+            rows = merged.where(F.col("shard").between(a, b - 1)).select("shard", "filter").collect()
+            self.slices.append((int(edge[a]), int(edge[b]), spark.sparkContext.broadcast(b"".join(bytes(r["filter"]) for r in sorted(rows, key=lambda r: r["shard"])))))
+            a = b
+        words, counts = (np.concatenate(x) for x in zip(*heavy, strict=True))
+        order = np.argsort(words)
+        self.tables = spark.sparkContext.broadcast((bits, words[order], counts[order]))
+
+    def counts(self, *keys: np.ndarray) -> list[np.ndarray]:
+        """Counts of sorted hashes, read back level by level."""
+        bits = self.tables.value[0]
+        begin = np.cumsum(bits) - bits
+        found = [np.zeros(len(k), np.int64) for k in keys]
+        for first, last, blob in self.slices:
+            table = np.frombuffer(blob.value, np.uint8)
+            if not len(table):
+                continue
+            for key, out in zip(keys, found, strict=True):
+                a, b = np.searchsorted(key, U64(first << (64 - CELL_BITS))), np.searchsorted(key, U64(last << (64 - CELL_BITS))) if last < 1 << CELL_BITS else len(key)
+                self._probe(key[a:b], out[a:b], table, bits, begin, begin[first] if first < len(begin) else 0)
+            if len(self.slices) > KEEP_SLICES:
+                del table
+                blob.__dict__.pop("_value", None)  # the worker reads it again from its disk for the next chunk
+        return [count_of(x) for x in found]
+
+    @staticmethod
+    def _probe(key: np.ndarray, out: np.ndarray, table: np.ndarray, bits: np.ndarray, begin: np.ndarray, shift: int) -> None:
+        cell = _cells(key)
+        size, base = bits[cell], begin[cell] - shift
+        alive = np.flatnonzero(size > 0)
         for j in range(1, MAX_LEVEL + 1):
-            here = np.ones(len(alive), bool)
-            for bit in _bit_places(keys[alive], j, bits):
-                place = bit + (shard[alive] * bits).astype(U64)
-                here &= (data[(place >> U64(3)).astype(np.int64)] >> (place & U64(7)).astype(np.uint8)) & 1 == 1
-            alive = alive[here]
+            h = T.mix(key[alive] + U64(j * 0x9E3779B97F4A7C15 % (1 << 64)))
+            low, step = h & U64(0xFFFFFFFF), (h >> U64(32)) | U64(1)
+            for _ in range(PROBES):
+                place = base[alive] + ((low * size[alive].astype(U64)) >> U64(32)).astype(np.int64)
+                there = np.flatnonzero((table[place >> 3] >> (place & 7).astype(np.uint8)) & 1)
+                alive, low, step = alive[there], low[there], step[there]
+                low = (low + step) & U64(0xFFFFFFFF)
             if not len(alive):
-                break
+                return
             out[alive] = j
-        return out
+
+
+def _spread(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct hashes in order, and the place of each hash among them."""
+    order = np.argsort(hashes)
+    ranked = hashes[order]
+    new = np.concatenate(([True], ranked[1:] != ranked[:-1])) if len(ranked) else np.zeros(0, bool)
+    place = np.empty(len(hashes), np.int64)
+    place[order] = np.cumsum(new) - 1
+    return ranked[new], place
+
+
+def score_chunks(docs: DataFrame, model: BloomCounts, shards: int, prior: float = PRIOR) -> DataFrame:
+    """docs (doc_id, text, train) -> for each chunk a row with its documents' lists and, for each shard, a row that asks for counts."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    n, v = model.tokens, model.types
+
+    def scored(batches: list[pa.RecordBatch], number: int) -> pa.RecordBatch:
+        import zstandard
+
+        whole = pa.Table.from_batches(batches).combine_chunks()
+        tokens, first = _tokens(whole.column("text").combine_chunks())
+        doc = T.segment_ids(first)
+        pairs, pair_of = _spread(_bigrams(tokens, first))
+        vocab, word_of = _spread(tokens)
+        one, two = model.counts(vocab, pairs)
+        own, both = one[word_of], two[pair_of]
+        before = np.roll(own, 1)
+        before[first[:-1]] = model.ends
+        p = (both + prior * ((own + 1) / (n + v + 1))) / (np.maximum(before, both) + prior)
+        score = np.add.reduceat(np.log10(np.minimum(p, 1.0)), first[:-1])
+        del pairs, pair_of, one, two, own, both, before, p
+        _, heavy, heavy_counts = model.tables.value
+        spot = np.minimum(np.searchsorted(heavy, vocab), max(0, len(heavy) - 1))
+        known = heavy[spot] == vocab if len(heavy) else np.zeros(len(vocab), bool)
+        exact = np.where(known, heavy_counts[spot], 0) if len(heavy) else np.zeros(len(vocab), np.int64)
+        log_sum = np.add.reduceat(np.log10(exact + 1.0)[word_of], first[:-1])
+        hits = np.add.reduceat(known[word_of].astype(np.int64), first[:-1])
+        rare = np.flatnonzero(~known)
+        name = np.cumsum(~known) - 1
+        open_tokens = ~known[word_of]
+        uses, times = np.unique(name[word_of[open_tokens]] * np.int64(len(first)) + doc[open_tokens], return_counts=True)
+        word, who = uses // len(first), uses % len(first)
+        columns = (np.diff(word, prepend=0).astype(np.uint32), who.astype(np.uint32), times.astype(np.uint32))
+        mine = zstandard.ZstdCompressor(level=1).compress(b"".join(x.tobytes() for x in columns))
+        asked = vocab[rare]
+        sides = shard_sides(asked, shards)
+        used = np.flatnonzero(np.diff(sides))
+        m, rows = len(used), len(first) - 1
+        lists = [whole.column("doc_id").combine_chunks(), whole.column("train").combine_chunks(), pa.array(np.diff(first)), pa.array(score), pa.array(log_sum), pa.array(hits)]
+        one_list = pa.array([0, rows, *[rows] * m], pa.int32())
+        nested = [pa.ListArray.from_arrays(one_list, x) for x in lists]
+        blobs = [mine, *[pack_counts(asked[sides[s] : sides[s + 1]], np.ones(sides[s + 1] - sides[s], np.int64)) for s in used]]
+        arrays = [pa.array([number] * (m + 1), pa.int64()), pa.array([None, *used.tolist()], pa.int32()), pa.array(blobs, pa.binary()), *nested]
+        return pa.RecordBatch.from_arrays(arrays, ["chunk", "shard", "blob", "ids", "train", "n_tokens", "score", "log_sum", "known"])
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        T.return_memory()
-        for batch in T.slices(batches, "text", SLICE_BYTES):
-            tokens, first = _tokens(batch.column(2))
-            pair, before = _bigrams(tokens, first)
-            vocab, inverse = np.unique(tokens, return_inverse=True)
-            one = count_of(levels(vocab & U64(0xFFFFFFFF), _shard_of(vocab, shards)))
-            two = count_of(levels((pair & U64(0xFFFFFFFF)) | U64(1 << 32), _shard_of(pair, shards)))
-            own = one[inverse]
-            context = np.roll(own, 1)
-            context[first[:-1]] = max(1, n and float(own[tokens == END].max(initial=1.0)))
-            context = np.maximum(context, two)
-            base = (own + 1) / (n + v + 1)
-            p = (1 - mix) * base + mix * np.where(context > 0, two / np.maximum(context, 1), base)
-            sums = np.add.reduceat(np.log10(np.minimum(p, 1.0)), first[:-1])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(3), pa.array(np.diff(first)), pa.array(sums)], ["doc_id", "key", "train", "n_tokens", "score"])
-
-    return docs.select("doc_id", "key", "text", "train").mapInArrow(kernel, f"doc_id {kind}, key long, train boolean, n_tokens long, score double")
-
-
-def score_documents(docs: DataFrame, train: F.Column, id_col: str = "doc_id", text_col: str = "text", max_bits: int = MAX_BITS, mix: float = MIX) -> DataFrame:
+        number, held, size = TaskContext.get().partitionId() << 32, [], 0
+        for batch in T.slices(batches, "text"):
+            held.append(batch)
+            size += batch.column(1).nbytes
+            if size >= CHUNK_BYTES:
+                yield scored(held, number)
+                number, held, size = number + 1, [], 0
+        if held:
+            yield scored(held, number)
+
+    return docs.select("doc_id", "text", "train").mapInArrow(kernel, f"chunk long, shard int, blob binary, ids array<{kind}>, train array<boolean>, n_tokens array<long>, score array<double>, log_sum array<double>, known array<long>")
+
+
+def answer_counts(asked: DataFrame, words: DataFrame) -> DataFrame:
+    """Rows (chunk, shard, blob) that ask a shard, answered with the exact counts of the words, in their order."""
+
+    def answer(key: tuple, rows: pa.Table) -> pa.Table:
+        import zstandard
+
+        T.keep_memory()
+        hashes, counts = np.zeros(0, U64), np.zeros(0, np.int64)
+        chunks, blobs = rows.column("chunk").to_pylist(), rows.column("blob")
+        for c, b in zip(chunks, blobs, strict=True):
+            if c is None:
+                hashes, counts = unpack_counts(b.as_buffer())
+        out, squeeze = [], zstandard.ZstdCompressor(level=1)
+        for c, b in zip(chunks, blobs, strict=True):
+            if c is not None:
+                wanted, _ = unpack_counts(b.as_buffer())
+                spot = np.minimum(np.searchsorted(hashes, wanted), max(0, len(hashes) - 1))
+                out.append(squeeze.compress(np.where(hashes[spot] == wanted, counts[spot], 0).astype(np.int64).tobytes() if len(hashes) else bytes(8 * len(wanted))))
+        T.trim_memory()
+        return pa.table([pa.array([c for c in chunks if c is not None], pa.int64()), pa.array([key[0].as_py()] * len(out), pa.int32()), pa.array(out, pa.binary())], ["chunk", "shard", "blob"])
+
+    both = asked.select("chunk", "shard", "blob").unionByName(words.select(F.lit(None).cast("long").alias("chunk"), "shard", F.col("words").alias("blob")))
+    return both.groupBy("shard").applyInArrow(answer, "chunk long, shard int, blob binary")
+
+
+def fold_chunks(chunks: DataFrame, answers: DataFrame) -> DataFrame:
+    """(doc_id, train, n_tokens, score, log_sum, known): each chunk's documents with the counts that the shards answered."""
+    kind = chunks.schema["ids"].dataType.elementType.simpleString()
+    names = ["ids", "train", "n_tokens", "score", "log_sum", "known"]
+
+    def fold(_: tuple, rows: pa.Table) -> pa.Table:
+        import zstandard
+
+        shards = rows.column("shard").to_pylist()
+        main = shards.index(None)
+        opened = [zstandard.ZstdDecompressor().decompress(b.as_buffer(), max_output_size=1 << 31) for b in rows.column("blob")]
+        counts = np.concatenate([np.zeros(0, np.int64), *[np.frombuffer(opened[i], np.int64) for i in sorted((i for i in range(len(shards)) if i != main), key=lambda i: shards[i])]])
+        word, who, times = np.frombuffer(opened[main], np.uint32).reshape(3, -1)
+        word = np.cumsum(word.astype(np.int64))
+        ids, train, n_tokens, score, log_sum, known = (rows.column(c)[main].values for c in names)
+        log_sum = log_sum.to_numpy() + np.bincount(who, times * np.log10(counts[word] + 1.0), len(ids))
+        known = known.to_numpy() + np.bincount(who, times * (counts[word] > 0), len(ids)).astype(np.int64)
+        return pa.table([ids, train, n_tokens, score, pa.array(log_sum), pa.array(known)], ["doc_id", *names[1:]])
+
+    empty = [F.lit(None).cast(chunks.schema[c].dataType).alias(c) for c in names]
+    both = chunks.select("chunk", "shard", "blob", *names).unionByName(answers.select("chunk", "shard", "blob", *empty))
+    return both.groupBy("chunk").applyInArrow(fold, f"doc_id {kind}, train boolean, n_tokens long, score double, log_sum double, known long")
+
+
+def score_documents(docs: DataFrame, train: F.Column, id_col: str = "doc_id", text_col: str = "text", prior: float = PRIOR) -> DataFrame:
     """Fits on the rows where ``train`` holds and scores every row."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).alias("doc_id"), text_of(text_col).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
-    rows = rows.select("doc_id", F.xxhash64("text").alias("key"), "text", "train")
-    shards = shard_count(spark)
-    size = rows.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
-    wanted = min(max_bits, max(1 << 20, size // 6 * BITS_PER_TOKEN))
-    bits = max(64, wanted // shards // 64 * 64)
-    merged = stage(merge_shards(shard_ngrams(rows, shards), bits), "ngrams")
-    table = np.zeros(bits // 8 * shards, np.uint8)
-    n = v = 0
-    for r in merged.where("shard IS NOT NULL").select("shard", "tokens", "types", "slice").toLocalIterator():
-        table[r["shard"] * (bits // 8) : (r["shard"] + 1) * (bits // 8)] = np.frombuffer(r["slice"], np.uint8)
-        n, v = n + r["tokens"], v + r["types"]
-    scored = score_texts(rows, table, shards, n, v, mix)
-    copies = rows.groupBy(F.col("doc_id").alias("c_id"), F.col("key").alias("c_key")).agg(F.count(F.lit(1)).alias("copies"))
-    parts = merged.where("shard IS NULL").groupBy(F.col("doc_id").alias("b_id"), F.col("key").alias("b_key")).agg(F.sum("log_sum").alias("log_sum"), F.sum("known").alias("known"))
-    parts = parts.join(copies, F.col("b_id").eqNullSafe(F.col("c_id")) & (F.col("b_key") == F.col("c_key")))
-    joined = scored.join(parts, F.col("doc_id").eqNullSafe(F.col("b_id")) & (F.col("key") == F.col("b_key")))
-    base = F.col("log_sum") / F.col("copies") - F.col("n_tokens") * F.log10(F.lit(float(n + v + 1)))
-    return joined.select("doc_id", (~F.col("train")).alias("held_out"), "n_tokens", (F.col("known") / F.col("copies")).cast("long").alias("n_known"), F.lit(int(n)).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
+    shards = min(1 << CELL_BITS, shard_count(spark))
+    merged = stage(merge_shards(count_ngrams(rows.where("train").select("text"), shards), shards), "ngrams")
+    model = BloomCounts(spark, merged, shards)
+    chunks = stage(score_chunks(rows, model, shards, prior), "chunks")
+    answers = answer_counts(chunks.where("shard IS NOT NULL"), merged)
+    folded = fold_chunks(chunks.where("shard IS NULL"), answers)
+    n, v = model.tokens, model.types
+    base = F.col("log_sum") - F.col("n_tokens") * F.log10(F.lit(float(n + v + 1)))
+    return folded.select("doc_id", (~F.col("train")).alias("held_out"), "n_tokens", F.col("known").alias("n_known"), F.lit(int(n)).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
 
 
 def op9_bloom_lm(spark: SparkSession, sf_dir: str) -> DataFrame:

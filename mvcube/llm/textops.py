@@ -20,10 +20,9 @@ _rng = np.random.Generator(np.random.PCG64(20240607))
 _BYTE_CODE = _rng.integers(1, 2**63, 256, dtype=np.int64).astype(U64) * U64(2) + U64(1)
 _BASE = U64(0x9E3779B97F4A7C15 | 1) ^ U64(0b100)  # odd: invertible modulo 2**64
 _INVERSE = U64(pow(int(_BASE), -1, 1 << 64))
-WHITE = np.zeros(256, bool)
-WHITE[[0x20, *range(0x09, 0x0E)]] = True
-LOWER = np.arange(256, dtype=np.uint8)
-LOWER[65:91] += 32
+#: Words of more bytes are hashed byte by byte.
+LONG_WORD = 64
+_LOW_BYTES = np.array([(1 << 8 * k) - 1 for k in range(9)], U64)
 _powers: dict[str, np.ndarray] = {}
 
 
@@ -61,17 +60,29 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], (off - off[0])
 
 
-def return_memory(least: int = 1 << 20) -> None:
-    """Tells the C library of this worker to hand blocks of ``least`` bytes back to the system as soon as they are freed."""
+def keep_memory(most: int = 32 << 20) -> None:
+    """Makes this worker use freed blocks of up to ``most`` bytes again, which spares page faults; ``trim_memory`` ends that."""
     import ctypes
 
+    pa.set_memory_pool(pa.system_memory_pool())
     libc = ctypes.CDLL(None)
     if hasattr(libc, "mallopt"):
-        libc.mallopt(-3, least)  # the threshold above which blocks are mapped on their own; setting it fixes it
+        libc.mallopt(-3, most)  # blocks above this are mapped on their own
+        libc.mallopt(-1, 1 << 27)  # free memory at the heap's end that is kept
+
+
+def trim_memory() -> None:
+    """Hands all free pages of this worker back to the system."""
+    import ctypes
+
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
 
 
 def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
     """The batches cut by bytes of text, so that a kernel's memory follows ``most`` and not the row count."""
+    keep_memory()
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -81,6 +92,8 @@ def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = BATCH_BYTES
             end = max(start + 1, int(np.searchsorted(off, off[start] + most, "right")) - 1)
             yield batch.slice(start, end - start)
             start = end
+    _powers.clear()
+    trim_memory()
 
 
 def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -92,18 +105,43 @@ def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     return mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(U64))
 
 
+def _chunk_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit content hashes of short byte ranges, eight bytes a step; ranges over LONG_WORD bytes go through ``span_hashes``."""
+    size = ends - starts
+    out = mix(size.astype(U64))
+    padded = np.concatenate((raw, np.zeros(8, np.uint8)))
+    eight = np.ndarray(len(raw), "<u8", buffer=padded, strides=(1,))
+    at, here, left = starts, None, size
+    for step in range(LONG_WORD // 8):
+        got = eight[at] & _LOW_BYTES[np.minimum(left, 8)]
+        if here is None:
+            out = mix(out * U64(3) + got)
+        else:
+            out[here] = mix(out[here] * U64(3) + got)
+        more = np.flatnonzero(left > 8)
+        if not len(more):
+            return out
+        here = more if here is None else here[more]
+        at, left = at[more] + 8, left[more] - 8
+    out[here] = span_hashes(raw, starts[here], ends[here])
+    return out
+
+
 def words(raw: np.ndarray, off: np.ndarray, lower: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(starts, ends, hashes, first word of each text plus the total)."""
     if lower:
-        raw = LOWER[raw]
-    n = len(raw)
-    white = WHITE[raw]
-    cut = np.zeros(n + 1, bool)  # a text's first byte never continues the text before it
-    cut[off] = True
-    begin = ~white & (cut[:n] | np.concatenate(([True], white[:-1])))
-    stop = ~white & (cut[1:] | np.concatenate((white[1:], [True])))
+        raw = raw + (((raw - np.uint8(65)) < 26).view(np.uint8) << np.uint8(5))
+    inside = ((raw - np.uint8(9)) >= 5) & (raw != 32)
+    begin, stop = inside.copy(), inside.copy()
+    if len(raw):
+        begin[1:] &= ~inside[:-1]
+        stop[:-1] &= ~inside[1:]
+        heads = off[:-1][off[:-1] < off[1:]]  # a text's first byte never continues the text before it
+        begin[heads] = inside[heads]
+        stop[heads[1:] - 1] = inside[heads[1:] - 1]
     starts, ends = np.flatnonzero(begin), np.flatnonzero(stop) + 1
-    return starts, ends, span_hashes(raw, starts, ends), np.searchsorted(starts, off)
+    hashes = _chunk_hashes(raw, starts, ends) if len(starts) else np.zeros(0, U64)
+    return starts, ends, hashes, np.searchsorted(starts, off)
 
 
 def ngrams(hashes: np.ndarray, n: int) -> np.ndarray:

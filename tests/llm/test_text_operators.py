@@ -261,7 +261,9 @@ def test_region_pairs_lose_nothing():
     owner = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
     e["n"], e["key"] = [len(s) for s in sets], np.arange(len(sets))
     e["sig"] = setjoin.signatures(len(sets), owner, np.concatenate(sets), rule.words)
-    found = {(int(max(a, b)), int(min(a, b))) for i, j in jaccard_join.region_pairs(rule, e, np.arange(len(sets))) for a, b in zip(i, j, strict=True)}
+    met = [(int(a), int(b)) for i, j in jaccard_join.region_pairs(rule, setjoin.columns_of(rule, e), np.arange(len(sets)), np.arange(len(sets))) for a, b in zip(i, j, strict=True)]
+    found = set(met)
+    assert all(a > b for a, b in found)
     for a in range(len(sets)):
         for b in range(a):
             both = len(np.intersect1d(sets[a], sets[b]))
@@ -361,30 +363,84 @@ def test_plan_pairs_large_items_at_most_twice():
 # ---- language model
 
 
-def test_bloom_lm(spark, docs, texts):
-    held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
+def held_by_crc(i) -> bool:
+    return i is not None and zlib.crc32(str(i).encode()) % 7 == 2
+
+
+def exact_scores(texts, held):
+    """The model with exact counts of words and word pairs."""
+    one, two = Counter(), Counter()
+    for i, t in texts:
+        if not held(i):
+            tokens = [*words_of(t, True), "\0"]
+            one.update(tokens)
+            two.update(zip(["\1", *tokens], tokens, strict=False))
+    n, v, ends = sum(one.values()), len(one), one["\0"]
+    out = []
+    for i, t in texts:
+        tokens = [*words_of(t, True), "\0"]
+        score = 0.0
+        for a, b in zip(["\1", *tokens], tokens, strict=False):
+            score += math.log10((two[a, b] + bloom_lm.PRIOR * (one[b] + 1) / (n + v + 1)) / ((ends if a == "\1" else one[a]) + bloom_lm.PRIOR))
+        out.append((i, len(tokens), score))
+    return out, one
+
+
+@pytest.mark.parametrize("limits", [{}, {"HEAVY": 8, "SLICE_BYTES": 64, "KEEP_SLICES": 1, "FLUSH_TOKENS": 50, "CHUNK_BYTES": 400}])
+def test_bloom_lm(spark, docs, texts, limits, monkeypatch):
+    for name, value in limits.items():
+        monkeypatch.setattr(bloom_lm, name, value)
     train = ~bloom_lm.F.coalesce(bloom_lm.F.crc32(bloom_lm.F.col("doc_id").cast("string").cast("binary")) % 7 == 2, bloom_lm.F.lit(False))
     rows = bloom_lm.score_documents(docs, train).collect()
-    counts = Counter(w for i, t in texts if not held(i) for w in [*words_of(t, True), "\0"])
+    twin, counts = exact_scores(texts, held_by_crc)
     n, v = sum(counts.values()), len(counts)
     assert len(rows) == len(texts) and {r["train_tokens"] for r in rows} == {n}
     by = {(r["doc_id"], r["n_tokens"]): r for r in rows}
-    for i, t in texts:
+    for (i, t), (_, size, score) in zip(texts, twin, strict=True):
         tokens = [*words_of(t, True), "\0"]
-        r = by[i, len(tokens)]
-        assert r["held_out"] == held(i) and r["n_known"] == sum(counts[w] > 0 for w in tokens)
+        r = by[i, size]
+        assert r["held_out"] == held_by_crc(i) and r["n_known"] == sum(counts[w] > 0 for w in tokens)
         assert math.isclose(r["base_score"], sum(math.log10((counts[w] + 1) / (n + v + 1)) for w in tokens), rel_tol=1e-9)
-        assert r["score"] <= 0
-    seen = [r for r in rows if not r["held_out"]]
-    assert sum(r["score"] for r in seen) > sum(r["base_score"] for r in seen)
+        assert r["score"] <= 0 and abs(r["score"] - score) <= 0.15 * abs(score) + 0.05 * size + 1
+    for part in (True, False):
+        got = sum(by[i, size]["score"] for i, size, _ in twin if held_by_crc(i) == part)
+        assert math.isclose(got, sum(s for i, _, s in twin if held_by_crc(i) == part), rel_tol=0.01)
     assert bloom_lm.score_documents(empty(spark), bloom_lm.F.lit(True)).count() == 0
 
 
+def test_bloom_scores_do_not_depend_on_partitions(spark, docs):
+    train = bloom_lm.F.col("doc_id") % 5 != 0
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    scores = []
+    for parts in (8, 64):
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+        scores.append(sorted((str(r["doc_id"]), r["n_tokens"], r["score"]) for r in bloom_lm.score_documents(docs.repartition(parts // 4), train).collect()))
+    spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert scores[0] == scores[1]
+
+
+def test_probabilities_sum_to_one():
+    one, two = {"a": 5, "b": 3, "c": 1}, {"a": 2, "b": 3}  # what follows "a", which comes five times
+    n, v = sum(one.values()), len(one)
+    p = lambda w: (two.get(w, 0) + bloom_lm.PRIOR * (one.get(w, 0) + 1) / (n + v + 1)) / (one["a"] + bloom_lm.PRIOR)
+    assert math.isclose(p("a") + p("b") + p("c") + p("unknown"), 1)
+
+
 def test_log_levels_are_monotone():
     counts = np.arange(1, 5000)
     levels = bloom_lm.levels_of(counts)
     assert (np.diff(levels) >= 0).all() and levels[0] == 1
-    assert (np.abs(np.log2(bloom_lm.count_of(levels) / counts)) <= 1).all()
+    assert (np.abs(np.log(bloom_lm.count_of(levels) / counts)) <= math.log(bloom_lm.LEVEL_BASE)).all()
+    assert bloom_lm.count_of(levels)[:3].tolist() == [1, 2, 3]
+
+
+def test_packed_counts_round_trip():
+    rng = np.random.default_rng(4)
+    hashes = np.unique(rng.integers(0, 1 << 63, 999).astype(np.uint64) * np.uint64(2))
+    counts = rng.integers(1, 4, len(hashes)).astype(np.int64)
+    for n in (0, 1, len(hashes)):
+        got = bloom_lm.unpack_counts(bloom_lm.pack_counts(hashes[:n], counts[:n]))
+        assert np.array_equal(got[0], hashes[:n]) and np.array_equal(got[1], counts[:n])
 
 
 # ---- repeated byte strings
