@@ -17,12 +17,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from mvcube.llm.shared import documents, text_of
+from mvcube.llm.shared import documents, stage, text_of
 
 WEIGHTS = (5, 2, 1)
 BUDGET = 1.5
 MAX_RATE = 2.0
 SEED = 42
+#: Up to so many sources the table of targets (a few numbers for each) is broadcast; beyond, Spark picks the join.
+BROADCAST_SOURCES = 50_000
 WORD_RUN = r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*"
 
 
@@ -55,23 +57,29 @@ def copies(rate: F.Column, key: list[F.Column], seed: int = SEED) -> F.Column:
     return (F.floor(rate) + F.when(draw < rate - F.floor(rate), 1).otherwise(0)).cast("int")
 
 
+def _targets_for_join(docs: DataFrame, text_col: str, source_col: str, weights: tuple[float, ...], budget: float, max_rate: float) -> DataFrame:
+    """(__mix_source, __mix_source_size, __mix_target, __mix_rate) of docs: written down, counted, and broadcast if it is small."""
+    sizes = docs.select(F.col(f"`{source_col}`").alias("source"), word_count(text_of(text_col)).alias("size")).groupBy("source").agg(F.sum("size").alias("source_size"))
+    named = source_targets(sizes, weights, budget, max_rate).select(*[F.col(c).alias(f"__mix_{c}") for c in ("source", "source_size", "target", "rate")])
+    targets = stage(named, "targets")
+    return F.broadcast(targets) if targets.count() <= BROADCAST_SOURCES else targets
+
+
 def mix_plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = WEIGHTS, budget: float = BUDGET, max_rate: float = MAX_RATE, seed: int = SEED) -> DataFrame:
     """One row per input row: doc_id, source, size, source_size, target, rate, copies."""
+    targets = _targets_for_join(docs, text_col, source_col, weights, budget, max_rate)
     sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(text_of(text_col)).alias("size"))
-    sizes = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
-    targets = source_targets(sizes, weights, budget, max_rate).withColumnRenamed("source", "t_source")
-    joined = sized.join(targets, F.col("source").eqNullSafe(F.col("t_source")))
-    return joined.withColumn("copies", copies(F.col("rate"), [F.col("source"), F.col("doc_id")], seed)).select("doc_id", "source", "size", "source_size", "target", "rate", "copies")
+    joined = sized.join(targets, F.col("source").eqNullSafe(F.col("__mix_source")))
+    drawn = copies(F.col("__mix_rate"), [F.col("source"), F.col("doc_id")], seed).alias("copies")
+    return joined.select("doc_id", "source", "size", F.col("__mix_source_size").alias("source_size"), F.col("__mix_target").alias("target"), F.col("__mix_rate").alias("rate"), drawn)
 
 
 def mix_documents(docs: DataFrame, text_col: str = "text", source_col: str = "source", id_col: str = "doc_id", weights: tuple[float, ...] = WEIGHTS, budget: float = BUDGET, max_rate: float = MAX_RATE, seed: int = SEED) -> DataFrame:
-    """The mixed table itself: the columns of ``docs``, each row as often as its copies say."""
-    names = docs.columns
-    sizes = docs.select(F.col(source_col).alias("source"), word_count(text_of(text_col)).alias("size")).groupBy("source").agg(F.sum("size").alias("source_size"))
-    targets = source_targets(sizes, weights, budget, max_rate).select(F.col("source").alias("__mix_source"), F.col("rate").alias("__mix_rate"))
+    """The mixed table itself: the columns of ``docs``, each row as often as its copies say.  No text is shuffled."""
+    targets = _targets_for_join(docs, text_col, source_col, weights, budget, max_rate).select("__mix_source", "__mix_rate")
     joined = docs.join(targets, docs[source_col].eqNullSafe(F.col("__mix_source")))
     counted = joined.withColumn("__mix_times", copies(F.col("__mix_rate"), [docs[source_col], docs[id_col]], seed)).where("__mix_times > 0")
-    return counted.withColumn("__mix_copy", F.explode(F.sequence(F.lit(1), F.col("__mix_times")))).select(*[F.col(f"`{c}`") for c in names])
+    return counted.withColumn("__mix_copy", F.explode(F.sequence(F.lit(1), F.col("__mix_times")))).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def op8_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,14 +15,19 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Used only when the session names no shared folder, as in tests on one machine.
+#: Used only on one machine (a local master) when the session names no shared folder.
 FALLBACK_DIR = "/tmp/checkpoints/mvcube"
 SEGMENT = 4096
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share."""
-    return spark.conf.get("spark.checkpoint.dir", None) or FALLBACK_DIR
+    """The folder that driver and executors share; on a cluster it has to be set."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named
+    if not spark.conf.get("spark.master", "local").startswith("local") or spark.conf.get("spark.master", "local").startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
+    return FALLBACK_DIR
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
@@ -52,7 +57,7 @@ def _fold(df: DataFrame, how: Callable[[np.ndarray], np.ndarray], dtype: type, s
         return pd.DataFrame({"segment": [key[0]], "table": [total.tobytes()]})
 
     out = np.zeros(segments * SEGMENT, dtype)
-    for row in df.groupBy("segment").applyInPandas(merge, "segment int, table binary").toLocalIterator():
+    for row in df.groupBy("segment").applyInPandas(merge, "segment int, table binary").collect():
         out[row["segment"] * SEGMENT : (row["segment"] + 1) * SEGMENT] = np.frombuffer(row["table"], dtype)
     return out
 
