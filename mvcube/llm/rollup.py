@@ -12,6 +12,7 @@ tokens both come to 0 leave the totals; an empty batch commits and adds nothing;
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -67,23 +68,36 @@ class TokenRollup:
             return None, []
         return done[-1], [r[0] for r in self.spark.read.parquet(f"{self.path}/snapshots/{done[-1]}/batches").toLocalIterator()]
 
-    def _signed(self) -> DataFrame:
+    def _state(self) -> tuple[str | None, list[str], list[str]]:
+        """One look at the store: the latest snapshot, the batches in it, the committed batches after it."""
+        committed = self.committed()
         snapshot, folded = self._folded()
-        deltas = [f"{self.path}/deltas/{b}" for b in self.committed() if b not in set(folded)]
+        return snapshot, folded, [b for b in committed if b not in set(folded)]
+
+    def _signed(self, snapshot: str | None, after: list[str]) -> DataFrame:
+        deltas = [f"{self.path}/deltas/{b}" for b in after]
         if snapshot:
             deltas.append(f"{self.path}/snapshots/{snapshot}/totals")
         return self.spark.read.schema(DELTA_SCHEMA).parquet(*deltas) if deltas else self.spark.createDataFrame([], DELTA_SCHEMA)
 
     def totals(self) -> DataFrame:
-        summed = self._signed().groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
+        snapshot, _, after = self._state()
+        return self._totals(snapshot, after)
+
+    def _totals(self, snapshot: str | None, after: list[str]) -> DataFrame:
+        summed = self._signed(snapshot, after).groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
         return summed.where("n_docs <> 0 OR n_tokens <> 0")
 
     def compact(self) -> None:
-        """Folds all committed deltas into a new snapshot; readers see the old state until its marker exists."""
-        batches = sorted({*self.committed(), *self._folded()[1]})
-        name = f"{len(self._listed('snapshots')):08d}"
-        self.totals().withColumn("batch", F.lit(f"snapshot-{name}")).write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}/totals")
-        self.spark.createDataFrame([(b,) for b in batches], "batch string").write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}/batches")
+        """Folds the committed deltas into a new snapshot; readers see the old state until its marker exists.
+
+        Totals and batch list come from one look at the store, so a batch that commits meanwhile is in neither and stays a delta.
+        Compactors at the same time write snapshots of different names, each complete; the last name counts.
+        """
+        snapshot, folded, after = self._state()
+        name = f"{len(self._listed('snapshot_marks')):08d}-{uuid.uuid4().hex}"
+        self._totals(snapshot, after).withColumn("batch", F.lit(f"snapshot-{name}")).write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}/totals")
+        self.spark.createDataFrame([(b,) for b in sorted({*folded, *after})], "batch string").write.mode("overwrite").parquet(f"{self.path}/snapshots/{name}/batches")
         self._mark(f"{self.path}/snapshot_marks/{name}")
 
 
