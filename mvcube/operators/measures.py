@@ -10,6 +10,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from mvcube.operators.kmeans import width_of
+
 #: Class of each measure without and with overlap.
 REGISTRY = [
     ("count", "distributive", "algebraic"), ("max", "distributive", "distributive"), ("mean", "algebraic", "semi-holistic"), ("median", "holistic", "holistic"),
@@ -68,17 +70,21 @@ def mode(expanded: DataFrame, keep: list[str], column: str) -> DataFrame:
     return counted.groupBy(*keep).agg(F.min_by(F.col(column), F.struct(-F.col("times"), F.col(column))).alias("mode"), F.max("times").alias("times"))
 
 
-def mean_feature(expanded: DataFrame, feats: DataFrame, keep: list[str]) -> DataFrame:
-    """Element-wise sums and means of the features of each cell's records: keep, bin, total, mean."""
+def mean_feature(expanded: DataFrame, feats: DataFrame, keep: list[str], width: int | None = None) -> DataFrame:
+    """Element-wise sums and means of the features of each cell's records: keep, bin, total, mean.
+
+    One sum for each of the ``width`` elements (taken from a row if not given), so that rows are never multiplied by the width.
+    """
+    width = width_of(feats) if width is None else width
     once = expanded.select(*keep, "rid").dropDuplicates([*keep, "rid"])
-    long = once.join(feats, "rid").select(*keep, F.posexplode("f").alias("bin", "x"))
-    return long.groupBy(*keep, "bin").agg(F.sum("x").alias("total"), F.avg("x").alias("mean"))
+    sums = once.join(feats, "rid").groupBy(*keep).agg(F.array(*[F.sum(F.col("f")[i]) for i in range(width)]).alias("totals"), F.count(F.lit(1)).alias("__n"))
+    return sums.select(*keep, F.posexplode("totals").alias("bin", "total"), "__n").select(*keep, "bin", "total", (F.col("total") / F.col("__n")).alias("mean"))
 
 
-def major_bins(expanded: DataFrame, feats: DataFrame, keep: list[str], top: int) -> DataFrame:
+def major_bins(expanded: DataFrame, feats: DataFrame, keep: list[str], top: int, width: int | None = None) -> DataFrame:
     """The ``top`` largest bins of each cell's mean feature."""
     order = Window.partitionBy(*keep).orderBy(F.col("total").desc(), "bin")
-    return mean_feature(expanded, feats, keep).withColumn("place", F.row_number().over(order)).where(F.col("place") <= top).select(*keep, "place", "bin", "total")
+    return mean_feature(expanded, feats, keep, width).withColumn("place", F.row_number().over(order)).where(F.col("place") <= top).select(*keep, "place", "bin", "total")
 
 
 def ranked(expanded: DataFrame, keep: list[str], value: str = "value") -> DataFrame:

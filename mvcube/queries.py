@@ -14,7 +14,8 @@ from mvcube.operators import base as B
 from mvcube.operators import ensemble, lattice, olap, quality, search, select
 from mvcube.operators import kmeans as K
 from mvcube.operators import measures as M
-from mvcube.plans import build
+from mvcube.plans import build, serve
+from mvcube.plans.store import persist, shared_path
 from mvcube.sources import records as S
 from mvcube.streaming import incremental as I
 
@@ -188,12 +189,12 @@ def median_mode(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("mean_feature", f"WITH {REC}, {FEAT}, u AS (SELECT DISTINCT year, rid FROM ex), l AS (SELECT year, unnest(f) AS x, unnest(range(25)) AS bin FROM u JOIN ft USING (rid)) SELECT year, CAST(bin AS INTEGER) AS bin, CAST(sum(x) AS BIGINT) AS total, round(avg(x), 6) AS mean FROM l GROUP BY ALL")
 def mean_feature(spark: SparkSession, sf: str) -> DataFrame:
-    return M.mean_feature(orders(spark, sf), S.order_brand_qty(spark, sf), ["year"]).withColumn("mean", r("mean", 6))
+    return M.mean_feature(orders(spark, sf), S.order_brand_qty(spark, sf), ["year"], S.brand_count(spark, sf)).withColumn("mean", r("mean", 6))
 
 
 @query("major_bins", f"WITH {REC}, {FEAT}, u AS (SELECT DISTINCT tag, rid FROM ex), l AS (SELECT tag, unnest(f) AS x, unnest(range(25)) AS bin FROM u JOIN ft USING (rid)), t AS (SELECT tag, bin, sum(x) AS s FROM l GROUP BY ALL), k AS (SELECT *, row_number() OVER (PARTITION BY tag ORDER BY s DESC, bin) AS place FROM t) SELECT tag, CAST(place AS INTEGER) AS place, CAST(bin AS INTEGER) AS bin, CAST(s AS BIGINT) AS total FROM k WHERE place <= 3")
 def major_bins(spark: SparkSession, sf: str) -> DataFrame:
-    return M.major_bins(orders(spark, sf), S.order_brand_qty(spark, sf), ["tag"], 3)
+    return M.major_bins(orders(spark, sf), S.order_brand_qty(spark, sf), ["tag"], 3, S.brand_count(spark, sf))
 
 
 @query("ranked_list", f"WITH {REC} SELECT status, tag, rid, value, CAST(row_number() OVER (PARTITION BY status, tag ORDER BY value DESC, rid) AS INTEGER) AS place FROM ex")
@@ -256,9 +257,10 @@ def theta_counts(spark: SparkSession, sf: str) -> DataFrame:
 
 def _cells(spark: SparkSession, sf: str) -> tuple[DataFrame, list[int]]:
     ex = orders(spark, sf)
-    rows = build.cell_members(ex, DIMS, list(range(8))).join(S.order_records(spark, sf).select("rid", "value"), "rid")
-    cells = rows.groupBy("mask", *DIMS).agg(F.count(F.lit(1)).alias("n"), F.min("value").alias("q"))
-    return cells, [ex.select(d).distinct().count() for d in DIMS]
+    rows = build.cell_members(ex, YST, list(range(8)), ["value"])
+    cells = persist(rows.groupBy("mask", *DIMS).agg(F.count(F.lit(1)).alias("n"), F.min("value").alias("q")), shared_path(spark, "cells"))
+    full = cells.where(F.col("mask") == 7).agg(*[F.count_distinct(d).alias(d) for d in DIMS]).first()
+    return cells, [full[d] for d in DIMS]
 
 
 _ALLCELLS = f"{REC}, cells AS (SELECT CAST((1 - grouping(year)) + 2 * (1 - grouping(status)) + 4 * (1 - grouping(tag)) AS BIGINT) AS mask, coalesce(year, '*') AS year, coalesce(status, '*') AS status, coalesce(tag, '*') AS tag, count(*) AS n, min(value) AS q FROM ex GROUP BY GROUPING SETS ((year, status, tag), (status, tag), (year, tag), (tag)) UNION ALL SELECT CAST((1 - grouping(year)) + 2 * (1 - grouping(status)) AS BIGINT), coalesce(year, '*'), coalesce(status, '*'), '*', count(*), min(value) FROM (SELECT DISTINCT rid, year, status, value FROM ex) GROUP BY CUBE (year, status))"
@@ -296,10 +298,13 @@ def select_best_quality(spark: SparkSession, sf: str) -> DataFrame:
     return select.best_quality(cells, DIMS, cards, list(range(7))).withColumn("score", r("score", 4))
 
 
-@query("select_scored")
+_SCORED = f"WITH {_cand_sql()}, sm AS (SELECT target_mask, t_year, t_status, t_tag, support_mask, card, count(*) AS s, sum(n) AS total FROM cand GROUP BY ALL), sd AS (SELECT sm.*, s + 0.5 * card + 0.001 * (total - c.n) AS cost FROM sm JOIN cells c ON c.mask = target_mask AND c.year = t_year AND c.status = t_status AND c.tag = t_tag) SELECT target_mask, t_year, t_status, t_tag, support_mask, CAST(round(-cost, 4) AS DOUBLE) AS score FROM sd QUALIFY row_number() OVER (PARTITION BY target_mask, t_year, t_status, t_tag ORDER BY cost, card, support_mask) = 1"
+
+
+@query("select_scored", _SCORED)
 def select_scored(spark: SparkSession, sf: str) -> DataFrame:
     cells, cards = _cells(spark, sf)
-    return select.scored(cells, DIMS, cards, list(range(7)), {"S": 1.0, "C": 0.5, "O": 0.001})
+    return select.scored(cells, DIMS, cards, list(range(7)), {"S": 1.0, "C": 0.5, "O": 0.001}).withColumn("score", r("score", 4))
 
 
 @query("support_cells", f"WITH {_cand_sql()} SELECT target_mask, t_year, t_status, t_tag, support_mask, CAST(s AS BIGINT) AS supports FROM sc")
@@ -424,7 +429,10 @@ def agg_partial_released(spark: SparkSession, sf: str) -> DataFrame:
     return meta.select(F.inline(flags)).groupBy("lam").agg(F.count_if("open").alias("opened"), F.count(F.lit(1)).alias("metapoints"))
 
 
-@query("agg_partial_projected")
+_GAP = "m3 AS (SELECT m_a.*, sqrt(m_a.d) AS d1, sqrt(list_sum(list_transform(range(1, len(m_a.f) + 1), lambda i: (m_a.f[i] - q.c[i]) * (m_a.f[i] - q.c[i])))) AS d2, sqrt(list_sum(list_transform(range(1, len(m_a.f) + 1), lambda i: (o.c[i] - q.c[i]) * (o.c[i] - q.c[i])))) AS gap FROM m_a JOIN m_c o ON o.g = m_a.g AND o.cid = m_a.cid JOIN m_c q ON q.g = m_a.g AND q.cid <> m_a.cid QUALIFY row_number() OVER (PARTITION BY m_a.g, m_a.pid ORDER BY d2, q.cid) = 1)"
+
+
+@query("agg_partial_projected", f"WITH {_META}, {lloyd_sql('mp', 'm')}, {_GAP}, op AS (SELECT *, radius > 0 AND ((d1 * d1 - d2 * d2 + gap * gap) / (2 * greatest(gap, 1e-9)) + radius - gap / 2) / (2 * radius) > 0.25 AS opened FROM m3), rl AS (SELECT op.g, b_a.pid, b_a.f FROM op JOIN b_a ON b_a.g = op.sg AND b_a.cid = op.scid WHERE opened), {nearest_sql('rl', 'm_c', 'rn')}, fl AS (SELECT g, cid, pid AS rid FROM rn UNION ALL SELECT op.g, op.cid, b_a.pid FROM op JOIN b_a ON b_a.g = op.sg AND b_a.cid = op.scid WHERE NOT opened) " + _SHOW.format(t="fl"))
 def agg_partial_projected(spark: SparkSession, sf: str) -> DataFrame:
     return _shown(A.partial(*_ups(spark, sf), S.order_brand_qty(spark, sf), ["year"], KC, criterion="projected", max_iter=ITER).members)
 
@@ -458,9 +466,14 @@ def agg_full_reassign(spark: SparkSession, sf: str) -> DataFrame:
     return _full(spark, sf, 2)
 
 
+@query("agg_full_reassign_five", f"WITH {_META}, {lloyd_sql('mp', 'm')}, {_LIVE}, {_reassign_sql(5)} " + _SHOW.format(t="fl"))
+def agg_full_reassign_five(spark: SparkSession, sf: str) -> DataFrame:
+    return _full(spark, sf, 5)
+
+
 @query("agg_random", f"WITH {REC} SELECT CAST(year AS VARCHAR) AS year, CAST(rid % {KC} AS INTEGER) AS cid, count(*) AS n, CAST(sum(rid) AS BIGINT) AS rid_sum FROM rec GROUP BY ALL")
 def agg_random(spark: SparkSession, sf: str) -> DataFrame:
-    return _shown(A.random_partition(_rids(spark, sf, ["year"]), S.order_brand_qty(spark, sf), ["year"], KC, None).members)
+    return _shown(A.random_partition(_rids(spark, sf, ["year"]), S.order_brand_qty(spark, sf), ["year"], KC, None, S.brand_count(spark, sf)).members)
 
 
 _TBASE = f"{REC}, {FEAT}, bp AS (SELECT year || '|' || tag AS g, rid AS pid, f FROM ex JOIN ft USING (rid) WHERE tag <> '(none)'), {lloyd_sql('bp', 'b')}, bn AS (SELECT g, cid, count(*) AS n FROM b_a GROUP BY ALL), mp AS (SELECT split_part(b_c.g, '|', 1) AS g, row_number() OVER (ORDER BY b_c.g, b_c.cid) AS pid, c AS f, n AS w, b_c.g AS sg, b_c.cid AS scid FROM b_c JOIN bn ON b_c.g = bn.g AND b_c.cid = bn.cid), {lloyd_sql('mp', 'm')}, cd AS (SELECT m_a.g, m_a.cid, b_a.pid AS rid, sqrt(m_a.d) AS d1, b_a.f FROM m_a JOIN b_a ON b_a.g = m_a.sg AND b_a.cid = m_a.scid)"
@@ -494,7 +507,7 @@ _QCELL = f"{_BASE}, mm AS (SELECT g, cid, list(m ORDER BY i) AS mid FROM (SELECT
 
 def _quality(spark: SparkSession, sf: str) -> DataFrame:
     s = _base(spark, sf)
-    return quality.cell_quality(s.members, s.clusters, S.order_brand_qty(spark, sf), ["year", "status"])
+    return quality.cell_quality(s.members, s.clusters, S.order_brand_qty(spark, sf), ["year", "status"], S.brand_count(spark, sf))
 
 
 @query("quality_cell", f"WITH {_QCELL} SELECT split_part(g, '|', 1) AS year, split_part(g, '|', 2) AS status, n, round(q_stored, 4) AS q_stored, round(q_mean, 4) AS q_mean FROM qc")
@@ -520,10 +533,23 @@ def quality_ratio(spark: SparkSession, sf: str) -> DataFrame:
     return a.join(b, F.lit(True)).select(r(F.col("a") / F.col("b"), 4).alias("qr_random"))
 
 
-@query("agreement_rand")
+_RAND = (
+    f"WITH {_META}, {lloyd_sql('mp', 'm')}, {_FOLLOW}, {lloyd_sql('yp', 'y')}, ct AS (SELECT y_a.g, y_a.cid AS a, fl.cid AS b, count(*) AS m FROM y_a JOIN fl ON fl.g = y_a.g AND fl.rid = y_a.pid GROUP BY ALL), "
+    "pa AS (SELECT g, sum(m * (m - 1) / 2) AS p FROM (SELECT g, a, sum(m) AS m FROM ct GROUP BY ALL) GROUP BY g), pb AS (SELECT g, sum(m * (m - 1) / 2) AS p FROM (SELECT g, b, sum(m) AS m FROM ct GROUP BY ALL) GROUP BY g), pc AS (SELECT g, sum(m * (m - 1) / 2) AS p, CAST(sum(m) AS BIGINT) AS n FROM ct GROUP BY g) "
+)
+_PAIRS = "(n * (n - 1) / 2)"
+
+
+@query("agreement_rand", _RAND + f"SELECT pc.g AS year, n, round(({_PAIRS} + 2 * pc.p - pa.p - pb.p) / {_PAIRS}, 9) AS rand FROM pc JOIN pa USING (g) JOIN pb USING (g)")
 def agreement_rand(spark: SparkSession, sf: str) -> DataFrame:
     ia = A.independent(_rids(spark, sf, ["year"]), S.order_brand_qty(spark, sf), ["year"], KC, ITER).members
-    return quality.agreement(ia, A.metapoint(*_ups(spark, sf), ["year"], KC, max_iter=ITER).members, ["year"])
+    return quality.agreement(ia, A.metapoint(*_ups(spark, sf), ["year"], KC, max_iter=ITER).members, ["year"]).select("year", "n", r("rand", 9).alias("rand"))
+
+
+@query("agreement_adjusted", _RAND + f"SELECT pc.g AS year, n, round((pc.p - pa.p * pb.p / {_PAIRS}) / ((pa.p + pb.p) / 2 - pa.p * pb.p / {_PAIRS}), 9) AS adjusted FROM pc JOIN pa USING (g) JOIN pb USING (g)")
+def agreement_adjusted(spark: SparkSession, sf: str) -> DataFrame:
+    ia = A.independent(_rids(spark, sf, ["year"]), S.order_brand_qty(spark, sf), ["year"], KC, ITER).members
+    return quality.agreement(ia, A.metapoint(*_ups(spark, sf), ["year"], KC, max_iter=ITER).members, ["year"]).select("year", "n", r("adjusted", 9).alias("adjusted"))
 
 
 @query("representatives", f"WITH {_BASE}, rp AS (SELECT g, cid, count(*) AS n, first(pid ORDER BY d, pid) AS rid, CAST(min(d) AS BIGINT) AS dist2 FROM b_a GROUP BY ALL) SELECT split_part(g, '|', 1) AS year, split_part(g, '|', 2) AS status, CAST(cid AS INTEGER) AS cid, rid, dist2, n, CAST(row_number() OVER (PARTITION BY g ORDER BY n DESC, cid) AS INTEGER) AS place FROM rp")
@@ -582,6 +608,61 @@ def cube_static_vs_dynamic(spark: SparkSession, sf: str) -> DataFrame:
     return methods_table(spark, sf, S.lean_order_records(spark, sf), S.order_brand_qty(spark, sf), lambda **h: lean_spec(3, k=5, **h), {s: {"selection": s} for s in ("static", "fewest", "quality")})
 
 
+def _served(spark: SparkSession, sf: str, dims: list[B.DimensionSpec], masks: list[int] | None, **how: object) -> build.Cube:
+    return build.full(S.order_records(spark, sf), S.order_brand_qty(spark, sf), build.CubeSpec(dims, k=KC, max_iter=ITER, **how), masks=masks)
+
+
+@query("cube_rollup", f"WITH {REC} SELECT status, count(DISTINCT rid) AS n FROM ex GROUP BY status")
+def cube_rollup(spark: SparkSession, sf: str) -> DataFrame:
+    """A cuboid that is not materialised, answered from its nearest materialised ancestor."""
+    return serve.rollup(_served(spark, sf, YST, [3]), ["status"])
+
+
+@query("cube_drilldown", f"WITH {REC} SELECT year, status, count(DISTINCT rid) AS n FROM ex WHERE year = '1997' GROUP BY ALL")
+def cube_drilldown(spark: SparkSession, sf: str) -> DataFrame:
+    return serve.drilldown(_served(spark, sf, YST, [3]), {"year": "1997"}, "status")
+
+
+@query("cube_slice_and", f"WITH {REC} SELECT year, count(*) AS n FROM (SELECT year, rid FROM ex WHERE tag IN ('PROMO', 'SMALL') GROUP BY ALL HAVING count(DISTINCT tag) = 2) GROUP BY year")
+def cube_slice_and(spark: SparkSession, sf: str) -> DataFrame:
+    return serve.slice_counts(_served(spark, sf, [YEAR, TAG], []), "tag", ["PROMO", "SMALL"], ["year"], "and")
+
+
+@query("slice_or_structure", f"WITH {_TBASE.replace(chr(60) + chr(62) + ' ' + repr('(none)'), 'IN (' + repr('PROMO') + ', ' + repr('SMALL') + ')')}, fl AS (SELECT g, rid, cid FROM cd QUALIFY row_number() OVER (PARTITION BY g, rid ORDER BY d1, cid) = 1) " + _SHOW.format(t="fl"))
+def slice_or_structure(spark: SparkSession, sf: str) -> DataFrame:
+    """Clusters of an OR slice by meta-points, from the clusters of the selected members' cells."""
+    return _shown(serve.structure(_served(spark, sf, [YEAR, TAG], []), ["year"], "metapoint", ("tag", ["PROMO", "SMALL"])).members)
+
+
+SEGMENT = B.DimensionSpec("segment", "segment")
+_DIST = "list_sum(list_transform(range(1, len(f) + 1), lambda i: (f[i] - c[i]) * (f[i] - c[i])))"
+_TWO_LEVELS = (
+    f"WITH {REC}, {FEAT}, bp AS (SELECT CAST(year AS VARCHAR) || '|' || status || '|' || segment AS g, rid AS pid, f FROM rec JOIN ft USING (rid)), {lloyd_sql('bp', 'b')}, "
+    "p2 AS (SELECT split_part(b_c.g, '|', 1) || '|' || split_part(b_c.g, '|', 2) AS g, row_number() OVER (ORDER BY b_c.g, b_c.cid) AS pid, c AS f, b_c.g AS sg, b_c.cid AS scid FROM b_c SEMI JOIN b_a ON b_a.g = b_c.g AND b_a.cid = b_c.cid), "
+    f"{lloyd_sql('p2', 'm')}, a2 AS (SELECT m_a.g, m_a.cid, b_a.pid, b_a.f FROM m_a JOIN b_a ON b_a.g = m_a.sg AND b_a.cid = m_a.scid), "
+    "p1 AS (SELECT split_part(m_c.g, '|', 1) AS g, row_number() OVER (ORDER BY m_c.g, m_c.cid) AS pid, c AS f, m_c.g AS sg, m_c.cid AS scid FROM m_c SEMI JOIN m_a ON m_a.g = m_c.g AND m_a.cid = m_c.cid), "
+    f"{lloyd_sql('p1', 't')}, a1 AS (SELECT t_a.g, t_a.cid, a2.pid, a2.f FROM t_a JOIN a2 ON a2.g = t_a.sg AND a2.cid = t_a.scid) "
+    f"SELECT CAST(3 AS BIGINT) AS mask, split_part(a2.g, '|', 1) AS year, split_part(a2.g, '|', 2) AS status, CAST(a2.cid AS INTEGER) AS cid, count(*) AS n, CAST(sum(pid) AS BIGINT) AS rid_sum, round(sqrt(avg({_DIST})), 4) AS rms FROM a2 JOIN m_c ON m_c.g = a2.g AND m_c.cid = a2.cid GROUP BY ALL "
+    f"UNION ALL SELECT CAST(1 AS BIGINT), a1.g, '*', CAST(a1.cid AS INTEGER), count(*), CAST(sum(pid) AS BIGINT), round(sqrt(avg({_DIST})), 4) FROM a1 JOIN t_c ON t_c.g = a1.g AND t_c.cid = a1.cid GROUP BY ALL"
+)
+
+
+@query("cube_two_levels", _TWO_LEVELS)
+def cube_two_levels(spark: SparkSession, sf: str) -> DataFrame:
+    """Meta-point aggregation over two levels, with the radius that additive sums give against the one measured on the records."""
+    cube = _served(spark, sf, [YEAR, STATUS, SEGMENT], [3, 1], radius="rms")
+    keys = ["mask", "year", "status", "cid"]
+    sums = cube.members.where("mask IN (1, 3)").groupBy(*keys).agg(F.sum("rid").alias("rid_sum"))
+    return cube.clusters.where("mask IN (1, 3)").join(sums, keys).select(*keys, "n", "rid_sum", r("rms", 4).alias("rms"))
+
+
+@query("cube_overlapping_members", f"WITH {REC} SELECT CAST((1 - grouping(year)) + 2 * (1 - grouping(tag)) AS BIGINT) AS mask, coalesce(year, '*') AS year, coalesce(tag, '*') AS tag, count(DISTINCT rid) AS rows, count(DISTINCT rid) AS records FROM ex GROUP BY CUBE (year, tag)")
+def cube_overlapping_members(spark: SparkSession, sf: str) -> DataFrame:
+    """Each record is in one cluster of each of its cells, whatever levels its cells were aggregated over."""
+    cube = _served(spark, sf, [YEAR, TAG], None, dedupe="feature")
+    return cube.members.groupBy(*cube.keys).agg(F.count(F.lit(1)).alias("rows"), F.count_distinct("rid").alias("records"))
+
+
 @query("ensemble")
 def ensemble_query(spark: SparkSession, sf: str) -> DataFrame:
     feats, parts = S.order_brand_qty(spark, sf), None
@@ -724,7 +805,7 @@ def pair_patterns(spark: SparkSession, sf: str) -> DataFrame:
     return search.pair_patterns(S.order_records(spark, sf), "tags", ["status"], 50)
 
 
-@query("frequent_sets")
+@query("frequent_sets", f"WITH {REC}, b AS (SELECT rid, sum(CAST(1 AS BIGINT) << (list_position({TYPES}, tag) - 1)) AS m FROM tg GROUP BY rid), s AS (SELECT unnest(range(1, 64)) AS s) SELECT array_to_string(list_filter({TYPES}, lambda x: (s >> (list_position({TYPES}, x) - 1)) & 1 = 1), ',') AS items, count(*) AS freq FROM b JOIN s ON CAST(m AS BIGINT) & s = s GROUP BY s HAVING count(*) >= ceil(0.2 * (SELECT count(*) FROM b))")
 def frequent_sets(spark: SparkSession, sf: str) -> DataFrame:
     got = search.frequent_sets(S.order_records(spark, sf).where("tags IS NOT NULL"), "tags", 0.2)
     return got.select(F.array_join(F.array_sort("items"), ",").alias("items"), "freq")
@@ -744,13 +825,13 @@ def doc_labels_cube(spark: SparkSession, sf: str) -> DataFrame:
     return olap.rollup(B.expand_sds(S.doc_records(spark, sf), [B.DimensionSpec(n, n) for n in ("lang", "quality", "toxic")]), ["lang", "quality", "toxic"])
 
 
-@query("doc_major_letters")
+@query("doc_major_letters", "WITH c AS (SELECT doc_id, lang, chr(CAST(x AS INTEGER)) AS letter, length(text) - length(replace(lower(text), chr(CAST(x AS INTEGER)), '')) AS n FROM documents, range(97, 123) t(x)), m AS (SELECT * FROM c QUALIFY row_number() OVER (PARTITION BY doc_id ORDER BY n DESC, letter) <= 3) SELECT CAST((1 - grouping(lang)) + 2 * (1 - grouping(letter)) AS BIGINT) AS mask, CASE WHEN grouping(lang) = 1 THEN '*' ELSE coalesce(lang, '(none)') END AS lang, coalesce(letter, '*') AS major, count(DISTINCT doc_id) AS n FROM m GROUP BY CUBE (lang, letter)")
 def doc_major_letters(spark: SparkSession, sf: str) -> DataFrame:
     ex = B.expand_sds(S.doc_records(spark, sf), [B.DimensionSpec("lang", "lang"), B.DimensionSpec("major", "major", True)])
     return B.distinct_cube(ex, ["lang", "major"])
 
 
-@query("userday_tags_cube", "SELECT coalesce(event_type, '*') AS tag, count(DISTINCT user_id * 31 + day(ts)) AS n FROM events GROUP BY GROUPING SETS ((event_type), ())")
+@query("userday_tags_cube", "SELECT coalesce(event_type, '*') AS tag, count(DISTINCT user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE))) AS n FROM events GROUP BY GROUPING SETS ((event_type), ())")
 def userday_tags_cube(spark: SparkSession, sf: str) -> DataFrame:
     return B.distinct_cube(B.expand_sds(S.userday_records(spark, sf), [TAG]), ["tag"]).select("tag", "n")
 
@@ -793,7 +874,7 @@ def feature_pca(spark: SparkSession, sf: str) -> DataFrame:
     return FE.project(x, FE.pca_loadings(x, 30)).select("rid", FE.quantise("x").alias("f"))
 
 
-@query("feature_families")
+@query("feature_families", "SELECT 'brand_qty' AS feature_type, count(*) AS rows, (SELECT CAST(count(DISTINCT p_brand) AS INTEGER) FROM part) AS width FROM orders UNION ALL SELECT 'chars', count(*), 52 FROM documents")
 def feature_families(spark: SparkSession, sf: str) -> DataFrame:
     FE.register("brand_qty", S.order_brand_qty)
     FE.register("chars", S.doc_chars)
@@ -906,10 +987,20 @@ def stream_session(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("incremental_cube", "SELECT event_type, count(DISTINCT user_id) AS n, count(*) AS rows FROM events GROUP BY event_type")
 def incremental_cube(spark: SparkSession, sf: str) -> DataFrame:
-    e = S.table(spark, sf, "events").select("event_type", F.to_date("ts").cast("string").alias("day"), F.col("user_id").alias("rid"), "value")
-    cube = I.IncrementalCube(spark, ["event_type", "day"])
+    e = S.table(spark, sf, "events").select("event_type", F.to_date("ts").cast("string").alias("day"), F.col("user_id").alias("rid"), F.col("event_id").alias("fact"), "value")
+    cube = I.IncrementalCube(spark, ["event_type", "day"], overlapping=[])
     early = F.col("day") < "2024-01-16"
     cube.update(e.where(early), 1)
     cube.update(e.where(~early), 2)
     cube.update(e.where(early), 1)  # delivered again: no effect
     return cube.cuboid(["event_type"]).select("event_type", "n", "rows")
+
+
+@query("incremental_overlap", f"WITH {REC} SELECT year, count(*) AS n, round(sum(value), 2) AS value_sum FROM (SELECT DISTINCT year, rid, value FROM ex) GROUP BY year")
+def incremental_overlap(spark: SparkSession, sf: str) -> DataFrame:
+    """Sums of a target whose records sit in several base cells, from batches that split those records' cells."""
+    cube, rows = I.IncrementalCube(spark, ["year", "tag"], overlapping=["tag"]), orders(spark, sf, [YEAR, TAG])
+    for i in range(2):
+        cube.update(rows.where(F.pmod(F.xxhash64("tag"), F.lit(2)) == i), i)
+    cube.compact()
+    return cube.cuboid(["year"]).select("year", "n", r("value_sum", 2).alias("value_sum"))

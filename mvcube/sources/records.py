@@ -55,6 +55,11 @@ def order_brand_qty(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("rid", F.expr("transform(names, b -> coalesce(m[b], 0L))").alias("f"))
 
 
+def brand_count(spark: SparkSession, sf_dir: str) -> int:
+    """Elements of ``order_brand_qty``: one column of the part table tells."""
+    return table(spark, sf_dir, "part").agg(F.count_distinct("p_brand")).first()[0]
+
+
 def order_brand75(spark: SparkSession, sf_dir: str) -> DataFrame:
     """R1 features: quantity, price and discount sums by brand (75 numbers, unscaled)."""
     brands = table(spark, sf_dir, "part").select("p_brand").distinct().agg(F.sort_array(F.collect_set("p_brand")).alias("names"))
@@ -87,8 +92,8 @@ def doc_chars(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def userday_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     """R3: a row per user and day; tags are the day's event types."""
-    events = table(spark, sf_dir, "events").withColumn("day", F.dayofmonth("ts"))
-    return events.groupBy((F.col("user_id") * 31 + F.col("day")).alias("rid"), "user_id", "day").agg(F.sort_array(F.collect_set("event_type")).alias("tags"), F.avg("value").alias("value"))
+    events = table(spark, sf_dir, "events").withColumn("day", F.to_date("ts"))
+    return events.groupBy((F.col("user_id") * 100_000 + F.unix_date("day")).alias("rid"), "user_id", "day").agg(F.sort_array(F.collect_set("event_type")).alias("tags"), F.avg("value").alias("value"))
 
 
 def page_records(spark: SparkSession, sf_dir: str) -> DataFrame:

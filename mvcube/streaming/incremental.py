@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,33 +36,87 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
 
 
 class IncrementalCube:
-    """Base cells (dims, bucket) of record-id chunks with counts, sums and square sums, kept as one table per version.
+    """Base cells (dims, bucket) of record-id chunks with counts and sums, and the facts behind them, batch by batch on disk.
+
+    A batch is written as fragments of its own and counts once its marker exists: a batch id that is known changes nothing, also
+    after a restart, and a batch that died before its marker is written again.  ``compact`` folds fragments into one.  Every other
+    cuboid is rolled up on demand: counts by OR of the chunks; sums by adding cells and taking off, for facts in several cells of a
+    target, what they were counted too often.  Only such facts' values are looked at, and none if no overlapping dimension goes.
 
-    ``update`` merges a batch into the base; a batch id that was merged before changes nothing.  Every other cuboid is
-    rolled up from the base on demand, exactly, by OR of the chunks.
+    ``overlapping`` names the dimensions of which a fact may have several members (all, if not given).
     """
 
-    def __init__(self, spark: SparkSession, dims: list[str], path: str | None = None):
-        self.spark, self.dims, self.path = spark, dims, path or shared_path(spark, "incremental")
-        self.base: DataFrame | None = None
-        self.done: set[int] = set()
+    def __init__(self, spark: SparkSession, dims: list[str], path: str | None = None, overlapping: list[str] | None = None):
+        self.spark, self.dims, self.path = spark, dims, (path or shared_path(spark, "incremental")).rstrip("/")
+        self.overlapping = dims if overlapping is None else overlapping
+
+    def _fs(self, path: str):  # noqa: ANN202
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), p
+
+    def committed(self) -> list[str]:
+        """Names of the live fragments: batches, and folded ones in place of the batches they hold."""
+        fs, p = self._fs(f"{self.path}/commits")
+        names = sorted(s.getPath().getName() for s in fs.listStatus(p)) if fs.exists(p) else []
+        gone = {b for n in names if n.startswith("folded-") for b in self._held(n)}
+        return [n for n in names if n not in gone]
+
+    def _held(self, folded: str) -> list[str]:
+        return [r[0] for r in self.spark.read.schema("batch string").parquet(f"{self.path}/{folded}/batches").collect()]
+
+    def known(self) -> set[str]:
+        live = self.committed()
+        return {*live, *(b for n in live if n.startswith("folded-") for b in self._held(n))}
+
+    def _commit(self, name: str) -> None:
+        fs, p = self._fs(f"{self.path}/commits/{name}")
+        fs.create(p, True).close()
+
+    def _read(self, part: str, names: list[str] | None = None) -> DataFrame:
+        names = self.committed() if names is None else names
+        return self.spark.read.parquet(*[f"{self.path}/{n}/{part}" for n in names])
 
     def update(self, batch: DataFrame, batch_id: int) -> None:
-        """batch: dims, rid, value."""
-        if batch_id in self.done:
+        """batch: dims, rid, value and, if a record can bring several values, ``fact`` to tell them apart."""
+        name = f"batch-{batch_id:012d}"
+        if name in self.known():
             return
-        placed = batch.withColumn("bucket", F.bitmap_bucket_number("rid")).withColumn("at", F.bitmap_bit_position("rid"))
+        facts = (batch if "fact" in batch.columns else batch.withColumn("fact", F.col("rid"))).select(*self.dims, "rid", "fact", "value").dropDuplicates([*self.dims, "fact"])
+        facts = persist(facts, f"{self.path}/{name}/facts")
+        placed = facts.withColumn("bucket", F.bitmap_bucket_number("rid")).withColumn("at", F.bitmap_bit_position("rid"))
         fresh = placed.groupBy(*self.dims, "bucket").agg(F.bitmap_construct_agg("at").alias("bm"), F.count(F.lit(1)).alias("rows"), F.sum("value").alias("s1"), F.sum(F.col("value") * F.col("value")).alias("s2"))
-        merged = fresh if self.base is None else self.base.unionByName(fresh).groupBy(*self.dims, "bucket").agg(F.bitmap_or_agg("bm").alias("bm"), F.sum("rows").alias("rows"), F.sum("s1").alias("s1"), F.sum("s2").alias("s2"))
-        self.base = persist(merged, f"{self.path}/v{len(self.done):06d}")
-        self.done.add(batch_id)
+        persist(fresh, f"{self.path}/{name}/base")
+        self._commit(name)
+
+    def _merged(self, keep: list[str], base: DataFrame) -> DataFrame:
+        return base.groupBy(*keep, "bucket").agg(F.bitmap_or_agg("bm").alias("bm"), F.sum("rows").alias("rows"), F.sum("s1").alias("s1"), F.sum("s2").alias("s2"))
+
+    def compact(self) -> None:
+        """Folds the live fragments into one; a batch committed meanwhile stays a fragment of its own."""
+        live, known = self.committed(), sorted(b for b in self.known() if b.startswith("batch-"))
+        if len(live) < 2:
+            return
+        held = [b for b in known if b in live or any(b in self._held(n) for n in live if n.startswith("folded-"))]
+        name = f"folded-{uuid.uuid4().hex}"
+        persist(self._merged(self.dims, self._read("base", live)), f"{self.path}/{name}/base")
+        persist(self._read("facts", live), f"{self.path}/{name}/facts")
+        gone = sorted({*held, *(n for n in live if n.startswith("folded-"))})
+        persist(self.spark.createDataFrame([(b,) for b in gone], "batch string"), f"{self.path}/{name}/batches")
+        self._commit(name)
 
     def cuboid(self, keep: list[str]) -> DataFrame:
-        chunks = self.base.groupBy(*keep, "bucket").agg(F.bitmap_or_agg("bm").alias("bm"), F.sum("rows").alias("rows"), F.sum("s1").alias("s1"))
-        return chunks.groupBy(*keep).agg(F.sum(F.bitmap_count("bm")).cast("long").alias("n"), F.sum("rows").alias("rows"), F.sum("s1").alias("value_sum"))
+        """keep, n (distinct records), rows (distinct facts), value_sum."""
+        chunks = self._merged(keep, self._read("base"))
+        total = chunks.groupBy(*keep).agg(F.sum(F.bitmap_count("bm")).cast("long").alias("n"), F.sum("rows").alias("rows"), F.sum("s1").alias("s1"))
+        if not any(d not in keep for d in self.overlapping):
+            return total.select(*keep, "n", "rows", F.col("s1").alias("value_sum"))
+        once = self._read("facts").groupBy(*keep, "fact").agg(F.count(F.lit(1)).alias("times"), F.min("value").alias("value")).where("times > 1")
+        over = once.groupBy(*[F.col(k).alias(f"o_{k}") for k in keep]).agg(F.sum(F.col("times") - 1).alias("dn"), F.sum(F.col("value") * (F.col("times") - 1)).alias("d1"))
+        both = total.join(over, [F.col(k).eqNullSafe(F.col(f"o_{k}")) for k in keep] if keep else F.lit(True), "left")
+        return both.select(*keep, "n", (F.col("rows") - F.coalesce("dn", F.lit(0))).alias("rows"), (F.col("s1") - F.coalesce("d1", F.lit(0))).alias("value_sum"))
 
     def attach(self, stream: DataFrame, trigger: dict | None = None):  # noqa: ANN201
-        """Starts a query that merges every micro-batch."""
+        """Starts a query that merges every micro-batch; progress and fragments live in one folder, so it goes on after a restart."""
         return stream.writeStream.foreachBatch(lambda df, n: self.update(df, n)).trigger(**(trigger or {"availableNow": True})).option("checkpointLocation", f"{self.path}/progress").start()
 
 

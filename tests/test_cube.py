@@ -210,6 +210,76 @@ def test_members_partition_every_cell(lean, names, aggregator):
     assert cube.quality().first()["cells"] == len(cells)
 
 
+@pytest.mark.parametrize("aggregator", ["metapoint", "partial", "full", "ensemble"])
+@pytest.mark.parametrize("names", [["year", "status", "segment"], ["year", "tag"]])
+def test_radius_and_quality_at_every_level(lean, names, aggregator):
+    cube = build.full(*lean, spec(names, aggregator=aggregator, radius="rms"))
+    keys = [*cube.keys, "cid"]
+    far = cube.members.join(lean[1], "rid").join(cube.clusters.select(*keys, "centre"), keys).withColumn("x", K.distance2("f", "centre").cast("double"))
+    true = far.groupBy(*keys).agg(F.sqrt(F.avg("x")).alias("true_rms"), F.avg(F.sqrt("x")).alias("true_mean"), F.count("*").alias("true_n"))
+    got = cube.clusters.join(true, keys).collect()
+    assert len(got) == cube.clusters.count()
+    overlap = "tag" in names
+    for r in got:
+        assert r["n"] == r["true_n"] and r["radius"] == r["rms"]
+        assert r["rms"] >= r["true_rms"] - 1e-6 and r["q"] >= r["true_mean"] - 1e-6  # bounds, always
+        if not overlap or r["m"] == r["n"]:
+            assert r["rms"] == pytest.approx(r["true_rms"], abs=1e-6)
+    above = [r for r in got if r["mask"] != (1 << len(names)) - 1 and r["n"] > 1 and r["true_rms"] > 0]
+    assert above and all(r["radius"] > 0 for r in above)
+
+
+def test_cells_above_the_limit_are_dealt_over_tasks(lean):
+    for aggregator in ("metapoint", "partial", "full", "full_reassign", "independent"):
+        small, whole = (build.full(*lean, spec(["year", "status"], aggregator=aggregator, cell_limit=n)) for n in (40, 10**6))
+        for part in ("members", "clusters"):
+            cols = [*whole.keys, "cid", *(["rid"] if part == "members" else ["centre"])]
+            got, want = ({tuple(map(str, r)) for r in getattr(c, part).select(*cols).collect()} for c in (small, whole))
+            assert got == want
+
+
+def test_operation_counts(lean):
+    counts = {a: build.full(*lean, spec(["year", "status"], aggregator=a)).counts for a in ("independent", "metapoint", "partial", "full")}
+    n = lean[0].count()
+    assert counts["independent"]["feature_rows"] == 4 * n and counts["metapoint"]["feature_rows"] == n
+    assert counts["metapoint"]["released"] == 0 < counts["metapoint"]["metapoints"]
+    assert n <= counts["partial"]["feature_rows"] <= counts["full"]["feature_rows"] == 4 * n
+    assert counts["metapoint"]["distance_evals"] < counts["full"]["distance_evals"]
+
+
+def test_answers_from_the_cube(lean, spark, sf):
+    from mvcube.plans import serve
+
+    path = f"file:///tmp/checkpoints/mvcube/serve-{id(lean)}"
+    cube = build.full(*lean, spec(["year", "status", "tag"]), path=path, masks=[3])
+    ex = B.expand_sds(lean[0], cube.spec.dims)
+    assert serve.route(cube, ["year"]) == 3 and serve.route(cube, ["tag"]) == 7
+    for keep in (["year"], ["tag"], ["year", "status"], []):
+        assert rows(serve.rollup(cube, keep), *keep, "n") == rows(olap.rollup(ex, keep) if keep else ex.agg(F.count_distinct("rid").alias("n")), *keep, "n")
+    for method in serve.METHODS:
+        made = serve.structure(cube, ["year"], method, ("tag", ["PROMO", "SMALL"]))
+        got = [(r["year"], r["rid"]) for r in made.members.collect()]
+        assert len(got) == len(set(got)) and set(got) == rows(serve.slice_rids(cube, "tag", ["PROMO", "SMALL"], ["year"]), "year", "rid")
+    assert rows(serve.slice_rids(cube, "tag", ["PROMO", "SMALL"], ["year"], "and"), "year", "rid") == rows(olap.and_rids(ex, "tag", ["PROMO", "SMALL"], ["year"]), "year", "rid")
+    again = serve.open_cube(spark, cube.spec, path)
+    assert rows(serve.rollup(again, ["tag"]), "tag", "n") == rows(serve.rollup(cube, ["tag"]), "tag", "n")
+    with pytest.raises(ValueError):
+        serve.rollup(cube, ["nothing"])
+    with pytest.raises(ValueError):
+        build.full(*lean, spec(["year", "status", "tag"]), masks=[1])
+
+
+def test_probed_search_recall(spark, sf):
+    from mvcube.operators import search
+
+    s, feats = Q._base(spark, sf), S.order_brand_qty(spark, sf).cache()
+    total = 0
+    for r in feats.where("rid % 100 = 0").limit(8).collect():
+        near = rows(search.nearest_exact(feats, r["f"], 10), "rid")
+        total += len(near & rows(search.nearest_probed(s.members, s.clusters, feats, ["year", "status"], r["f"], 10, 40), "rid"))
+    assert total >= 0.9 * 80
+
+
 def test_quality_order_without_overlap(lean):
     q = {}
     for name, how in {"mp": {"aggregator": "metapoint"}, "pd": {"aggregator": "partial"}, "fd": {"aggregator": "full"}, "ia": {"aggregator": "independent"}, "rp": {"aggregator": "random"}}.items():
@@ -298,11 +368,28 @@ def test_late_and_repeated_events(spark, tmp_path):
 def test_incremental_equals_rebuild(spark, sf):
     from mvcube.streaming.incremental import IncrementalCube
 
-    e = S.table(spark, sf, "events").select("event_type", F.to_date("ts").cast("string").alias("day"), F.col("user_id").alias("rid"), "value")
-    steps, whole = IncrementalCube(spark, ["event_type", "day"]), IncrementalCube(spark, ["event_type", "day"])
+    e = S.table(spark, sf, "events").select("event_type", F.to_date("ts").cast("string").alias("day"), F.col("user_id").alias("rid"), F.col("event_id").alias("fact"), "value")
+    steps, whole = IncrementalCube(spark, ["event_type", "day"], overlapping=[]), IncrementalCube(spark, ["event_type", "day"])
     for i in range(3):
+        IncrementalCube(spark, ["event_type", "day"], steps.path, []).update(e.where(F.col("rid") % 3 == i), i)  # a new object each time, as after a restart
         steps.update(e.where(F.col("rid") % 3 == i), i)
-        steps.update(e.where(F.col("rid") % 3 == i), i)
+        if i == 1:
+            steps.compact()
+            steps.update(e.where(F.col("rid") % 3 == 0), 0)
     whole.update(e, 0)
     show = lambda c: {(r["event_type"], r["n"], r["rows"], round(r["value_sum"], 4)) for r in c.cuboid(["event_type"]).collect()}
     assert show(steps) == show(whole)
+
+
+def test_incremental_sums_count_a_record_once_per_cell(spark):
+    from mvcube.streaming.incremental import IncrementalCube
+
+    cube = IncrementalCube(spark, ["year", "tag"], overlapping=["tag"])
+    cube.update(spark.createDataFrame([("2007", "a", 1, 10.0), ("2007", "b", 2, 20.0), ("2007", "a", 3, 30.0)], "year string, tag string, rid long, value double"), 0)
+    cube.update(spark.createDataFrame([("2007", "b", 3, 30.0), ("2008", "b", 4, 5.0)], "year string, tag string, rid long, value double"), 1)
+    want = {("2007", 3, 3, 60.0), ("2008", 1, 1, 5.0)}
+    assert {tuple(r) for r in cube.cuboid(["year"]).collect()} == want
+    cube.compact()
+    assert {tuple(r) for r in cube.cuboid(["year"]).collect()} == want and len(cube.committed()) == 1
+    assert {tuple(r) for r in cube.cuboid([]).collect()} == {(4, 4, 65.0)}
+    assert ("2007", "a", 2, 2, 40.0) in {tuple(r) for r in cube.cuboid(["year", "tag"]).collect()}
