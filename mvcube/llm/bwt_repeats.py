@@ -32,7 +32,7 @@ ANCHOR = 48
 ANCHOR_BITS = 26
 PARTS = 4
 #: Run texts that are indexed together; one hash's texts always are.
-INDEX_BYTES = 1 << 18
+INDEX_BYTES = 1 << 16
 #: Bytes of text that are cut into runs at a time: the kernel holds a dozen numbers for each.
 SLICE_BYTES = 1 << 20
 U64 = np.uint64
@@ -147,34 +147,74 @@ def transform(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return order, before[order]
 
 
+def _steps(first: np.ndarray, shorter: np.ndarray, depth: int) -> tuple[int, np.ndarray, np.ndarray, np.ndarray]:
+    """(symbols of a round, code of each suffix's leading symbols, the suffix that many symbols shorter, symbols of each code).
+
+    As many symbols as divide ``depth``, up to 8, and leave codes of 16 bits; codes keep the order of the symbols.
+    """
+    _, at, code = np.unique(first, return_index=True, return_inverse=True)
+    k, symbols = 1, first[at][:, None]
+    while k < 8 and depth % (2 * k) == 0:
+        both = code * np.int64(len(symbols)) + code[shorter]
+        pairs, longer_code = np.unique(both, return_inverse=True)
+        if len(pairs) > 1 << 16:
+            break
+        symbols = np.concatenate((symbols[pairs // len(symbols)], symbols[pairs % len(symbols)]), axis=1)
+        k, code, shorter = 2 * k, longer_code, shorter[shorter]
+    return k, code.astype(np.uint8 if len(symbols) <= 256 else np.uint16), shorter, symbols
+
+
 def merge_transforms(bwts: list[np.ndarray], depth: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
     """(suffixes in merged order, as places in the parts' sorted suffixes one after another; common prefix with the one before).
 
-    Prefixes count up to ``depth``.  Each round orders all suffixes by one symbol more: the symbol that precedes a suffix,
-    taken in the order so far, leads to the suffix one symbol longer, whose place in its own part is known.
+    Prefixes count up to ``depth``.  Each round orders all suffixes by a step of k symbols more: read in the order so far, the k
+    symbols that precede a suffix lead to the suffix k symbols longer, whose place in its own part is known.  A boundary that
+    first appears in round r lies in the r-th step, and the two codes there tell the common prefix.
     """
     n, flat = sum(map(len, bwts)), np.concatenate(bwts)
-    symbols, flat = np.unique(flat, return_inverse=True)
-    flat = flat.astype(np.uint8 if len(symbols) <= 256 else np.uint16)
     begin = np.concatenate(([0], np.cumsum([len(b) for b in bwts])))
-    longer, ends = np.empty(n, np.int32), []
+    shorter, ends = np.empty(n, np.int32), []  # the suffix one symbol shorter; an empty suffix is its own
     for p, b in enumerate(bwts):
-        mine = slice(begin[p], begin[p + 1])
-        longer[np.argsort(flat[mine], kind="stable") + begin[p]] = np.arange(begin[p], begin[p + 1], dtype=np.int32)
-        ends.append(np.arange(begin[p], begin[p] + np.count_nonzero(b == 0), dtype=np.int32))
-    stops = np.concatenate(ends)  # text ends come first and keep the order of their parts
+        texts = np.count_nonzero(b == 0)
+        led = np.argsort(b, kind="stable")[texts:]  # the j-th suffix that has a symbol comes from the j-th place by preceding symbol
+        shorter[begin[p] : begin[p] + texts] = np.arange(begin[p], begin[p] + texts)
+        shorter[begin[p] + texts : begin[p + 1]] = led + begin[p]
+        ends.append(np.arange(begin[p], begin[p] + texts, dtype=np.int32))
+    stops = np.concatenate(ends)
+    first = flat[shorter]
+    first[stops] = 0
+    k, code, back, symbols = _steps(first, shorter, depth)
+    short = np.flatnonzero((symbols == 0).any(axis=1)[code]).astype(np.int32)  # these end within a step: parts and places order them
+    longer = np.full(n, -1, np.int32)
+    whole = np.ones(n, bool)
+    whole[short] = False
+    longer[back[whole]] = np.flatnonzero(whole)
     merged = np.arange(n, dtype=np.int32)
-    prefix = np.full(n, depth, np.int32)
+    found = np.zeros(n, np.int32)  # the round in which a boundary came up
     block = np.zeros(n, np.int32)
     edge = np.ones(n, bool)
-    for h in range(1, depth + 1):
-        symbol = flat[merged]
-        order = np.argsort(symbol, kind="stable")[len(stops) :]
-        symbol, block = symbol[order], block[order]
-        edge[len(stops) + 1 :] = (symbol[1:] != symbol[:-1]) | (block[1:] != block[:-1])
-        merged = np.concatenate((stops, longer[merged[order]]))
-        prefix[edge & (prefix == depth)] = h - 1
+    for r in range(1, depth // k + 1):
+        there = longer[merged]
+        grown = there >= 0
+        listed = np.concatenate((short, there[grown]))
+        blocks = np.concatenate((np.arange(-len(short), 0, dtype=np.int32), block[grown]))
+        codes = code[listed]
+        order = np.argsort(codes, kind="stable")
+        merged, codes, blocks = listed[order], codes[order], blocks[order]
+        edge[1:] = (codes[1:] != codes[:-1]) | (blocks[1:] != blocks[:-1])
+        found[edge & (found == 0)] = r
         block = np.cumsum(edge, dtype=np.int32)
+    prefix = np.full(n, depth, np.int32)
+    # follow both sides of each boundary to the step that parts them
+    at = np.arange(n, dtype=np.int32)
+    for r in range(1, depth // k + 1):
+        here = np.flatnonzero(found == r)
+        here = here[here > 0]
+        a, b = symbols[code[at[merged[here - 1]]]], symbols[code[at[merged[here]]]]
+        same = np.cumprod((a == b) & (a > 0), axis=1, dtype=np.int8).sum(axis=1, dtype=np.int32)
+        prefix[here] = (r - 1) * k + same
+        at = back[at]
+    prefix[:1] = 0
     return merged, prefix
 
 
@@ -262,15 +302,20 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
             text, first, last, least, inner, whole, shard = (x[order] for x in (text, first, last, least, inner, whole, shard))
             sides = np.searchsorted(shard, np.arange(shards + 1))
             data, blobs, who, used = raw.tobytes(), [], [], np.flatnonzero(np.diff(sides))
+            lead = np.ones(len(first), bool)  # a run text travels once per batch and shard
+            lead[1:] = (whole[1:] != whole[:-1]) | (least[1:] != least[:-1])
+            heads = np.maximum.accumulate(np.where(lead, np.arange(len(lead)), 0)) if len(lead) else np.zeros(0, np.int64)
+            for i in np.flatnonzero(~lead).tolist():  # equal hashes bring texts together, equal bytes make them one
+                h = heads[i]
+                lead[i] = data[first[i] : last[i] + length] != data[first[h] : last[h] + length]
+            slot = np.where(lead, np.cumsum(lead) - 1, (np.cumsum(lead) - 1)[heads])
             for s in used:
                 at = slice(sides[s], sides[s + 1])
-                lead = np.ones(at.stop - at.start, bool)  # a run text travels once per batch and shard
-                lead[1:] = (whole[at][1:] != whole[at][:-1]) | (least[at][1:] != least[at][:-1])
-                f, e = first[at], last[at] + length
-                body = b"".join(data[i:j] for i, j in zip(f[lead].tolist(), e[lead].tolist(), strict=True))
+                f, e, here = first[at], last[at] + length, lead[at]
+                body = b"".join(data[i:j] for i, j in zip(f[here].tolist(), e[here].tolist(), strict=True))
                 docs_here, local = np.unique(text[at], return_inverse=True)
                 who.append(docs_here)
-                arrays = (least[at], whole[at], local.astype(np.uint32), (f - off[text[at]]).astype(np.int64), (e - f).astype(np.int64), lead.astype(np.uint8), inner[at].astype(np.uint8))
+                arrays = (least[at], (slot[at] - slot[at.start]).astype(np.uint32), local.astype(np.uint32), (f - off[text[at]]).astype(np.int64), (e - f).astype(np.int64), here.astype(np.uint8), inner[at].astype(np.uint8))
                 blobs.append(squeeze.compress(np.int64(len(f)).tobytes() + b"".join(a.tobytes() for a in arrays) + body))
             offsets = pa.array(np.concatenate(([0], np.cumsum([len(w) for w in who]))).astype(np.int32))
             flat = pa.array(np.concatenate(who) if who else np.zeros(0, np.int64))
@@ -279,36 +324,35 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     def merge(_: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         import zstandard
 
+        T.keep_memory()
         columns: list[list[np.ndarray]] = [[] for _ in range(7)]
-        bodies: list[bytes] = []
+        names: dict[tuple[int, bytes], int] = {}  # (anchor, run text)
         shift = 0
         for blob, ids in zip(rows["blob"], rows["ids"], strict=True):
             data = zstandard.ZstdDecompressor().decompress(blob, max_output_size=1 << 31)
             n, at = int(np.frombuffer(data, np.int64, 1)[0]), 8
-            for c, t in enumerate((U64, U64, np.uint32, np.int64, np.int64, np.uint8, np.uint8)):
+            for c, t in enumerate((U64, np.uint32, np.uint32, np.int64, np.int64, np.uint8, np.uint8)):
                 x = np.frombuffer(data, t, n, at)
                 at += x.nbytes
                 columns[c].append(x.astype(np.int64) + shift if c == 2 else x)
-            for size in columns[4][-1][columns[5][-1] == 1].tolist():
-                bodies.append(data[at : at + size])
+            sent, here = [], columns[5][-1] == 1
+            for anchor, size in zip(columns[0][-1][here].tolist(), columns[4][-1][here].tolist(), strict=True):
+                sent.append(names.setdefault((anchor, data[at : at + size]), len(names)))
                 at += size
+            columns[1][-1] = np.array(sent, np.int64)[columns[1][-1]]
             shift += len(ids)
-        least, whole, doc, start, size, lead, inner = (np.concatenate(c) for c in columns)
-        body_of = np.cumsum(lead) - 1  # the body a run's batch sent for it
-        order = np.lexsort((whole, least))
-        new_text = np.ones(len(order), bool)
-        new_text[1:] = (whole[order][1:] != whole[order][:-1]) | (least[order][1:] != least[order][:-1])
-        name = np.empty(len(order), np.int64)
-        name[order] = np.cumsum(new_text) - 1
+        least, name, doc, start, size, _, inner = (np.concatenate(c) for c in columns)
+        bodies = [b for _, b in names]
         times = np.bincount(name)
-        lead_run = order[new_text]
+        _, lead_run = np.unique(name, return_index=True)
         anchor = least[lead_run]
         _, group, members = np.unique(anchor, return_inverse=True, return_counts=True)
         mixed = np.flatnonzero((members[group] > 1) | (times == 1) & (inner[lead_run] > 0))
         plain = (members[group] == 1) & (times > 1)
         pieces = [(np.flatnonzero(plain[name]), None, None)]
         if len(mixed):
-            starts = repeated_by_group([bodies[body_of[lead_run[i]]] for i in mixed], times[mixed], group[mixed], length)
+            mixed = mixed[np.argsort(group[mixed], kind="stable")]
+            starts = repeated_by_group([bodies[i] for i in mixed.tolist()], times[mixed], group[mixed], length)
             by_name = np.argsort(name, kind="stable")
             sides = np.searchsorted(name[by_name], np.arange(len(times) + 1))
             for i, got in zip(mixed.tolist(), starts, strict=True):
