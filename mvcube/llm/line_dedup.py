@@ -20,10 +20,12 @@ from pyspark.sql import functions as F
 
 from mvcube.llm import setjoin as S
 from mvcube.llm import textops as T
-from mvcube.llm.shared import SEGMENT, documents, has_bits, segment_sum, shard_count, stage, table_rows, text_of
+from mvcube.llm.shared import documents, has_bits, shard_count, stage, text_of
 
 RULE = S.Rule(num=4, den=5, words=2, least=4)
 NO_ID = np.iinfo(np.int64).max
+#: Each further round meets so many times the partners of the one before.
+ROUND = 8
 
 
 def line_sets(column: pa.Array) -> S.Sets:
@@ -47,56 +49,44 @@ def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), text_of(text_col).alias("text"))
 
 
-def scan_lines(docs: DataFrame) -> DataFrame:
-    """One pass over docs (doc_id, text): (doc_id, text_key, line, key) for each line that has words, and the slices
-    (segment, table) of each task's rarity counts.
-    """
+def matched_keys(docs: DataFrame, table: np.ndarray, holders: DataFrame) -> DataFrame:
+    """Keys of word sets with a different, earlier set of similarity 0.8 or more; docs (doc_id, text), holders (key, text_key).
 
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, empty = np.zeros(S.BUCKETS, np.int64), True
-        names = ["doc_id", "text_key", "line", "key", "segment", "table"]
-        for batch in T.slices(batches, "text"):
-            text, line, owner, tokens = line_sets(batch.column(2))
-            table += np.bincount(S._bucket(tokens), minlength=S.BUCKETS)
-            empty = False
-            sizes, keys = S.set_keys(len(text), owner, tokens)
-            full = np.flatnonzero(sizes)
-            where = pa.array(text[full])
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(where), batch.column(1).take(where), pa.array(line[full].astype(np.int32)), pa.array(keys[full].view(np.int64)), pa.nulls(len(full), pa.int32()), pa.nulls(len(full), pa.binary())], names)
-        if not empty:
-            rows = table_rows(table)
-            n = len(rows)
-            yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), pa.array(rows["segment"], pa.int32()), pa.array(rows["table"], pa.binary())], names)
-
-    return docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text").mapInArrow(kernel, "doc_id long, text_key long, line int, key long, segment int, table binary")
-
-
-def matched_keys(docs: DataFrame, table: np.ndarray) -> DataFrame:
-    """Keys of word sets with a different, earlier set of similarity 0.8 or more; docs (doc_id, text)."""
-    shards = shard_count(docs.sparkSession)
-    met = stage(S.candidates(S.entry_rows(docs, line_sets, RULE, table, shards), RULE), "pairs")
-    pairs = met.where("later IS NOT NULL").select("later", "earlier").distinct()
-    found = stage(S.verify(pairs, docs, line_sets, RULE).select("later").distinct(), "found")
-    held = met.where("list IS NOT NULL").join(found.select(F.col("later").alias("key")), "key", "left_anti").select("list", "key")
-    held = stage(held, "held")
-    if held.limit(1).count():
-        lists = S.key_bits(held.select(S.list_hash("list").alias("key")).distinct())
-        open_keys = held.select(F.col("key").alias("later")).distinct()
-        again = S.candidates(S.entry_rows(docs, line_sets, RULE, table, shards, lists), RULE, first=None, only=S.key_bits(open_keys, "later")).where("later IS NOT NULL")
-        more = again.select("later", "earlier").distinct().join(open_keys, "later", "left_semi").join(pairs, ["later", "earlier"], "left_anti")
-        found = found.union(S.verify(stage(more, "pairs"), docs, line_sets, RULE).select("later")).distinct()
-    return found.select(F.col("later").alias("key"))
+    A set first meets its earliest possible partner of each list.  Sets still open meet their further partners in rounds,
+    ROUND times as many in each, and leave with their first match.
+    """
+    met = stage(S.candidates(S.entry_rows(docs, line_sets, RULE, table, shard_count(docs.sparkSession)), RULE), "pairs")
+    pairs = met.where("earlier IS NOT NULL").select("later", "earlier").distinct()
+    pieces = met.where("members IS NOT NULL")
+    found = [stage(S.verify(pairs, S.sets_of_keys(docs, line_sets, S.pair_keys(pairs), holders), RULE).select("later").distinct(), "found")]
+    still, sets = met.where("earlier IS NULL AND later IS NOT NULL").select("later").distinct(), None
+    skip, take = S.FIRST, ROUND
+    while True:
+        still = stage(still.join(found[-1], "later", "left_anti"), "open")
+        if not still.limit(1).count():
+            break
+        open_bits = S.key_bits(still, "later")
+        if sets is None:
+            sets = stage(S.sets_of_keys(docs, line_sets, S.partner_keys(pieces, RULE, open_bits).distinct(), holders), "sets")
+        again = stage(S.next_pairs(pieces, RULE, open_bits, skip, take).distinct().join(still, "later", "left_semi"), "pairs")
+        found.append(stage(S.verify(again.where("earlier IS NOT NULL"), sets, RULE).select("later").distinct(), "found"))
+        still = again.where("earlier IS NULL").select("later")
+        skip, take = skip + take, take * ROUND
+    keys = found[0]
+    for more in found[1:]:
+        keys = keys.union(more)
+    return keys.select(F.col("later").alias("key"))
 
 
 def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, text_key, line) of the lines to remove."""
     rows = _keyed(docs, id_col, text_col)
-    scanned = stage(scan_lines(rows), "lines")
-    lines = scanned.where("segment IS NULL").select("doc_id", "text_key", "line", "key")
-    table = segment_sum(scanned.where("segment IS NOT NULL").select("segment", "table"), S.BUCKETS // SEGMENT)
+    scanned = stage(S.scan_sets(rows, line_sets), "lines")
+    lines = scanned.where("n > 0").select("doc_id", "text_key", "line", "key")
+    table = S.rarity_table(scanned)
     place = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("d"), F.col("line").alias("l"), F.col("text_key").alias("t"))
-    firsts = lines.groupBy("key").agg(F.min(place).alias("first"), F.max(place).alias("last"))
-    near = matched_keys(rows, table).withColumn("near", F.lit(True))
+    firsts = stage(lines.groupBy("key").agg(F.min(place).alias("first"), F.max(place).alias("last")), "firsts")
+    near = matched_keys(rows, table, firsts.select("key", F.col("first.t").alias("text_key"))).withColumn("near", F.lit(True))
     touched = firsts.join(near, "key", "left").where("near OR first <> last").select("key", "first", F.coalesce("near", F.lit(False)).alias("near"))
     return lines.join(touched, "key").where(F.col("near") | (place != F.col("first"))).select("doc_id", "text_key", "line").distinct()
 

@@ -1,13 +1,13 @@
 """Exact set-similarity self-join for Jaccard thresholds, over sets of 64-bit token hashes.
 
-Tokens are ordered by rarity.  Rarity comes from a table of counts by hash bucket, taken over all sets: its size is fixed,
-and since any order that all sets share gives the same matches, bucket collisions cost speed only.  Each set publishes
+Tokens are ordered by rarity.  Rarity comes from a table of log counts by hash bucket, taken over all sets: its size is fixed
+(16 MiB), and since any order that all sets share gives the same matches, bucket collisions cost speed only.  Each set publishes
 its prefix (the tokens of which two matching sets must share one) with its size and a parity signature; every flipped
 token flips one bit, so the signatures of two sets never differ in more bits than the sets differ in tokens.
 
-Published entries are packed by token shard.  A shard sees the whole list of each of its tokens and compares members under
-length, positional and signature bounds.  A set first meets its earliest possible partner of each list; what is held back
-is named and met in full, exactly, for the sets that those partners do not settle.
+Published entries are packed by token shard.  A shard sees the whole list of each of its tokens and compares members
+of like size under length, positional and signature bounds.  A set first meets its earliest possible partners; lists that hold
+more are written down whole, and the sets that those partners do not settle meet the rest of them later, exactly.
 A token that is frequent by the bucket table is published jointly with each later token of the extended prefix, where
 matching sets must share a second one, so no list follows a frequent token.  Candidates are verified on whole sets.
 """
@@ -16,6 +16,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
+from typing import Any
 
 import numpy as np
 import pandas as pd
@@ -24,12 +25,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mvcube.llm import textops as T
-from mvcube.llm.shared import SEGMENT, bit_set, has_bits, segment_sum, shard_count, stage, table_rows
+from mvcube.llm.shared import bit_set, has_bits, shard_count, stage
 
-BUCKETS = 1 << 18
+BUCKET_BITS = 24
+#: Buckets of the rarity table that travel together.
+SEGMENT = 1 << 16
+#: Steps of the rarity code for a doubling of the count.
+STEPS = 8
 HOT = 4096
 KEY_BITS = (20, 27)
 PAIR_BLOCK = 1 << 20
+#: Entries of packed lists in a row.
+PIECE = 1 << 14
 FIRST = 1
 
 #: Sets of a batch: text of each set, number in its text, set of each token, tokens (distinct in a set).
@@ -59,22 +66,58 @@ class Rule:
 
 
 def _bucket(tokens: np.ndarray) -> np.ndarray:
-    return (tokens >> np.uint64(46)).astype(np.int64)
+    return (tokens >> np.uint64(64 - BUCKET_BITS)).astype(np.uint32)
 
 
-def rarity_table(docs: DataFrame, sets_of: SetMaker) -> np.ndarray:
-    """Counts by hash bucket over the sets of all texts."""
+def code_of(counts: np.ndarray) -> np.ndarray:
+    """Counts on a log scale, in a byte."""
+    return np.minimum(255, np.rint(STEPS * np.log2(counts + 1.0))).astype(np.uint8)
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, empty = np.zeros(BUCKETS, np.int64), True
+
+def scan_sets(docs: DataFrame, sets_of: SetMaker, sketch: bool = False) -> DataFrame:
+    """One pass over docs (doc_id long, text): (doc_id, text_key, line, key, n, sketch if asked for) for each set that has tokens
+    or is its text's only one, and the slices (segment, table) of each task's rarity counts.
+    """
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        table = np.zeros(1 << BUCKET_BITS, np.uint32)
+        names = ["doc_id", "text_key", "line", "key", "n", "sketch", "segment", "table"]
         for batch in T.slices(batches, "text"):
-            tokens = sets_of(batch.column(0))[3]
-            table += np.bincount(_bucket(tokens), minlength=BUCKETS)
-            empty = False
-        if not empty:
-            yield pa.RecordBatch.from_pandas(table_rows(table), preserve_index=False)
+            text, line, owner, tokens = sets_of(batch.column(2))
+            bucket = np.sort(_bucket(tokens))
+            at = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1]))) if len(bucket) else np.zeros(0, np.int64)
+            table[bucket[at]] += np.diff(np.append(at, len(bucket))).astype(np.uint32)
+            sizes, keys = set_keys(len(text), owner, tokens)
+            full = np.flatnonzero((sizes > 0) | (np.bincount(text, minlength=batch.num_rows)[text] == 1))
+            where, n = pa.array(text[full]), len(full)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(where), batch.column(1).take(where), pa.array(line[full].astype(np.int32)), pa.array(keys[full].view(np.int64)), pa.array(sizes[full].astype(np.int64)), sketches(len(text), owner, tokens, sizes).take(pa.array(full)) if sketch else pa.nulls(n, pa.binary()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names)
+        parts = table.reshape(-1, SEGMENT)
+        used = np.flatnonzero(parts.any(axis=1))
+        squeeze, n = zstandard.ZstdCompressor(level=1), len(used)
+        blobs = [squeeze.compress(np.minimum(parts[i], 65535).astype(np.uint16).tobytes()) for i in used]
+        del table, parts
+        yield pa.RecordBatch.from_arrays([*(pa.nulls(n, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())), pa.array(used, pa.int32()), pa.array(blobs, pa.binary())], names)
+
+    return docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text").mapInArrow(kernel, "doc_id long, text_key long, line int, key long, n long, sketch binary, segment int, table binary")
+
+
+def rarity_table(scanned: DataFrame) -> np.ndarray:
+    """Log counts by hash bucket over the sets of all texts, from the rows of ``scan_sets``."""
+
+    def merge(key: tuple, rows: pa.Table) -> pa.Table:
+        import zstandard
 
-    return segment_sum(docs.select("text").mapInArrow(count, "segment int, table binary"), BUCKETS // SEGMENT)
+        total = np.zeros(SEGMENT, np.int64)
+        for blob in rows.column("table"):
+            total += np.frombuffer(zstandard.ZstdDecompressor().decompress(blob.as_buffer(), max_output_size=2 * SEGMENT), np.uint16)
+        return pa.table([pa.array([key[0].as_py()], pa.int32()), pa.array([code_of(total).tobytes()], pa.binary())], ["segment", "table"])
+
+    out = np.zeros(1 << BUCKET_BITS, np.uint8)
+    for row in scanned.where("segment IS NOT NULL").select("segment", "table").groupBy("segment").applyInArrow(merge, "segment int, table binary").collect():  # the table, whatever the input
+        out[row["segment"] * SEGMENT : (row["segment"] + 1) * SEGMENT] = np.frombuffer(row["table"], np.uint8)
+    return out
 
 
 def set_keys(n: int, owner: np.ndarray, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -106,9 +149,8 @@ def published(rule: Rule, table: np.ndarray, hot_from: int, doc: np.ndarray, lin
     keep = wanted[owner]
     owner, tokens = owner[keep], tokens[keep]
     rank = table[_bucket(tokens)]
-    # rarity in quarter powers of two, then the hash: one order that all sets share
-    rarity = np.minimum(255, 4 * np.log2(rank + 1.0)).astype(np.uint64)
-    order = T.order_in_segments(owner, (rarity << np.uint64(56)) | (tokens >> np.uint64(8)))
+    # rarity, then the hash: one order that all sets share
+    order = T.order_in_segments(owner, (rank.astype(np.uint64) << np.uint64(56)) | (tokens >> np.uint64(8)))
     owner, tokens, rank = owner[order], tokens[order], rank[order]
     begin = np.searchsorted(owner, np.arange(n))
     pos = np.arange(len(owner)) - begin[owner]
@@ -139,64 +181,106 @@ def published(rule: Rule, table: np.ndarray, hot_from: int, doc: np.ndarray, lin
 
 
 def hot_limit(table: np.ndarray) -> int:
-    """Bucket count from which a token counts as frequent: well above what rare tokens add up to in a bucket."""
-    return max(HOT, int(8 * table.mean()))
+    """Code from which a token counts as frequent: well above what rare tokens add up to in a bucket."""
+    return int(code_of(np.array([max(HOT, 8 * float(np.mean(2.0 ** (table[:: 1 << 6] / STEPS) - 1)))]))[0])
 
 
-def entry_rows(docs: DataFrame, sets_of: SetMaker, rule: Rule, table: np.ndarray, shards: int, only: np.ndarray | None = None) -> DataFrame:
-    """docs (doc_id long, text) -> rows (shard, blob) of packed entries; ``only`` is a bit table of lists to publish."""
-    shared, hot_from = docs.sparkSession.sparkContext.broadcast((table, only)), hot_limit(table)
+def entry_rows(docs: DataFrame, sets_of: SetMaker, rule: Rule, table: np.ndarray, shards: int) -> DataFrame:
+    """docs (doc_id long, text) -> rows (shard, blob) of packed entries."""
+    shared, hot_from = docs.sparkSession.sparkContext.broadcast(table), hot_limit(table)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
         squeeze = zstandard.ZstdCompressor(level=1)
-        ranks, lists = shared.value
+        ranks = shared.value
         for batch in T.slices(batches, "text"):
             text, line, owner, tokens = sets_of(batch.column(1))
             ids = batch.column(0).fill_null(np.iinfo(np.int64).max).to_numpy()
             entries = published(rule, ranks, hot_from, ids[text], line, owner, tokens)
-            if lists is not None:
-                entries = entries[has_bits(lists, T.mix(entries["tok"].astype(np.uint64)))]
             shard = entries["tok"] % np.uint32(shards)
             order = np.argsort((shard.astype(np.uint64) << np.uint64(32)) | entries["tok"])
             entries, shard = entries[order], shard[order]
             sides = np.searchsorted(shard, np.arange(shards + 1))
             used = np.flatnonzero(np.diff(sides))
-            # columns compress better apart
             columns = [np.ascontiguousarray(entries[c]) for c in rule.dtype().names]
-            blobs = [squeeze.compress(np.int64(sides[s + 1] - sides[s]).tobytes() + b"".join(c[sides[s] : sides[s + 1]].tobytes() for c in columns)) for s in used]
+            blobs = [_pack(squeeze, [c[sides[s] : sides[s + 1]] for c in columns]) for s in used]
             yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(blobs, pa.binary())], ["shard", "blob"])
 
     return docs.select("doc_id", "text").mapInArrow(kernel, "shard int, blob binary")
 
 
-def _unpack(rule: Rule, blob: bytes) -> np.ndarray:
+def _pack(squeeze: Any, columns: list[np.ndarray]) -> bytes:
+    """Entries, column by column: columns compress better apart."""
+    return squeeze.compress(np.int64(len(columns[0])).tobytes() + b"".join(c.tobytes() for c in columns))
+
+
+def _unpack(rule: Rule, blob: bytes) -> dict[str, np.ndarray]:
     import zstandard
 
     data = zstandard.ZstdDecompressor().decompress(blob, max_output_size=1 << 31)
     n = int(np.frombuffer(data, np.int64, 1)[0])
-    out, at = np.zeros(n, rule.dtype()), 8
+    out, at = {}, 8
     for c in rule.dtype().names:
         kind = rule.dtype()[c]
-        out[c] = np.frombuffer(data, kind, n, at)
+        out[c] = np.frombuffer(data, kind.base, n * (kind.shape[0] if kind.shape else 1), at).reshape(n, *kind.shape)
         at += n * kind.itemsize
     return out
 
 
-def _lists(rule: Rule, blobs: Iterable[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """A shard's entries, one per (token, set) with the set's first place, sorted by token and place; list starts."""
-    e = np.concatenate([_unpack(rule, b) for b in blobs])
-    order = np.lexsort((e["line"], e["doc"], e["key"], e["tok"]))
-    e = e[order]
-    keep = np.ones(len(e), bool)
-    keep[1:] = (e["tok"][1:] != e["tok"][:-1]) | (e["key"][1:] != e["key"][:-1])
-    e = e[keep]
-    _, at, count = np.unique(e["tok"], return_index=True, return_counts=True)
-    e = e[np.repeat(count > 1, count)]
-    e = e[np.lexsort((e["key"], e["line"], e["doc"], e["tok"]))]
+def _size_class(rule: Rule, n: np.ndarray) -> np.ndarray:
+    """Sets whose sizes can match are in one class or in neighbouring ones."""
+    return np.floor(np.log(np.maximum(n, 1)) / (np.log(rule.den / rule.num) * 1.0001)).astype(np.int64)
+
+
+def _meetings(rule: Rule, e: dict[str, np.ndarray], here: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(entry, from, to): which entries each of ``here`` meets: those of its list in its size class or a neighbouring one that
+    come before it.  Entries are sorted by token, size class and place.
+    """
+    if not len(here):
+        none = np.zeros(0, np.int64)
+        return none, none, none
+    size, place = _size_class(rule, e["n"]), np.empty(len(e["tok"]), np.int64)
+    place[np.lexsort((e["key"], e["line"], e["doc"]))] = np.arange(len(place))
+    part = e["tok"].astype(np.int64) * 4096 + size  # fewer than 4096 classes: sizes below 2**32
+    _, at, number = np.unique(part, return_index=True, return_inverse=True)
+    parts, ordered, out = part[at], number * np.int64(len(place)) + place, []
+    for step in (-1, 0, 1):
+        wanted = part[here] + step
+        which = np.minimum(np.searchsorted(parts, wanted), len(parts) - 1)
+        there = parts[which] == wanted
+        left = at[which]
+        stop = np.searchsorted(ordered, which * np.int64(len(place)) + place[here])
+        some = np.flatnonzero(there & (stop > left))
+        out.append((here[some], left[some], stop[some]))
+    later, left, stop = (np.concatenate(x) for x in zip(*out, strict=True))
+    order = np.argsort(later, kind="stable")
+    return later[order], left[order], stop[order]
+
+
+def _lists(rule: Rule, blobs: Iterable[bytes]) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """A shard's entries, one per (token, set) with the set's first place, sorted by token, size class and place; list starts."""
+    parts = [_unpack(rule, b) for b in blobs]
+    tok = np.concatenate([p["tok"] for p in parts])
+    ordered = np.sort(tok)
+    again = ordered[1:][ordered[1:] == ordered[:-1]]
+    # most rare tokens come once: only the others are worth a sort by all fields
+    again = again[np.concatenate(([True], again[1:] != again[:-1]))] if len(again) else again
+    spot = np.minimum(np.searchsorted(again, tok), max(0, len(again) - 1))
+    pick = np.flatnonzero(again[spot] == tok) if len(again) else np.zeros(0, np.int64)
+    sides = np.searchsorted(pick, np.cumsum([0, *[len(p["tok"]) for p in parts]]))
+    shift = np.cumsum([0, *[len(p["tok"]) for p in parts]])
+    e = {c: np.concatenate([p[c][pick[sides[k] : sides[k + 1]] - shift[k]] for k, p in enumerate(parts)]) for c in rule.dtype().names}
+    del parts, tok, ordered
+    order = np.lexsort((e["key"], e["line"], e["doc"], _size_class(rule, e["n"]), e["tok"]))
+    named = T.mix(e["key"][order] + T.mix(e["tok"][order].astype(np.uint64)))
+    _, first = np.unique(named, return_index=True)
+    order = order[np.sort(first)]
+    _, count = np.unique(e["tok"][order], return_counts=True)
+    order = order[np.repeat(count > 1, count)]
+    e = {c: x[order] for c, x in e.items()}
     _, at = np.unique(e["tok"], return_index=True)
-    return e, np.append(at, len(e))
+    return e, np.append(at, len(order))
 
 
 def _possible(rule: Rule, e: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray) -> np.ndarray:
@@ -215,120 +299,266 @@ def _possible(rule: Rule, e: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray
     return ok
 
 
-def columns_of(rule: Rule, e: np.ndarray) -> dict[str, np.ndarray]:
+def columns_of(rule: Rule, e: dict[str, np.ndarray] | np.ndarray) -> dict[str, Any]:
     """The entries' fields as arrays of their own."""
     return {"n": e["n"].astype(np.int64), "pos": e["pos"].astype(np.int64), "key": np.ascontiguousarray(e["key"]), "sig": [np.ascontiguousarray(e["sig"][:, w]) for w in range(rule.words)]}
 
 
-def _pairs(rule: Rule, e: dict[str, np.ndarray], left: np.ndarray, right: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Possible pairs (later, earlier) as places: entry right[i] with all entries from left[i] up to right[i]."""
-    count = right - left
+def _pairs(rule: Rule, e: dict[str, np.ndarray], later: np.ndarray, left: np.ndarray, stop: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Possible pairs: number i of a meeting, and the place of one of the entries left[i] to stop[i] that entry later[i] meets."""
+    count = stop - left
     ends = np.cumsum(count)
     total = int(ends[-1]) if len(ends) else 0
     for a in range(0, total, PAIR_BLOCK):
         flat = np.arange(a, min(a + PAIR_BLOCK, total))
         i = np.searchsorted(ends, flat, "right")
-        later, earlier = right[i], left[i] + flat - (ends[i] - count[i])
-        ok = _possible(rule, e, later, earlier)
-        yield later[ok], earlier[ok]
+        y = left[i] + flat - (ends[i] - count[i])
+        ok = _possible(rule, e, later[i], y)
+        yield i[ok], y[ok]
 
 
-def _pair_frame(key: np.ndarray, parts: Iterable[tuple[np.ndarray, np.ndarray]]) -> pd.DataFrame:
-    got = [np.unique(np.stack((key[a], key[b]), axis=1), axis=0) for a, b in parts if len(a)]
-    both = np.unique(np.concatenate(got), axis=0) if got else np.zeros((0, 2), np.uint64)
-    return pd.DataFrame({"later": np.ascontiguousarray(both[:, 0]).astype(np.uint64).view(np.int64), "earlier": np.ascontiguousarray(both[:, 1]).astype(np.uint64).view(np.int64)})
+def earliest(rule: Rule, e: dict[str, np.ndarray], later: np.ndarray, left: np.ndarray, stop: np.ndarray, skip: int, take: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(later, earlier, held): of each meeting the possible partners number skip to skip + take, and the entries that have more.
 
+    Windows widen only for meetings that are still short, so a group of near copies costs as many comparisons as it has members.
+    """
+    got = np.zeros(len(later), np.int64)
+    seen = left.copy()
+    todo, width, most = np.arange(len(later)), 2 * (skip + take), skip + take
+    xs, ys, held = [], [], np.zeros(len(later), bool)
+    while len(todo):
+        until = np.minimum(seen[todo] + width, stop[todo])
+        for i, y in _pairs(rule, e, later[todo], seen[todo], until):
+            if len(i):
+                number = todo[i]
+                rank = np.arange(len(i)) - np.searchsorted(i, i) + got[number]
+                got += np.bincount(number, minlength=len(got))
+                keep = (rank >= skip) & (rank < most)
+                held[number[rank >= most]] = True
+                xs.append(later[number[keep]])
+                ys.append(y[keep])
+        seen[todo] = until
+        todo, width = todo[(got[todo] <= most) & (until < stop[todo])], 4 * width
+    none = np.zeros(0, np.int64)
+    return np.concatenate(xs) if xs else none, np.concatenate(ys) if ys else none, np.unique(later[held])
+
+
+def _long(x: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(x).astype(np.uint64).view(np.int64)
+
+
+def _pair_arrays(key: np.ndarray, later: np.ndarray, earlier: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct pairs of keys."""
+    if not len(later):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    order = np.lexsort((key[earlier], key[later]))
+    x, y = key[later][order], key[earlier][order]
+    new = np.flatnonzero(np.concatenate(([True], (x[1:] != x[:-1]) | (y[1:] != y[:-1]))))
+    return _long(x[new]), _long(y[new])
+
+
+def candidates(entries: DataFrame, rule: Rule) -> DataFrame:
+    """Rows (later, earlier) of possible pairs, each set with its earliest possible partner of each list, rows (later)
+    of sets that have more, and rows (members, first, last): the lists those are in, packed in pieces of PIECE entries.
+    A longer list is a row for each PIECE of its entries as later sets, so that several tasks share it.
+    """
 
-def list_hash(column: str) -> F.Column:
-    """The bit-table hash of a list, as ``entry_rows`` computes it."""
+    def merge(_: tuple, rows: pa.Table) -> pa.Table:
+        import zstandard
 
-    @F.pandas_udf("long")
-    def hashed(x: pd.Series) -> pd.Series:
-        return pd.Series(T.mix(x.to_numpy(np.int64).astype(np.uint64)).view(np.int64))
+        T.keep_memory()
+        e, at = _lists(rule, [b.as_buffer() for b in rows.column("blob")])
+        del rows
+        cols = columns_of(rule, e)
+        start = np.repeat(at[:-1], np.diff(at))
+        x, y, held = earliest(rule, cols, *_meetings(rule, e, np.arange(len(start))), 0, FIRST)
+        later, earlier = _pair_arrays(cols["key"], x, y)
+        more = _long(np.unique(cols["key"][held]))
+        kept = np.flatnonzero(np.isin(start, start[held]))
+        squeeze, pieces = zstandard.ZstdCompressor(level=1), []
+        edges = np.flatnonzero(np.concatenate(([True], start[kept][1:] != start[kept][:-1], [True]))) if len(kept) else np.zeros(1, np.int64)
+        k = 0
+        while k < len(edges) - 1:
+            j = max(k + 1, int(np.searchsorted(edges, edges[k] + PIECE, "right")) - 1)
+            part = kept[edges[k] : edges[j]]
+            blob = _pack(squeeze, [e[c][part] for c in rule.dtype().names])
+            pieces += [(blob, f, min(f + PIECE, len(part))) for f in range(0, len(part), PIECE)]
+            k = j
+        n, m, p = len(later), len(more), len(pieces)
+        columns = [
+            pa.concat_arrays([pa.array(later), pa.array(more), pa.nulls(p, pa.int64())]),
+            pa.concat_arrays([pa.array(earlier), pa.nulls(m + p, pa.int64())]),
+            pa.concat_arrays([pa.nulls(n + m, pa.binary()), pa.array([x[0] for x in pieces], pa.binary())]),
+            pa.concat_arrays([pa.nulls(n + m, pa.int64()), pa.array([x[1] for x in pieces], pa.int64())]),
+            pa.concat_arrays([pa.nulls(n + m, pa.int64()), pa.array([x[2] for x in pieces], pa.int64())]),
+        ]
+        del e, cols, kept, start
+        T.trim_memory()
+        return pa.table(columns, ["later", "earlier", "members", "first", "last"])
+
+    return entries.groupBy("shard").applyInArrow(merge, "later long, earlier long, members binary, first long, last long")
+
+
+def next_pairs(pieces: DataFrame, rule: Rule, open_bits: np.ndarray, skip: int, take: int) -> DataFrame:
+    """(later, earlier): the next ``take`` possible partners, in each list, of the sets that a bit table calls open; (later)
+    alone for sets that have more.
+    """
+    shared = pieces.sparkSession.sparkContext.broadcast(open_bits)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        T.keep_memory()
+        for batch in batches:
+            for blob, first, last in zip(batch.column(0), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                e = _unpack(rule, blob.as_buffer())
+                cols = columns_of(rule, e)
+                here = np.arange(first, last)
+                here = here[has_bits(shared.value, cols["key"][here])]
+                x, y, held = earliest(rule, cols, *_meetings(rule, e, here), skip, take)
+                later, earlier = _pair_arrays(cols["key"], x, y)
+                more = _long(np.unique(cols["key"][held]))
+                yield pa.RecordBatch.from_arrays([pa.concat_arrays([pa.array(later), pa.array(more)]), pa.concat_arrays([pa.array(earlier), pa.nulls(len(more), pa.int64())])], ["later", "earlier"])
+        T.trim_memory()
 
-    return hashed(column)
+    return pieces.select("members", "first", "last").mapInArrow(kernel, "later long, earlier long")
 
 
-def candidates(entries: DataFrame, rule: Rule, first: int | None = FIRST, whole_lists: bool = False, only: np.ndarray | None = None) -> DataFrame:
-    """Rows (later, earlier) of possible pairs, and rows (list, key) of what was held back.
+def list_members(pieces: DataFrame, rule: Rule) -> DataFrame:
+    """(list, key, entry): the members of the packed lists."""
 
-    In each list a set meets its ``first`` earliest possible partners (all of them if None).  Sets with more are named with
-    their list, to be met in full if those partners do not settle them; ``whole_lists`` names all members of such lists.
-    ``only`` is a bit table of the later sets to look at.
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for blob, first, last in zip(batch.column(0), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                part = _unpack(rule, blob.as_buffer())
+                e = np.zeros(last - first, rule.dtype())
+                for c in rule.dtype().names:
+                    e[c] = part[c][first:last]
+                yield pa.RecordBatch.from_arrays([pa.array(e["tok"].astype(np.int64)), pa.array(_long(e["key"])), pa.array([x.tobytes() for x in e], pa.binary())], ["list", "key", "entry"])
+
+    return pieces.select("members", "first", "last").mapInArrow(kernel, "list long, key long, entry binary")
+
+
+def partner_keys(pieces: DataFrame, rule: Rule, open_bits: np.ndarray) -> DataFrame:
+    """(key) of the sets that a bit table calls open and of all their possible partners; a piece names each of them once."""
+    shared = pieces.sparkSession.sparkContext.broadcast(open_bits)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        T.keep_memory()
+        for batch in batches:
+            for blob, first, last in zip(batch.column(0), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                e = _unpack(rule, blob.as_buffer())
+                cols = columns_of(rule, e)
+                here = np.arange(first, last)
+                here = here[has_bits(shared.value, cols["key"][here])]
+                met = np.zeros(len(cols["key"]), bool)
+                later, left, stop = _meetings(rule, e, here)
+                for i, y in _pairs(rule, cols, later, left, stop):
+                    met[later[i]] = met[y] = True
+                yield pa.RecordBatch.from_arrays([pa.array(_long(np.unique(cols["key"][met])))], ["key"])
+        T.trim_memory()
+
+    return pieces.select("members", "first", "last").mapInArrow(kernel, "key long")
+
+
+def sketches(n: int, owner: np.ndarray, tokens: np.ndarray, sizes: np.ndarray) -> pa.Array:
+    """Parity signatures with at least a bit for each token: a power of two of bits, so that a longer one folds onto a shorter."""
+    bits = 64 << np.maximum(0, np.ceil(np.log2(np.maximum(sizes, 1) / 64))).astype(np.int64)
+    end = np.cumsum(bits)
+    place = (end - bits)[owner] + (T.mix(tokens) & (bits - 1).astype(np.uint64)[owner]).astype(np.int64)
+    odd = np.bincount(place, minlength=int(end[-1]) if n else 0) & 1
+    data = np.packbits(odd.astype(np.uint8), bitorder="little")
+    return pa.Array.from_buffers(pa.binary(), n, [None, pa.py_buffer(np.concatenate(([0], end // 8)).astype(np.int32)), pa.py_buffer(data)])
+
+
+def sketched(pairs: DataFrame, sketch: DataFrame, rule: Rule) -> DataFrame:
+    """The pairs (later, earlier, ...) that the sketches (key, n, sketch) of their sets do not rule out: folded to one length,
+    two sketches never differ in more bits than the sets differ in tokens.
     """
-    shared = entries.sparkSession.sparkContext.broadcast(only)
+    a, b = (sketch.select(F.col("key").alias(c), F.col("n").alias(f"{c}_n"), F.col("sketch").alias(f"{c}_sketch")) for c in ("later", "earlier"))
+    joined = pairs.join(a, "later").join(b, "earlier").select(*pairs.columns, "later_n", "later_sketch", "earlier_n", "earlier_sketch")
+    width = len(pairs.columns)
 
-    def merge(_: tuple, rows: pa.Table) -> pa.Table:
-        e, at = _lists(rule, [b.as_buffer() for b in rows.column("blob")])
-        cols = columns_of(rule, e)
-        start = np.repeat(at[:-1], np.diff(at))
-        parts, held = [], []
-        met_by = np.zeros(len(e), np.int64)  # partners that an entry has met so far
-        here = np.arange(len(e))
-        if shared.value is not None:
-            here = here[has_bits(shared.value, cols["key"])]
-        for i, j in _pairs(rule, cols, start[here], here):
-            if first is not None and len(i):
-                # pairs come in order of their later, then earlier set
-                keep = np.arange(len(i)) - np.searchsorted(i, i) + met_by[i] < first
-                met_by += np.bincount(i, minlength=len(e))
-                held.append(np.unique(i[~keep]))
-                i, j = i[keep], j[keep]
-            parts.append((i, j))
-        rest = np.unique(np.concatenate(held)) if held else np.zeros(0, np.int64)
-        if whole_lists and len(rest):
-            rest = np.flatnonzero(np.isin(start, start[rest]))
-        met = _pair_frame(cols["key"], parts)
-        n, m = len(met), len(rest)
-        columns = [(pa.array(met["later"].to_numpy()), pa.nulls(m, pa.int64())), (pa.array(met["earlier"].to_numpy()), pa.nulls(m, pa.int64())), (pa.nulls(n, pa.int64()), pa.array(e["tok"][rest].astype(np.int64))), (pa.nulls(n, pa.int64()), pa.array(cols["key"][rest].view(np.int64)))]
-        return pa.table([pa.concat_arrays(c) for c in columns], ["later", "earlier", "list", "key"])
-
-    return entries.groupBy("shard").applyInArrow(merge, "later long, earlier long, list long, key long")
-
-
-def list_members(entries: DataFrame, rule: Rule) -> DataFrame:
-    """(list, key, entry): the members of the published lists."""
+    def folded(x: np.ndarray, size: int) -> np.ndarray:
+        return np.bitwise_xor.reduce(x.reshape(-1, size), axis=0) if len(x) > size else x
 
-    def merge(_: tuple, rows: pa.Table) -> pa.Table:
-        e, _at = _lists(rule, [b.as_buffer() for b in rows.column("blob")])
-        return pa.table([pa.array(e["tok"].astype(np.int64)), pa.array(np.ascontiguousarray(e["key"]).view(np.int64)), pa.array([x.tobytes() for x in e], pa.binary())], ["list", "key", "entry"])
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nx, ny = (batch.column(width + k).to_numpy() for k in (0, 2))
+            most = nx + ny - 2 * rule.overlap(nx, ny)
+            ok = np.zeros(batch.num_rows, bool)
+            for i, (x, y) in enumerate(zip(batch.column(width + 1), batch.column(width + 3), strict=True)):
+                p, q = np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8")
+                size = min(len(p), len(q))
+                ok[i] = int(np.bitwise_count(folded(p, size) ^ folded(q, size)).sum()) <= most[i]
+            kept = batch.filter(pa.array(ok))
+            yield pa.RecordBatch.from_arrays(kept.columns[:width], kept.schema.names[:width])
 
-    return entries.groupBy("shard").applyInArrow(merge, "list long, key long, entry binary")
+    return joined.mapInArrow(kernel, pairs.schema)
 
 
-def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: np.ndarray) -> DataFrame:
-    """(key, tokens binary) of the sets whose key may be in the bit table ``keys``, one row per key."""
-    shared = docs.sparkSession.sparkContext.broadcast(keys)
+def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: DataFrame, holders: DataFrame) -> DataFrame:
+    """(key, tokens binary) of the sets named by ``keys`` (key), one row per key.
+
+    holders (key, text_key) name a text for each key; bit tables of fixed size tell which texts to take apart and which of their
+    sets to hand on.  A false bit hands on a set that no pair asks for.
+    """
+    marks = key_bits(keys)
+    texts = key_bits(marked(holders, marks).select("text_key").distinct(), "text_key")
+    shared = docs.sparkSession.sparkContext.broadcast((marks, texts))
+
+    def open_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            hit = has_bits(shared.value[1], batch.column(1).to_numpy().view(np.uint64))
+            yield batch.filter(pa.array(hit))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         done: set[int] = set()
-        for batch in T.slices(batches, "text"):
+        for batch in T.slices(open_texts(batches), "text"):
             text, _, owner, tokens = sets_of(batch.column(0))
             n = len(text)
             _, hashes = set_keys(n, owner, tokens)
+            wanted = has_bits(shared.value[0], hashes)
+            inside = wanted[owner]
+            owner, tokens = owner[inside], tokens[inside]
             order = np.lexsort((tokens, owner))
             tokens, owner = tokens[order], owner[order]
             sides = np.searchsorted(owner, np.arange(n + 1))
-            marked = [i for i in np.flatnonzero(has_bits(shared.value, hashes) & (np.diff(sides) > 0)).tolist() if hashes[i] not in done]
             if len(done) > 1 << 20:
                 done.clear()
-            done.update(hashes[marked].tolist())
-            yield pa.RecordBatch.from_arrays([pa.array(hashes[marked].view(np.int64)), pa.array([tokens[sides[i] : sides[i + 1]].tobytes() for i in marked], pa.binary())], ["key", "tokens"])
+            picked = []
+            for i in np.flatnonzero(wanted & (np.diff(sides) > 0)).tolist():
+                if (h := int(hashes[i])) not in done:
+                    done.add(h)
+                    picked.append(i)
+            yield pa.RecordBatch.from_arrays([pa.array(hashes[picked].view(np.int64)), pa.array([tokens[sides[i] : sides[i + 1]].tobytes() for i in picked], pa.binary())], ["key", "tokens"])
+
+    return docs.select("text", F.xxhash64("text").alias("text_key")).mapInArrow(kernel, "key long, tokens binary").dropDuplicates(["key"])
 
-    return docs.select("text").mapInArrow(kernel, "key long, tokens binary").dropDuplicates(["key"])
+
+def marked(rows: DataFrame, bits: np.ndarray, column: str = "key") -> DataFrame:
+    """The rows whose hash may be in a bit table."""
+    shared, at = rows.sparkSession.sparkContext.broadcast(bits), rows.columns.index(column)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(has_bits(shared.value, batch.column(at).to_numpy().view(np.uint64))))
+
+    return rows.mapInArrow(kernel, rows.schema)
 
 
 def key_bits(keys: DataFrame, column: str = "key") -> np.ndarray:
-    """A bit table for a frame of hashes, wide enough for them up to 16 MiB."""
+    """A bit table for a frame of hashes, with 128 bits for each up to 16 MiB."""
     n = keys.count()
     low, high = KEY_BITS
-    return bit_set(keys.repartition(max(1, shard_count(keys.sparkSession) // 8)), column, min(high, max(low, (16 * n).bit_length())))
+    return bit_set(keys.repartition(max(1, shard_count(keys.sparkSession) // 8)), column, min(high, max(low, (128 * n).bit_length())))
+
+
+def pair_keys(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("later").alias("key")).union(pairs.select("earlier"))
 
 
-def verify(pairs: DataFrame, docs: DataFrame, sets_of: SetMaker, rule: Rule) -> DataFrame:
-    """The pairs (later, earlier) that reach the threshold, with the sizes of intersection and union."""
-    keys = key_bits(pairs.select(F.col("later").alias("key")).union(pairs.select("earlier")))
-    sets = sets_of_keys(docs, sets_of, keys)  # one exchange by key, which both joins use
+def verify(pairs: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
+    """The pairs (later, earlier) that reach the threshold, with the sizes of intersection and union; sets: (key, tokens)."""
+    # one exchange by key, which both joins use
     a = sets.select(F.col("key").alias("later"), F.col("tokens").alias("a"))
     b = sets.select(F.col("key").alias("earlier"), F.col("tokens").alias("b"))
 
