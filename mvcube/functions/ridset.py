@@ -84,14 +84,53 @@ def wah_decode(words: np.ndarray) -> np.ndarray:
     return np.flatnonzero(bits.ravel()).astype(np.int64)
 
 
+def _wah_runs(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(end of each run in groups, its group): a fill is one run whatever its length."""
+    fill = words >> np.uint32(31) == 1
+    value = np.where(fill, np.where(words >> np.uint32(30) & 1 == 1, np.uint32((1 << GROUP) - 1), np.uint32(0)), words)
+    return np.cumsum(np.where(fill, words & np.uint32((1 << 30) - 1), 1).astype(np.int64)), value.astype(np.uint32)
+
+
 def wah_combine(a: np.ndarray, b: np.ndarray, op: str) -> np.ndarray:
-    """AND or OR of two coded sets, on groups."""
-    x, y = _wah_groups(a), _wah_groups(b)
-    n = max(len(x), len(y))
-    x, y = np.pad(x, (0, n - len(x))), np.pad(y, (0, n - len(y)))
-    z = x & y if op == "and" else x | y
-    bits = np.unpackbits(z.astype("<u4").view(np.uint8).reshape(-1, 4), axis=1, bitorder="little")[:, :GROUP] if n else np.zeros((0, GROUP))
-    return wah_encode(np.flatnonzero(bits.ravel()).astype(np.int64))
+    """AND or OR of two coded sets, run by run: the work follows the words, not the ids between them."""
+    (end_a, x), (end_b, y) = _wah_runs(a), _wah_runs(b)
+    stops = np.union1d(end_a, end_b)
+    if not len(stops):
+        return np.zeros(0, np.uint32)
+    at = lambda ends, value: np.append(value, np.uint32(0))[np.searchsorted(ends, stops)]  # noqa: E731  past its end a set is empty
+    z = at(end_a, x) & at(end_b, y) if op == "and" else at(end_a, x) | at(end_b, y)
+    run, full = np.diff(stops, prepend=0), np.uint32((1 << GROUP) - 1)
+    kind = np.where(z == 0, 0, np.where(z == full, 1, 2))
+    edge = np.flatnonzero(np.concatenate(([True], (kind[1:] != kind[:-1]) | (kind[1:] == 2))))
+    run, kind, z = np.add.reduceat(run, edge), kind[edge], z[edge]
+    if kind[-1] == 0:  # a set ends with its last id
+        run, kind, z = run[:-1], kind[:-1], z[:-1]
+    return np.where(kind == 2, z, np.uint32(1 << 31) | kind.astype(np.uint32) << np.uint32(30) | run.astype(np.uint32)).astype(np.uint32)
+
+
+def hybrid(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """Id sets in chunks of CHUNK ids, each in its shorter form: keys, bucket, positions (below 2048 ids) or bm (a bitmap)."""
+    placed = rows.select(*keys, "rid").distinct().withColumn("bucket", F.bitmap_bucket_number("rid")).withColumn("at", F.bitmap_bit_position("rid"))
+    packed = placed.groupBy(*keys, "bucket").agg(F.bitmap_construct_agg("at").alias("bm"), F.sort_array(F.collect_list(F.col("at").cast("int"))).alias("positions"))  # at most CHUNK ids
+    sparse = F.size("positions") < 2048
+    return packed.select(*keys, "bucket", F.when(sparse, F.col("positions")).alias("positions"), F.when(~sparse, F.col("bm")).alias("bm"))
+
+
+def hybrid_count(sets: DataFrame, keys: list[str]) -> DataFrame:
+    return sets.groupBy(*keys).agg(F.sum(F.coalesce(F.size("positions"), F.bitmap_count("bm"))).cast("long").alias("n"))
+
+
+def hybrid_and(sets: DataFrame, dim: str, members: list[str], keep: list[str]) -> DataFrame:
+    """(keep, n): ids that every member's set holds, chunk by chunk, as bits whatever form a chunk has."""
+    found = sets.where(F.col(dim).isin(members)).select(*keep, dim, "bucket", F.explode(F.coalesce("positions", _positions("bm"))).alias("at"))
+    met = found.groupBy(*keep, "bucket", "at").agg(F.count(F.lit(1)).alias("have")).where(F.col("have") == len(set(members)))
+    return met.groupBy(*keep).agg(F.count(F.lit(1)).alias("n"))
+
+
+def _positions(column: str) -> F.Column:
+    """Set bits of a bitmap chunk."""
+    byte = lambda i: F.conv(F.hex(F.substr(F.col(column), (i / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("long")
+    return F.filter(F.sequence(F.lit(0), F.lit(CHUNK - 1)), lambda i: F.getbit(byte(i), (i % 8).cast("int")) == 1)
 
 
 def encoding_sizes(sets: DataFrame, keys: list[str]) -> DataFrame:
@@ -118,3 +157,15 @@ def theta_counts(rows: DataFrame, keys: list[str], dim: str) -> DataFrame:
     """Approximate distinct counts of roll-ups over ``dim`` from bounded sketches."""
     child = rows.groupBy(*keys, dim).agg(F.expr("theta_sketch_agg(rid)").alias("sk"))
     return child.groupBy(*keys).agg(F.expr("theta_sketch_estimate(theta_union_agg(sk))").alias("n"))
+
+
+def sketch_counts(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """Approximate distinct counts per cell by HyperLogLog, of bounded size whatever the cell."""
+    return rows.groupBy(*keys).agg(F.hll_sketch_estimate(F.hll_sketch_agg("rid")).alias("n"))
+
+
+def sketch_and(rows: DataFrame, dim: str, members: list[str], keep: list[str]) -> DataFrame:
+    """Approximate count of records that hold every member, from one theta sketch for each cell."""
+    per = rows.where(F.col(dim).isin(members)).groupBy(*keep, dim).agg(F.expr("theta_sketch_agg(rid)").alias("sk"))
+    met = per.groupBy(*keep).agg(F.expr("theta_sketch_estimate(theta_intersection_agg(sk))").alias("n"), F.count(F.lit(1)).alias("__have"))
+    return met.where(F.col("__have") == len(set(members))).select(*keep, "n")

@@ -39,10 +39,11 @@ class Structure:
 def independent(cell_rids: DataFrame, feats: DataFrame, keys: list[str], k: int, max_iter: int = K.MAX_ITER, init: str = "first", clusterer: str = "kmeans", seed: int = 0, limit: int | None = None) -> Structure:
     """Clusters the records of each target from scratch; cell_rids (keys, rid).
 
-    A cell with more than ``limit`` records is clustered by several tasks (k-means from the first records).
+    A cell with more than ``limit`` records is clustered by several tasks (k-means from the first records).  Features of several
+    types (a column ``feature_type``, which is then one of ``keys`` and of the columns of cell_rids) give a structure for each type.
     """
     spark = cell_rids.sparkSession
-    points = cell_rids.dropDuplicates([*keys, "rid"]).join(feats, "rid").withColumnRenamed("rid", "pid")
+    points = cell_rids.dropDuplicates([*keys, "rid"]).join(feats, ["rid", "feature_type"] if "feature_type" in feats.columns else "rid").withColumnRenamed("rid", "pid")
     large = K.large_cells(cell_rids, keys, limit)
     small = points if large is None else points.join(large.select(*keys), keys, "left_anti")
     packed = persist(K.grouped(small, keys, k, max_iter, init, clusterer=clusterer, seed=seed), shared_path(spark, "packed"))

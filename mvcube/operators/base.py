@@ -76,3 +76,49 @@ def distinct_cube(expanded: DataFrame, dims: list[str], masks: list[int] | None
     bits = sum(((F.lit(1) - F.shiftright("gid", n - 1 - i).bitwiseAND(F.lit(1))) * (1 << i)).cast("long") for i in range(n))
     cells = [F.coalesce(F.col(d), F.lit(ALL)).alias(d) for d in dims]
     return counted.select(bits.alias("mask"), *cells, "n").where(F.col("n") >= min_count)
+
+
+def level_cube(records: DataFrame, dims: list[DimensionSpec]) -> DataFrame:
+    """Counts of every choice of one level (or ``*``) per dimension: coarser levels come along with a finer one.
+
+    The lattice has the product of (levels + 1) cuboids; all come from one pass over grouping sets.
+    """
+    import itertools
+
+    columns = [list(d.levels) or [d.column] for d in dims]
+    named = records.select("rid", *[F.coalesce(F.col(c).cast("string"), F.lit(NONE)).alias(c) for cs in columns for c in cs])
+    prefixes = [[cs[:n] for n in range(len(cs) + 1)] for cs in columns]
+    flat = [c for cs in columns for c in cs]
+    sets = [[F.col(c) for part in choice for c in part] for choice in itertools.product(*prefixes)]
+    return named.groupingSets(sets, *[F.col(c) for c in flat]).agg(F.count_distinct("rid").alias("n")).select(*[F.coalesce(F.col(c), F.lit(ALL)).alias(c) for c in flat], "n")
+
+
+def climb(expanded: DataFrame, dim: str, mapping: DataFrame) -> DataFrame:
+    """Expanded rows one level up a manual hierarchy: mapping (member, parent); members without a parent stand for themselves.
+
+    Several members of a record may meet in one parent, so rows are made distinct.
+    """
+    up = expanded.join(mapping.select(F.col("member").alias("__m"), F.col("parent").alias("__p")), F.col(dim) == F.col("__m"), "left")
+    rest = [c for c in expanded.columns if c != dim]
+    return up.select(*rest, F.coalesce("__p", F.col(dim)).alias(dim)).distinct().select(*expanded.columns)
+
+
+def auto_levels(expanded: DataFrame, dim: str, groups: int, anchors: int = 64) -> DataFrame:
+    """(member, parent): an automatic hierarchy from co-occurrence.
+
+    A member's vector holds, in thousandths of its records, how often it comes with each of the ``anchors`` most frequent members;
+    the vectors are clustered into ``groups``.
+    """
+    from mvcube.operators import kmeans as K
+
+    rows = expanded.where(F.col(dim) != NONE).select("rid", F.col(dim).alias("member")).distinct()
+    sizes = rows.groupBy("member").agg(F.count(F.lit(1)).alias("size"))
+    top = sizes.orderBy(F.col("size").desc(), "member").limit(anchors)
+    ranked = F.broadcast(top.select(F.col("member").alias("anchor")))  # at most ``anchors`` rows
+    with_anchor = rows.join(ranked, rows.member == F.col("anchor")).select("rid", "anchor")
+    both = rows.join(with_anchor, "rid").groupBy("member", "anchor").agg(F.count(F.lit(1)).alias("m")).join(sizes, "member")
+    names = [r[0] for r in top.orderBy("member").select("member").collect()]
+    share = [F.coalesce(F.max(F.when(F.col("anchor") == a, F.round(F.col("m") * 1000 / F.col("size")).cast("long"))), F.lit(0).cast("long")) for a in names]
+    vectors = both.groupBy("member").agg(F.array(*share).alias("f")).select("member", F.xxhash64("member").alias("pid"), "f", F.lit("all").alias("cell"))
+    packed = K.grouped(vectors, ["cell"], groups, init="spread")
+    return K.members_of(packed, ["cell"]).join(vectors.select("member", "pid"), "pid").select("member", F.concat(F.lit("group-"), F.col("cid").cast("string")).alias("parent"))

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from mvcube.operators import measures as M
 from mvcube.operators.kmeans import distance2
+from mvcube.plans.store import persist, shared_path
 
 
 def similar_cells(expanded: DataFrame, feats: DataFrame, keep: list[str], cell: dict[str, str], top: int) -> DataFrame:
@@ -45,3 +46,29 @@ def frequent_sets(records: DataFrame, column: str, min_support: float) -> DataFr
     from pyspark.ml.fpm import FPGrowth
 
     return FPGrowth(itemsCol=column, minSupport=min_support).fit(records.select(F.array_distinct(column).alias(column))).freqItemsets
+
+
+def cell_patterns(records: DataFrame, column: str, keep: list[str], min_share: float, longest: int = 4) -> DataFrame:
+    """Sets of up to ``longest`` members that at least ``min_share`` of a cell's records hold: keep, items, support.
+
+    Level by level: only sets that grew from a frequent one, by a frequent member, are counted; all cells at once.
+    """
+    sets = records.select(*keep, "rid", F.array_distinct(column).alias("s"))
+    least = sets.groupBy(*keep).agg(F.ceil(F.count(F.lit(1)) * F.lit(min_share)).alias("least"))
+    single = sets.select(*keep, "rid", F.explode("s").alias("item"))
+
+    def frequent(rows: DataFrame) -> DataFrame:
+        return rows.groupBy(*keep, "items").agg(F.count(F.lit(1)).alias("support")).join(least, keep).where(F.col("support") >= F.col("least")).drop("least")
+
+    held = single.select(*keep, "rid", F.array("item").alias("items"))
+    found = persist(frequent(held), shared_path(records.sparkSession, "patterns"))
+    single = single.join(found.select(*keep, F.col("items")[0].alias("item")), [*keep, "item"])
+    out = found
+    for _ in range(longest - 1):
+        kept = held.join(found.select(*keep, "items"), [*keep, "items"], "left_semi")
+        held = persist(kept.join(single, [*keep, "rid"]).where(F.col("item") > F.element_at("items", -1)).select(*keep, "rid", F.concat("items", F.array("item")).alias("items")), shared_path(records.sparkSession, "held"))
+        found = persist(frequent(held), shared_path(records.sparkSession, "patterns"))
+        if not found.limit(1).count():
+            break
+        out = out.unionByName(found)
+    return out

@@ -1004,3 +1004,86 @@ def incremental_overlap(spark: SparkSession, sf: str) -> DataFrame:
         cube.update(rows.where(F.pmod(F.xxhash64("tag"), F.lit(2)) == i), i)
     cube.compact()
     return cube.cuboid(["year"]).select("year", "n", r("value_sum", 2).alias("value_sum"))
+
+
+# ---- hierarchies, hybrid sets, sketches, patterns by cell, several features, other formats
+
+
+MONTH = B.DimensionSpec("year", "year", levels=("year", "month"))
+_LEVELS = ", ".join(f"coalesce(CAST({c} AS VARCHAR), '*') AS {c}" for c in ("region", "nation", "year", "month"))
+
+
+@query("level_cube", f"WITH {REC} SELECT {_LEVELS}, count(DISTINCT rid) AS n FROM rec GROUP BY ROLLUP (region, nation), ROLLUP (year, month)")
+def level_cube(spark: SparkSession, sf: str) -> DataFrame:
+    return B.level_cube(S.order_records(spark, sf), [REGION, MONTH])
+
+
+@query("tag_hierarchy", f"WITH {REC} SELECT year, CASE WHEN tag IN ('ECONOMY', 'STANDARD') THEN 'basic' WHEN tag IN ('SMALL', 'MEDIUM', 'LARGE') THEN 'sized' ELSE tag END AS tag, count(DISTINCT rid) AS n FROM ex GROUP BY ALL")
+def tag_hierarchy(spark: SparkSession, sf: str) -> DataFrame:
+    """Counts one level up a manual hierarchy of an overlapping dimension."""
+    up = {"ECONOMY": "basic", "STANDARD": "basic", "SMALL": "sized", "MEDIUM": "sized", "LARGE": "sized"}
+    mapping = F.broadcast(spark.createDataFrame(sorted(up.items()), "member string, parent string"))
+    return olap.rollup(B.climb(orders(spark, sf, [YEAR, TAG]), "tag", mapping), ["year", "tag"])
+
+
+@query("tag_hierarchy_auto")
+def tag_hierarchy_auto(spark: SparkSession, sf: str) -> DataFrame:
+    return B.auto_levels(orders(spark, sf, [COLOUR]), "colour", 4)
+
+
+@query("ridset_hybrid_count", f"WITH {REC} SELECT year, tag, count(DISTINCT rid) AS n FROM ex GROUP BY ALL")
+def ridset_hybrid_count(spark: SparkSession, sf: str) -> DataFrame:
+    return R.hybrid_count(R.hybrid(orders(spark, sf, [YEAR, TAG]), ["year", "tag"]), ["year", "tag"])
+
+
+@query("ridset_hybrid_and", f"WITH {REC} SELECT year, count(*) AS n FROM (SELECT year, rid FROM ex WHERE tag IN ('PROMO', 'SMALL') GROUP BY ALL HAVING count(DISTINCT tag) = 2) GROUP BY year")
+def ridset_hybrid_and(spark: SparkSession, sf: str) -> DataFrame:
+    return R.hybrid_and(R.hybrid(orders(spark, sf, [YEAR, TAG]), ["year", "tag"]), "tag", ["PROMO", "SMALL"], ["year"])
+
+
+_NEAR = "SELECT year, TRUE AS near FROM (SELECT DISTINCT year FROM ex)"
+
+
+@query("sketch_counts", f"WITH {REC} {_NEAR}")
+def sketch_counts(spark: SparkSession, sf: str) -> DataFrame:
+    """Whether HyperLogLog counts of roll-ups are within 5 % of the exact ones."""
+    ex = orders(spark, sf, [YEAR, TAG])
+    both = R.sketch_counts(ex, ["year"]).withColumnRenamed("n", "about").join(olap.rollup(ex, ["year"]), "year")
+    return both.select("year", (F.abs(F.col("about") - F.col("n")) <= 0.05 * F.col("n")).alias("near"))
+
+
+@query("sketch_and", f"WITH {REC} {_NEAR}")
+def sketch_and(spark: SparkSession, sf: str) -> DataFrame:
+    """Whether AND counts from theta sketches are within 10 % of the exact ones."""
+    ex = orders(spark, sf, [YEAR, TAG])
+    both = R.sketch_and(ex, "tag", ["PROMO", "SMALL"], ["year"]).withColumnRenamed("n", "about").join(olap.slice_and(ex, TAG, ["PROMO", "SMALL"], ["year"]), "year")
+    return both.select("year", (F.abs(F.col("about") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
+
+
+@query("cell_patterns", f"WITH {REC}, b AS (SELECT status, rid, CAST(sum(CAST(1 AS BIGINT) << (list_position({TYPES}, tag) - 1)) AS BIGINT) AS m FROM tg JOIN rec USING (rid) GROUP BY ALL), z AS (SELECT status, ceil(0.3 * count(*)) AS least FROM b GROUP BY status), s AS (SELECT unnest(range(1, 64)) AS s) SELECT status, array_to_string(list_filter({TYPES}, lambda x: (s >> (list_position({TYPES}, x) - 1)) & 1 = 1), ',') AS items, count(*) AS support FROM b JOIN s ON m & s = s JOIN z USING (status) WHERE bit_count(s) <= 4 GROUP BY status, s, least HAVING count(*) >= least")
+def cell_patterns(spark: SparkSession, sf: str) -> DataFrame:
+    got = search.cell_patterns(S.order_records(spark, sf).where("tags IS NOT NULL"), "tags", ["status"], 0.3)
+    return got.select("status", F.array_join("items", ",").alias("items"), "support")
+
+
+@query("structure_by_feature", f"WITH {REC}, {FEAT}, bp AS (SELECT 'qty|' || year AS g, rid AS pid, f FROM rec JOIN ft USING (rid) UNION ALL SELECT 'squares|' || year, rid, list_transform(f, lambda x: x * x) FROM rec JOIN ft USING (rid)), {lloyd_sql('bp', 'b')} SELECT split_part(g, '|', 1) AS feature_type, split_part(g, '|', 2) AS year, CAST(cid AS INTEGER) AS cid, count(*) AS n, CAST(sum(pid) AS BIGINT) AS rid_sum FROM b_a GROUP BY ALL")
+def structure_by_feature(spark: SparkSession, sf: str) -> DataFrame:
+    """One structure for each feature type, in one job."""
+    FE.register("qty", S.order_brand_qty)
+    FE.register("squares", lambda spark, sf: S.order_brand_qty(spark, sf).select("rid", F.transform("f", lambda x: x * x).alias("f")))
+    feats = FE.families(spark, sf, ["qty", "squares"])
+    cells = _rids(spark, sf, ["year"]).withColumn("feature_type", F.explode(F.array(F.lit("qty"), F.lit("squares"))))
+    keys = ["feature_type", "year"]
+    return A.independent(cells, feats, keys, KC, ITER).members.groupBy(*keys, "cid").agg(F.count(F.lit(1)).alias("n"), F.sum("rid").alias("rid_sum"))
+
+
+@query("formats_round_trip", "SELECT status, 3 * count(*) AS n, 3 * CAST(sum(o_orderkey) AS BIGINT) AS rid_sum FROM (SELECT o_orderstatus AS status, o_orderkey FROM orders) GROUP BY status")
+def formats_round_trip(spark: SparkSession, sf: str) -> DataFrame:
+    """Records written as ORC, JSON and CSV and read back under a schema."""
+    rows, out = S.table(spark, sf, "orders").select(F.col("o_orderkey").alias("rid"), F.col("o_orderstatus").alias("status")), None
+    for kind in ("orc", "json", "csv"):
+        path = shared_path(spark, kind)
+        S.write_records(rows, path, kind)
+        part = S.read_records(spark, path, "rid long, status string", kind)
+        out = part if out is None else out.unionByName(part)
+    return out.groupBy("status").agg(F.count(F.lit(1)).alias("n"), F.sum("rid").alias("rid_sum"))

@@ -14,6 +14,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def read_records(spark: SparkSession, path: str, schema: str, kind: str = "parquet") -> DataFrame:
+    """Records from Parquet, ORC, JSON or CSV (with a header) under a given schema; rows that do not fit it fail the read."""
+    if kind not in ("parquet", "orc", "json", "csv"):
+        raise ValueError(f"unknown kind {kind}")
+    reader = spark.read.schema(schema)
+    if kind in ("json", "csv"):
+        reader = reader.option("mode", "FAILFAST")
+    return (reader.option("header", True) if kind == "csv" else reader).format(kind).load(path)
+
+
+def write_records(df: DataFrame, path: str, kind: str = "parquet", partition_by: list[str] = ()) -> None:
+    writer = df.write.mode("overwrite").format(kind)
+    writer = writer.option("header", True) if kind == "csv" else writer
+    (writer.partitionBy(*partition_by) if partition_by else writer).save(path)
+
+
 def order_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Order lines with the attributes of their part."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_quantity", "l_extendedprice", "l_discount")
