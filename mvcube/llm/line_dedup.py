@@ -36,9 +36,10 @@ def line_sets(column: pa.Array) -> S.Sets:
     n_before = np.searchsorted(feeds, off[:-1])  # line ends before each text
     lines_before = n_before + np.arange(len(off) - 1)
     total = len(feeds) + len(off) - 1
-    text_of_word = np.searchsorted(off[1:], starts, "right")
-    line_of_word = np.searchsorted(feeds, starts) + text_of_word
     counts = np.diff(np.append(lines_before, total))
+    # a line begins with its text or behind a line end; words lie in the order of lines
+    begins = np.sort(np.concatenate((off[:-1], feeds + 1)), kind="stable") if total else off[:0]
+    line_of_word = np.repeat(np.arange(total), np.diff(np.append(np.searchsorted(starts, begins), len(starts))))
     text = np.repeat(np.arange(len(off) - 1), counts)
     number = (np.arange(total) - lines_before[text]).astype(np.int64)
     owner, tokens = T.unique_in_segments(line_of_word, hashes)
@@ -78,8 +79,8 @@ def matched_keys(docs: DataFrame, table: np.ndarray, holders: DataFrame) -> Data
     return keys.select(F.col("later").alias("key"))
 
 
-def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, text_key, line) of the lines to remove."""
+def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """(doc_id, text_key, line) of the lines to remove, rows that repeat name theirs again; and the rows of ``scan_sets``."""
     rows = _keyed(docs, id_col, text_col)
     scanned = stage(S.scan_sets(rows, line_sets), "lines")
     lines = scanned.where("n > 0").select("doc_id", "text_key", "line", "key")
@@ -88,13 +89,16 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     firsts = stage(lines.groupBy("key").agg(F.min(place).alias("first"), F.max(place).alias("last")), "firsts")
     near = matched_keys(rows, table, firsts.select("key", F.col("first.t").alias("text_key"))).withColumn("near", F.lit(True))
     touched = firsts.join(near, "key", "left").where("near OR first <> last").select("key", "first", F.coalesce("near", F.lit(False)).alias("near"))
-    return lines.join(touched, "key").where(F.col("near") | (place != F.col("first"))).select("doc_id", "text_key", "line").distinct()
+    touched = stage(touched, "touched")
+    some = S.marked(lines, S.key_bits(touched))  # only lines whose key may be touched are shuffled
+    return some.join(touched, "key").where(F.col("near") | (place != F.col("first"))).select("doc_id", "text_key", "line"), scanned
 
 
 def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: doc_id, n_lines, n_removed, removed (sorted line numbers)."""
-    removed = removed_lines(docs, id_col, text_col).groupBy(F.col("doc_id").alias("r_id"), F.col("text_key").alias("r_key")).agg(F.sort_array(F.collect_list("line")).alias("gone"))
-    rows = _keyed(docs, id_col, text_col).select("doc_id", F.xxhash64("text").alias("text_key"), F.size(F.split("text", "\n", -1)).cast("long").alias("n_lines"))
+    lines, scanned = removed_lines(docs, id_col, text_col)
+    removed = lines.groupBy(F.col("doc_id").alias("r_id"), F.col("text_key").alias("r_key")).agg(F.sort_array(F.collect_set("line")).alias("gone"))
+    rows = scanned.where("last").select("doc_id", "text_key", (F.col("line") + 1).cast("long").alias("n_lines"))
     joined = rows.join(removed, F.col("doc_id").eqNullSafe(F.col("r_id")) & (F.col("text_key") == F.col("r_key")), "left")
     gone = F.coalesce("gone", F.array().cast("array<int>"))
     return joined.select("doc_id", "n_lines", F.size(gone).cast("long").alias("n_removed"), gone.alias("removed"))
@@ -107,7 +111,7 @@ def drop_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     goes, unless ``keep_empty``.
     """
     names = docs.columns
-    removed = stage(removed_lines(docs, id_col, text_col).groupBy(F.col("doc_id").alias("__ld_rid"), F.col("text_key").alias("__ld_rkey")).agg(F.collect_list("line").alias("__ld_gone")), "removed")
+    removed = stage(removed_lines(docs, id_col, text_col)[0].groupBy(F.col("doc_id").alias("__ld_rid"), F.col("text_key").alias("__ld_rkey")).agg(F.collect_set("line").alias("__ld_gone")), "removed")
     bits = S.key_bits(removed, "__ld_rkey")
     shared = docs.sparkSession.sparkContext.broadcast(bits)
 

@@ -101,6 +101,19 @@ class AttentionMil:
         z = np.add.reduceat(a[:, None] * h, starts)
         return {"bag": bag, "h": h, "t": t, "u": u, "a": a, "z": z, "p": _sigmoid(z @ w["out"] + w["out_b"][0])}
 
+    def gradients(self, x: np.ndarray, first: np.ndarray, y: np.ndarray) -> dict[str, np.ndarray]:
+        """Gradients of the mean cross entropy."""
+        w, starts, f = self.w, first[:-1], self.forward(x, first)
+        g = ((f["p"] - y) / len(y)).astype(x.dtype)
+        per = g[f["bag"]]
+        da = per * (f["h"] @ w["out"])
+        ds = f["a"] * (da - np.add.reduceat(f["a"] * da, starts)[f["bag"]])
+        gated = ds[:, None] * w["gate"]
+        dv, du = gated * f["u"] * (1 - f["t"] ** 2), gated * f["t"] * f["u"] * (1 - f["u"])
+        dh = (f["a"] * per)[:, None] * w["out"] + dv @ w["v"].T + du @ w["u"].T
+        de = dh * (1 - f["h"] ** 2)
+        return {"enc": x.T @ de, "enc_b": de.sum(axis=0), "v": f["h"].T @ dv, "u": f["h"].T @ du, "gate": (f["t"] * f["u"]).T @ ds, "out": f["z"].T @ g, "out_b": np.array([g.sum()])}
+
     def scores(self, features: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(score of each document, attention of each passage)."""
         if len(first) < 2:
@@ -123,20 +136,10 @@ def fit(features: np.ndarray, first: np.ndarray, labels: np.ndarray, epochs: int
     w = {"enc": rng.normal(0, d**-0.5, (d, HIDDEN)), "enc_b": np.zeros(HIDDEN), "v": rng.normal(0, HIDDEN**-0.5, (HIDDEN, GATE)), "u": rng.normal(0, HIDDEN**-0.5, (HIDDEN, GATE)), "gate": rng.normal(0, GATE**-0.5, GATE), "out": rng.normal(0, HIDDEN**-0.5, HIDDEN), "out_b": np.array([np.log(prior / (1 - prior))])}
     w = {k: p.astype(np.float32) for k, p in w.items()}
     model = AttentionMil(mean, scale, w, prior)
-    x, y, starts = ((features - mean) / scale).astype(np.float32), labels.astype(np.float32), first[:-1]
+    x, y = ((features - mean) / scale).astype(np.float32), labels.astype(np.float32)
     m1, m2 = {k: np.zeros_like(p) for k, p in w.items()}, {k: np.zeros_like(p) for k, p in w.items()}
     for epoch in range(1, epochs + 1):
-        f = model.forward(x, first)
-        g = ((f["p"] - y) / len(y)).astype(np.float32)
-        per = g[f["bag"]]
-        dz_h = f["h"] @ w["out"]
-        da = per * dz_h
-        ds = f["a"] * (da - np.add.reduceat(f["a"] * da, starts)[f["bag"]])
-        gated = ds[:, None] * w["gate"]
-        dv, du = gated * f["u"] * (1 - f["t"] ** 2), gated * f["t"] * f["u"] * (1 - f["u"])
-        dh = (f["a"] * per)[:, None] * w["out"] + dv @ w["v"].T + du @ w["u"].T
-        de = dh * (1 - f["h"] ** 2)
-        grads = {"enc": x.T @ de, "enc_b": de.sum(axis=0), "v": f["h"].T @ dv, "u": f["h"].T @ du, "gate": (f["t"] * f["u"]).T @ ds, "out": f["z"].T @ g, "out_b": np.array([g.sum()])}
+        grads = model.gradients(x, first, y)
         for k, p in w.items():
             grad = grads[k] + DECAY * p * (k not in ("enc_b", "out_b"))
             m1[k] = 0.9 * m1[k] + 0.1 * grad

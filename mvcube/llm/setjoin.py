@@ -75,32 +75,33 @@ def code_of(counts: np.ndarray) -> np.ndarray:
 
 
 def scan_sets(docs: DataFrame, sets_of: SetMaker, sketch: bool = False) -> DataFrame:
-    """One pass over docs (doc_id long, text): (doc_id, text_key, line, key, n, sketch if asked for) for each set that has tokens
-    or is its text's only one, and the slices (segment, table) of each task's rarity counts.
+    """One pass over docs (doc_id long, text): (doc_id, text_key, line, key, n, sketch if asked for, last) for each set that has
+    tokens and for each text's last one, which ``last`` marks, and the slices (segment, table) of each task's rarity counts.
     """
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
         table = np.zeros(1 << BUCKET_BITS, np.uint32)
-        names = ["doc_id", "text_key", "line", "key", "n", "sketch", "segment", "table"]
+        names = ["doc_id", "text_key", "line", "key", "n", "sketch", "last", "segment", "table"]
         for batch in T.slices(batches, "text"):
             text, line, owner, tokens = sets_of(batch.column(2))
             bucket = np.sort(_bucket(tokens))
             at = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1]))) if len(bucket) else np.zeros(0, np.int64)
             table[bucket[at]] += np.diff(np.append(at, len(bucket))).astype(np.uint32)
             sizes, keys = set_keys(len(text), owner, tokens)
-            full = np.flatnonzero((sizes > 0) | (np.bincount(text, minlength=batch.num_rows)[text] == 1))
+            last = np.append(text[1:] != text[:-1], True)
+            full = np.flatnonzero((sizes > 0) | last)
             where, n = pa.array(text[full]), len(full)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(where), batch.column(1).take(where), pa.array(line[full].astype(np.int32)), pa.array(keys[full].view(np.int64)), pa.array(sizes[full].astype(np.int64)), sketches(len(text), owner, tokens, sizes).take(pa.array(full)) if sketch else pa.nulls(n, pa.binary()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(where), batch.column(1).take(where), pa.array(line[full].astype(np.int32)), pa.array(keys[full].view(np.int64)), pa.array(sizes[full].astype(np.int64)), sketches(len(text), owner, tokens, sizes).take(pa.array(full)) if sketch else pa.nulls(n, pa.binary()), pa.array(last[full]), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names)
         parts = table.reshape(-1, SEGMENT)
         used = np.flatnonzero(parts.any(axis=1))
         squeeze, n = zstandard.ZstdCompressor(level=1), len(used)
         blobs = [squeeze.compress(np.minimum(parts[i], 65535).astype(np.uint16).tobytes()) for i in used]
         del table, parts
-        yield pa.RecordBatch.from_arrays([*(pa.nulls(n, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())), pa.array(used, pa.int32()), pa.array(blobs, pa.binary())], names)
+        yield pa.RecordBatch.from_arrays([*(pa.nulls(n, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.bool_())), pa.array(used, pa.int32()), pa.array(blobs, pa.binary())], names)
 
-    return docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text").mapInArrow(kernel, "doc_id long, text_key long, line int, key long, n long, sketch binary, segment int, table binary")
+    return docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text").mapInArrow(kernel, "doc_id long, text_key long, line int, key long, n long, sketch binary, last boolean, segment int, table binary")
 
 
 def rarity_table(scanned: DataFrame) -> np.ndarray:
@@ -121,16 +122,17 @@ def rarity_table(scanned: DataFrame) -> np.ndarray:
 
 
 def set_keys(n: int, owner: np.ndarray, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(size, content hash) of each set; owners ascend and tokens are distinct, so sums of mixed hashes do not depend on order."""
+    """(size, content hash) of each set; owners ascend and tokens are distinct hashes, so sums of them and of their squares do
+    not depend on order.
+    """
     sizes = np.bincount(owner, minlength=n)
-    sums = T.segment_sums(n, owner, T.mix(tokens))
-    alt = T.segment_sums(n, owner, T.mix(tokens ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
-    return sizes, T.mix(T.mix(sums) ^ (alt * np.uint64(3)) ^ sizes.astype(np.uint64))
+    sums, squares = T.segment_sums(n, owner, tokens), T.segment_sums(n, owner, tokens * (tokens | np.uint64(1)))
+    return sizes, T.mix(T.mix(sums) ^ (squares * np.uint64(3)) ^ sizes.astype(np.uint64))
 
 
 def signatures(n: int, owner: np.ndarray, tokens: np.ndarray, words: int) -> np.ndarray:
     bits = 64 * words
-    odd = np.bincount(owner * bits + (T.mix(tokens) % np.uint64(bits)).astype(np.int64), minlength=n * bits) & 1
+    odd = np.bincount(owner * bits + (tokens & np.uint64(bits - 1)).astype(np.int64), minlength=n * bits) & 1
     return np.packbits(odd.astype(np.uint8).reshape(n, bits), axis=1, bitorder="little").view("<u8").reshape(n, words)
 
 
@@ -233,6 +235,20 @@ def _size_class(rule: Rule, n: np.ndarray) -> np.ndarray:
     return np.floor(np.log(np.maximum(n, 1)) / (np.log(rule.den / rule.num) * 1.0001)).astype(np.int64)
 
 
+def _places(e: dict[str, np.ndarray]) -> np.ndarray:
+    """Rank of each entry's set by document, line and key; entries of one set share it."""
+    _, doc = np.unique(e["doc"], return_inverse=True)
+    at = doc.astype(np.uint64) << np.uint64(32) | e["line"]
+    order = np.argsort(at)
+    new, other = at[order][1:] != at[order][:-1], e["key"][order][1:] != e["key"][order][:-1]
+    if (other & ~new).any():  # rows of one id with other texts
+        order = np.lexsort((e["key"], at))
+        new, other = at[order][1:] != at[order][:-1], e["key"][order][1:] != e["key"][order][:-1]
+    place = np.zeros(len(at), np.int64)
+    place[order[1:]] = np.cumsum(new | other)
+    return place
+
+
 def _meetings(rule: Rule, e: dict[str, np.ndarray], here: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(entry, from, to): which entries each of ``here`` meets: those of its list in its size class or a neighbouring one that
     come before it.  Entries are sorted by token, size class and place.
@@ -240,8 +256,7 @@ def _meetings(rule: Rule, e: dict[str, np.ndarray], here: np.ndarray) -> tuple[n
     if not len(here):
         none = np.zeros(0, np.int64)
         return none, none, none
-    size, place = _size_class(rule, e["n"]), np.empty(len(e["tok"]), np.int64)
-    place[np.lexsort((e["key"], e["line"], e["doc"]))] = np.arange(len(place))
+    size, place = _size_class(rule, e["n"]), _places(e)
     part = e["tok"].astype(np.int64) * 4096 + size  # fewer than 4096 classes: sizes below 2**32
     _, at, number = np.unique(part, return_index=True, return_inverse=True)
     parts, ordered, out = part[at], number * np.int64(len(place)) + place, []
@@ -272,7 +287,8 @@ def _lists(rule: Rule, blobs: Iterable[bytes]) -> tuple[dict[str, np.ndarray], n
     shift = np.cumsum([0, *[len(p["tok"]) for p in parts]])
     e = {c: np.concatenate([p[c][pick[sides[k] : sides[k + 1]] - shift[k]] for k, p in enumerate(parts)]) for c in rule.dtype().names}
     del parts, tok, ordered
-    order = np.lexsort((e["key"], e["line"], e["doc"], _size_class(rule, e["n"]), e["tok"]))
+    place, part = _places(e), e["tok"].astype(np.uint64) << np.uint64(12) | _size_class(rule, e["n"]).astype(np.uint64)
+    order = np.argsort(part << np.uint64(20) | place.astype(np.uint64)) if place.max(initial=0) < 1 << 20 else np.lexsort((place, part))
     named = T.mix(e["key"][order] + T.mix(e["tok"][order].astype(np.uint64)))
     _, first = np.unique(named, return_index=True)
     order = order[np.sort(first)]

@@ -307,7 +307,54 @@ def test_quality_without_labels_gives_the_prior(spark, docs):
     assert {r["score"] for r in mil_quality.score_quality(docs, model).collect()} == {0.5}
 
 
+def small_model(rng, d=5):
+    h, g = 4, 3
+    shapes = {"enc": (d, h), "enc_b": (h,), "v": (h, g), "u": (h, g), "gate": (g,), "out": (h,), "out_b": (1,)}
+    return mil_quality.AttentionMil(np.zeros(d), np.ones(d), {k: rng.normal(size=v) for k, v in shapes.items()}, 0.5)
+
+
 def test_attention_gradient_is_right():
+    rng = np.random.default_rng(0)
+    x, first, y = rng.normal(size=(12, 5)), np.array([0, 5, 6, 12]), np.array([1.0, 0.0, 1.0])
+    model = small_model(rng)
+
+    def loss():
+        p = model.forward(x, first)["p"]
+        return -np.mean(y * np.log(p) + (1 - y) * np.log(1 - p))
+
+    for name, got in model.gradients(x, first, y).items():
+        w = model.w[name]
+        for at in np.ndindex(w.shape):
+            old = w[at]
+            w[at] = old + 1e-6
+            up = loss()
+            w[at] = old - 1e-6
+            down = loss()
+            w[at] = old
+            assert math.isclose((up - down) / 2e-6, got[at], rel_tol=1e-4, abs_tol=1e-8), name
+
+
+def test_attention_forward_equals_a_plain_twin():
+    rng = np.random.default_rng(1)
+    x, first = rng.normal(size=(12, 5)), np.array([0, 5, 6, 12])
+    model = small_model(rng)
+    w, got = model.w, model.forward(x, first)
+    sigmoid = lambda v: 1 / (1 + math.exp(-v))
+    for d in range(3):
+        hidden, gates = [], []
+        for i in range(first[d], first[d + 1]):
+            h = [math.tanh(sum(x[i, a] * w["enc"][a, b] for a in range(5)) + w["enc_b"][b]) for b in range(4)]
+            t = [math.tanh(sum(h[a] * w["v"][a, b] for a in range(4))) for b in range(3)]
+            u = [sigmoid(sum(h[a] * w["u"][a, b] for a in range(4))) for b in range(3)]
+            hidden.append(h)
+            gates.append(math.exp(sum(t[b] * u[b] * w["gate"][b] for b in range(3))))
+        share = [g / sum(gates) for g in gates]
+        z = [sum(a * h[b] for a, h in zip(share, hidden, strict=True)) for b in range(4)]
+        assert math.isclose(got["p"][d], sigmoid(sum(z[b] * w["out"][b] for b in range(4)) + w["out_b"][0]), rel_tol=1e-9)
+        assert np.allclose(got["a"][first[d] : first[d + 1]], share)
+
+
+def test_fit_learns_a_separable_rule():
     rng = np.random.default_rng(0)
     x, first = rng.normal(size=(30, mil_quality.DENSE + mil_quality.BUCKETS)).astype(np.float32), np.array([0, 7, 8, 20, 30])
     model = mil_quality.fit(x, first, np.array([0, 1, 0, 1]), epochs=150)
@@ -315,6 +362,17 @@ def test_attention_gradient_is_right():
     assert np.allclose(np.add.reduceat(model.scores(x, first)[1], first[:-1]), 1, atol=1e-5)
 
 
+def test_compaction_keeps_a_batch_that_commits_meanwhile(spark, tmp_path):
+    made = spark.createDataFrame([("insert", "s", "en", "w", 10, None)], "op string, source string, lang string, tokenizer string, tokens long, old_tokens long")
+    book = rollup.TokenRollup(spark, f"file://{tmp_path}/book")
+    book.commit("a", made)
+    looked = book._state
+    book._state = lambda: (looked(), rollup.TokenRollup(spark, book.path).commit("b", made))[0]
+    book.compact()
+    del book._state
+    assert {tuple(r) for r in book.totals().collect()} == {("s", "en", "w", 2, 20)}
+
+
 # ---- packing
 
 
