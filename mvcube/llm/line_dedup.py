@@ -56,8 +56,8 @@ def matched_keys(docs: DataFrame, table: np.ndarray, holders: DataFrame) -> Data
     A set first meets its earliest possible partner of each list.  Sets still open meet their further partners in rounds,
     ROUND times as many in each, and leave with their first match.
     """
-    met = stage(S.candidates(S.entry_rows(docs, line_sets, RULE, table, shard_count(docs.sparkSession)), RULE), "pairs")
-    pairs = met.where("earlier IS NOT NULL").select("later", "earlier").distinct()
+    met = stage(S.candidates(S.entry_rows(docs, line_sets, RULE, table, shard_count(docs.sparkSession, 1)), RULE), "met")
+    pairs = stage(met.where("earlier IS NOT NULL").select("later", "earlier").distinct(), "pairs")
     pieces = met.where("members IS NOT NULL")
     found = [stage(S.verify(pairs, S.sets_of_keys(docs, line_sets, S.pair_keys(pairs), holders), RULE).select("later").distinct(), "found")]
     still, sets = met.where("earlier IS NULL AND later IS NOT NULL").select("later").distinct(), None

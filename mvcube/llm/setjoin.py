@@ -515,10 +515,11 @@ def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: DataFrame, holders: D
     """(key, tokens binary) of the sets named by ``keys`` (key), one row per key.
 
     holders (key, text_key) name a text for each key; bit tables of fixed size tell which texts to take apart and which of their
-    sets to hand on.  A false bit hands on a set that no pair asks for.
+    sets to hand on, each from that text alone.  A false bit hands on a set that no pair asks for.
     """
-    marks = key_bits(keys)
-    texts = key_bits(marked(holders, marks).select("text_key").distinct(), "text_key")
+    chosen = stage(marked(holders, key_bits(keys)), "holders")
+    marks = key_bits(chosen.select(F.col("key").bitwiseXOR(F.col("text_key")).alias("key")))
+    texts = key_bits(chosen.select("text_key").distinct(), "text_key")
     shared = docs.sparkSession.sparkContext.broadcast((marks, texts))
 
     def open_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -532,7 +533,7 @@ def sets_of_keys(docs: DataFrame, sets_of: SetMaker, keys: DataFrame, holders: D
             text, _, owner, tokens = sets_of(batch.column(0))
             n = len(text)
             _, hashes = set_keys(n, owner, tokens)
-            wanted = has_bits(shared.value[0], hashes)
+            wanted = has_bits(shared.value[0], hashes ^ batch.column(1).to_numpy().view(np.uint64)[text])
             inside = wanted[owner]
             owner, tokens = owner[inside], tokens[inside]
             order = np.lexsort((tokens, owner))
