@@ -87,9 +87,11 @@ def removed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     table = S.rarity_table(scanned)
     place = F.struct(F.coalesce("doc_id", F.lit(NO_ID)).alias("d"), F.col("line").alias("l"), F.col("text_key").alias("t"))
     firsts = stage(lines.groupBy("key").agg(F.min(place).alias("first"), F.max(place).alias("last")), "firsts")
-    near = matched_keys(rows, table, firsts.select("key", F.col("first.t").alias("text_key"))).withColumn("near", F.lit(True))
-    touched = firsts.join(near, "key", "left").where("near OR first <> last").select("key", "first", F.coalesce("near", F.lit(False)).alias("near"))
-    touched = stage(touched, "touched")
+    near = stage(matched_keys(rows, table, firsts.select("key", F.col("first.t").alias("text_key"))), "near")
+    # only keys that may have an earlier match are shuffled; a key may come from both sides
+    matched = S.marked(firsts, S.key_bits(near)).join(near, "key").select("key", "first", F.lit(True).alias("near"))
+    copied = firsts.where("first <> last").select("key", "first", F.lit(False).alias("near"))
+    touched = stage(matched.unionByName(copied), "touched")
     some = S.marked(lines, S.key_bits(touched))  # only lines whose key may be touched are shuffled
     return some.join(touched, "key").where(F.col("near") | (place != F.col("first"))).select("doc_id", "text_key", "line"), scanned
 
