@@ -13,7 +13,7 @@ from mvcube.operators import base as B
 from mvcube.operators import kmeans as K
 from mvcube.operators import lattice, olap, quality, select
 from mvcube.operators import measures as M
-from mvcube.plans import build
+from mvcube.plans import build, compare
 from mvcube.sources import records as S
 
 YEAR, TAG = B.DimensionSpec("year", "year"), B.DimensionSpec("tag", "tags", True)
@@ -229,6 +229,16 @@ def test_radius_and_quality_at_every_level(lean, names, aggregator):
     assert above and all(r["radius"] > 0 for r in above)
 
 
+def test_methods_are_compared_without_a_row_for_each_record_and_cell(spark, lean, monkeypatch):
+    """Few records and copies leave cells of at most k records; the general form has to agree, and must not be needed."""
+    records, feats = lean[0].where("rid % 40 < 2"), lean[1].withColumn("f", F.when(F.col("rid") % 3 == 0, F.transform("f", lambda x: x * 0)).otherwise(F.col("f")))
+    specs = [spec(["year", "status"], aggregator=a) for a in ("independent", "metapoint", "partial", "full_reassign", "random")] + [spec(["year", "status", "region"], selection="quality", aggregator="partial")]
+    want = [build.full(records, feats, s).quality().first() for s in specs]
+    monkeypatch.setattr(build, "full", None)
+    for got, row in zip([*compare.compared(records, feats, specs[:5]), *compare.compared(records, feats, specs[5:])], want, strict=True):
+        assert got["cells"] == row["cells"] and got["q_stored"] == pytest.approx(row["q_stored"]) and got["q_mean"] == pytest.approx(row["q_mean"])
+
+
 def test_cells_above_the_limit_are_dealt_over_tasks(lean):
     for aggregator in ("metapoint", "partial", "full", "full_reassign", "independent"):
         small, whole = (build.full(*lean, spec(["year", "status"], aggregator=aggregator, cell_limit=n)) for n in (40, 10**6))
