@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from mvcube.plans.store import persist, shared_path
@@ -35,6 +35,51 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
     return got.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "events")
 
 
+class SessionStore:
+    """Sessions of an event stream in the shared folder, as (user_id, start, last, events), batch by batch.
+
+    A micro-batch's events and the sessions known so far are merged in one window pass, as intervals: an event that fills a gap
+    joins the sessions around it, however late it comes.  Events of a user that are ``gap`` or more apart are in two sessions.
+    No session is kept in an executor's or the driver's memory.  A batch that is delivered again starts from the same sessions.
+    """
+
+    def __init__(self, spark: SparkSession, gap: str, path: str | None = None):
+        self.spark, self.gap, self.path = spark, gap, (path or shared_path(spark, "sessions")).rstrip("/")
+        self.schema = "user_id long, start timestamp, last timestamp, events long"
+
+    def _fs(self, path: str):  # noqa: ANN202
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), p
+
+    def batches(self) -> list[int]:
+        """Batches that were written to their end, also before a restart."""
+        fs, p = self._fs(f"{self.path}/batch-*/_SUCCESS")
+        return sorted(int(s.getPath().getParent().getName()[6:]) for s in fs.globStatus(p) or ())
+
+    def read(self, before: int | None = None) -> DataFrame:
+        known = [n for n in self.batches() if before is None or n < before]
+        return self.spark.read.schema(self.schema).parquet(f"{self.path}/batch-{max(known):012d}") if known else self.spark.createDataFrame([], self.schema)
+
+    def update(self, batch: DataFrame, batch_id: int) -> None:
+        one = batch.select("user_id", F.col("ts").alias("start"), F.col("ts").alias("last"), F.lit(1).cast("long").alias("events"))
+        known = [n for n in self.batches() if n < batch_id]
+        persist(self.merged(one.unionByName(self.read(batch_id)) if known else one), f"{self.path}/batch-{batch_id:012d}")
+        for old in known[:-1]:  # only the last batch can be delivered again
+            fs, p = self._fs(f"{self.path}/batch-{old:012d}")
+            fs.delete(p, True)
+
+    def merged(self, parts: DataFrame) -> DataFrame:
+        """Sessions are disjoint, so parts in order of their start are in order of their end, but for those that touch."""
+        order = Window.partitionBy("user_id").orderBy("start")
+        seen = F.max("last").over(order.rowsBetween(Window.unboundedPreceding, -1))
+        opens = F.when(seen.isNotNull() & (F.col("start") < seen + F.expr(f"INTERVAL {self.gap}")), 0).otherwise(1)
+        numbered = parts.withColumn("__opens", opens).withColumn("__s", F.sum("__opens").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+        return numbered.groupBy("user_id", "__s").agg(F.min("start").alias("start"), F.max("last").alias("last"), F.sum("events").alias("events")).drop("__s")
+
+    def attach(self, stream: DataFrame, trigger: dict | None = None):  # noqa: ANN201
+        return stream.writeStream.foreachBatch(lambda df, n: self.update(df, n)).trigger(**(trigger or {"availableNow": True})).option("checkpointLocation", f"{self.path}/progress").start()
+
+
 class IncrementalCube:
     """Base cells (dims, bucket) of record-id chunks with counts and sums, and the facts behind them, batch by batch on disk.
 

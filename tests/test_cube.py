@@ -403,3 +403,18 @@ def test_incremental_sums_count_a_record_once_per_cell(spark):
     assert {tuple(r) for r in cube.cuboid(["year"]).collect()} == want and len(cube.committed()) == 1
     assert {tuple(r) for r in cube.cuboid([]).collect()} == {(4, 4, 65.0)}
     assert ("2007", "a", 2, 2, 40.0) in {tuple(r) for r in cube.cuboid(["year", "tag"]).collect()}
+
+
+def test_sessions_a_gap_apart_and_late_events_that_join_sessions(spark):
+    from datetime import datetime
+
+    from mvcube.streaming import incremental as I
+
+    at = lambda h: datetime(2024, 1, 1, h)
+    batches = [[(1, at(0)), (1, at(6)), (1, at(11)), (2, at(3))], [(1, at(3)), (2, at(3)), (2, at(20))], [(2, at(9))]]
+    store, seen = I.SessionStore(spark, "6 hours"), []
+    for n, batch in enumerate(batches):
+        for _ in range(2):  # delivered again: no effect
+            I.SessionStore(spark, "6 hours", store.path).update(spark.createDataFrame(batch, "user_id long, ts timestamp"), n)  # as after a restart
+        seen.append({(r["user_id"], r["start"].hour, r["last"].hour, r["events"]) for r in store.read().collect()})
+    assert seen == [{(1, 0, 0, 1), (1, 6, 11, 2), (2, 3, 3, 1)}, {(1, 0, 11, 4), (2, 3, 3, 2), (2, 20, 20, 1)}, {(1, 0, 11, 4), (2, 3, 3, 2), (2, 9, 9, 1), (2, 20, 20, 1)}]
