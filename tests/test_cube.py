@@ -92,6 +92,12 @@ def test_encodings_at_chunk_borders(spark):
     assert R.count_bitmaps(R.or_bitmaps(chunks, []), []).first()[0] == 2
 
 
+def test_sketch_counts_stay_within_their_error_in_many_cells(spark):
+    cells = spark.range(600 * 10_000).select((F.col("id") % 600).alias("cell"), F.col("id").alias("rid"))
+    worst = R.sketch_counts(cells, ["cell"]).agg(F.max(F.abs(F.col("n") - 10_000))).first()[0]
+    assert 0 < worst <= 250  # half of the 5 % that six standard errors may take
+
+
 # ---- k-means
 
 
