@@ -36,9 +36,7 @@ def and_rids(expanded: DataFrame, dim: str, members: list[str], keep: list[str])
 
 
 def slice_and(expanded: DataFrame, dim: B.DimensionSpec, members: list[str], keep: list[str]) -> DataFrame:
-    """Intersection of cells of one cuboid; of several members of a single-valued dimension it is empty without a scan."""
-    if not dim.overlapping and len(set(members)) > 1:
-        return expanded.select(*keep).limit(0).withColumn("n", F.lit(0).cast("long"))
+    """Intersection of cells of one cuboid, from the rows also where a single-valued dimension should leave nothing."""
     return and_rids(expanded, dim.name, members, keep).groupBy(*keep).agg(F.count(F.lit(1)).alias("n"))
 
 

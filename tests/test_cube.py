@@ -351,6 +351,11 @@ def test_intersection_with_reused_clusters_covers_the_same_records(spark, sf, mo
     assert len(got) == len(set(got)) and set(got) == want
 
 
+def test_and_slice_of_a_plain_dimension_looks_at_the_rows(spark):
+    ex = spark.createDataFrame([(1, "1996", "O"), (1, "1997", "O"), (2, "1996", "F")], "rid long, year string, status string")
+    assert rows(olap.slice_and(ex, YEAR, ["1996", "1997"], ["status"]), "status", "n") == {("O", 1)}
+
+
 # ---- plans and streams
 
 
