@@ -75,6 +75,11 @@ def test_cuboid_counts():
     assert [len(x) for x in lattice.by_level(3)] == [1, 3, 3, 1] and lattice.count_levels([3, 2]) == 12
 
 
+def test_cuboid_table_counts_the_tags_it_is_given(spark):
+    got = rows(lattice.cuboid_table(spark.createDataFrame([(3,)], "tags long"), [2]), "tags", "scheme", "cuboids")
+    assert got == {(3, "mds", 32), (3, "sds", 8)}
+
+
 # ---- record-id sets
 
 
