@@ -80,6 +80,11 @@ def test_cuboid_table_counts_the_tags_it_is_given(spark):
     assert got == {(3, "mds", 32), (3, "sds", 8)}
 
 
+def test_registry_tells_which_measures_child_cells_give(expanded):
+    got = {r["measure"]: r["same_overlapping"] for r in M.registry(expanded, {"overlapping": "tag"}, ["year"]).collect()}
+    assert got["count"] == got["sum"] == got["std"] == 1 and got["max"] == got["min"] == got["ridset"] == 2 and got["median"] is None
+
+
 # ---- record-id sets
 
 
