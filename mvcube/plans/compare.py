@@ -1,18 +1,20 @@
 """Quality of cubes built by several methods over the same records, without a row for each record and cell.
 
 Where no dimension overlaps, a record is in one cell of each cuboid, and its cluster there follows from its features and from
-tables of clusters.  So all methods share one table with a row per record (cell of the base, features), and a pass over it
-labels the records in all cuboids at once and returns sums by cluster.  Clusters, meta-points and selections of a level are
-worked out on the driver from these sums.  The tables are bounded by ``LIMIT``; other cubes are built by ``build.full``.
+tables of clusters.  So all methods share one table of blocks of records (cell of the base, features packed as bytes), and a
+pass over it labels the records in all cuboids at once and returns sums by cluster.  Clusters, meta-points and selections of a
+level are worked out on the driver from these sums; methods that wait for sums at the same time get them from one pass.  The
+tables are bounded by ``LIMIT``; other cubes are built by ``build.full``.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Generator, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -24,7 +26,7 @@ from mvcube.plans.store import persist, shared_path
 
 #: Numbers that the centres of all clusters of one method may have, to be kept on the driver and sent to each task.
 LIMIT = 2_000_000
-#: Numbers of features that a task labels at a time.
+#: Numbers of features that a task packs, and at most labels, at a time.
 BLOCK = 1 << 21
 
 
@@ -51,12 +53,9 @@ class Clusters:
     loose: np.ndarray | None = None
     middle: np.ndarray | None = None
 
-    def nearest(self, x: np.ndarray, cells: np.ndarray) -> np.ndarray:
-        found = np.empty(len(x), np.int64)
-        for cell, at in _runs(cells):
-            lo, hi = np.searchsorted(self.owner, [cell, cell + 1])
-            found[at] = lo + K.squared(x[at], self.centre[lo:hi]).argmin(axis=1)
-        return found
+    def slots(self, cell: int) -> tuple[int, int]:
+        lo, hi = np.searchsorted(self.owner, [cell, cell + 1])
+        return int(lo), int(hi)
 
     def measured(self, sums: dict[str, np.ndarray], reach: np.ndarray, own: np.ndarray, k: int, radius: str) -> None:
         """Takes sums, and from them the radius, quality and loose points that the level above starts from."""
@@ -72,67 +71,144 @@ class Clusters:
         self.loose = (widest[self.owner] == 1) & (rms == 0) & (parts[self.owner] <= k)
 
 
-def _runs(keys: np.ndarray) -> Iterator[tuple[int, np.ndarray | slice]]:
-    """Each key with its rows."""
-    if len(keys) and (keys == keys[0]).all():
-        yield int(keys[0]), slice(None)
-        return
-    order = np.argsort(keys, kind="stable")
-    edges = np.flatnonzero(np.diff(keys[order], prepend=-1))
-    for lo, hi in zip(edges, [*edges[1:], len(keys)], strict=True):
-        yield int(keys[order[lo]]), order[lo:hi]
+@dataclass
+class Block:
+    """Records of one cell of the base, sorted by id: ids and random parts where they are needed, features, and beside them their
+    squares added up and a one."""
+
+    base: int
+    rid: np.ndarray | None
+    part: np.ndarray | None
+    wide: np.ndarray
+
+    @property
+    def x(self) -> np.ndarray:
+        return self.wide[:, :-2]
+
+
+@dataclass
+class Placed:
+    """Cluster of each record of a block, counted from the first of the cell, its squared distance, and whether the record's own
+    features decided (None: all did)."""
 
+    at: np.ndarray
+    far: np.ndarray
+    own: np.ndarray | None = None
 
-def _labels(cube: dict[int, Clusters], mask: int, x: np.ndarray, cells: dict[int, np.ndarray], rid: np.ndarray, part: np.ndarray, memo: dict) -> tuple[np.ndarray, np.ndarray]:
-    """(cluster of each row, whether its own features decided)."""
+
+def _nearest(far: np.ndarray) -> np.ndarray:
+    at, best = np.zeros(far.shape[1], np.int64), far[0].copy()
+    for j in range(1, len(far)):
+        np.copyto(at, j, where=far[j] < best)
+        np.minimum(best, far[j], out=best)
+    return at
+
+
+def _distances(block: Block, c: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Distance of each record to its centre, which may lie off the grid: where squares nearly cancel, from the differences."""
+    squares = (c * c).sum(axis=1)[at] + block.wide[:, -2]
+    far = ((-2 * c) @ block.x.T)[at, np.arange(len(at))] + squares
+    close = np.flatnonzero(far <= 1e-4 * squares)
+    far[close] = np.square(block.x[close] - c[at[close]]).sum(axis=1)
+    return np.sqrt(far)
+
+
+def _placed(cube: dict[int, Clusters], mask: int, block: Block, cell_of: dict[int, np.ndarray], memo: dict[int, Placed]) -> Placed:
     c = cube[mask]
     if id(c) in memo:
         return memo[id(c)]
-    mine, own = cells[mask], np.ones(len(x), bool)
+    cell = int(cell_of[mask][block.base])
+    lo, hi = c.slots(cell)
+    near = c.centre[lo:hi]
+    far = (-2 * near) @ block.x.T  # squared distances, less the records' own squares
+    far += (near * near).sum(axis=1)[:, None]
+    own = None
     if c.part:
-        at = np.searchsorted(c.owner, mine) + part
+        at = block.part
+    elif cell in c.ranks:
+        at = np.searchsorted(c.ranks[cell], block.rid)
     elif c.support is None:
-        at = c.nearest(x, mine)
-        for cell, ids in c.ranks.items():
-            rows = np.flatnonzero(mine == cell)
-            at[rows] = np.searchsorted(c.owner, cell) + np.searchsorted(ids, rid[rows])
+        at = _nearest(far)
     else:
-        at = np.full(len(x), -1)
-        for parent, to in c.to.items():
-            rows = c.support[mine] == parent
-            if rows.any():
-                at[rows] = to[_labels(cube, parent, x, cells, rid, part, memo)[0][rows]]
+        parent = int(c.support[cell])
+        first = cube[parent].slots(int(cell_of[parent][block.base]))[0]
+        at = c.to[parent][first + _placed(cube, parent, block, cell_of, memo).at]
         own = at < 0
-        if own.any():
-            at[own] = c.nearest(x[own], mine[own])
-    memo[id(c)] = at, own
-    return at, own
+        at = np.where(own, _nearest(far), at - lo) if own.any() else at - lo
+    found = Placed(at, np.maximum(0.0, far[at, np.arange(len(at))] + block.wide[:, -2]), own)
+    memo[id(c)] = found
+    return found
+
 
+def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    held, size = [], 0
+    for b in batches:
+        held, size = [*held, b], size + len(b.column("f").flatten())
+        if size >= BLOCK:
+            yield pa.Table.from_batches(held)
+            held, size = [], 0
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _packed(rows: DataFrame, names: list[str]) -> DataFrame:
+    """rows (names, rid, part, f) -> blocks of one cell's records sorted by id: names, n, width, kind, and rid, part and f as bytes.
 
-def _blocks(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[tuple[np.ndarray, ...]]:
-    def joined(held: list[pa.RecordBatch]) -> tuple[np.ndarray, ...]:
-        t = pa.Table.from_batches(held)
-        f = t.column("f").combine_chunks()
-        flat = (pa.concat_arrays(f.chunks) if isinstance(f, pa.ChunkedArray) else f).flatten().to_numpy(zero_copy_only=False)
-        return t.column("cell").to_numpy(), t.column("rid").to_numpy(), t.column("part").to_numpy(), flat.astype(np.float64).reshape(len(t), width)
+    The whole numbers of f take the least bytes that hold them, which ``kind`` tells.
+    """
 
-    held, rows = [], 0
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _chunks(batches):
+            if not len(t):
+                continue
+            f = t.column("f").combine_chunks()
+            f = pa.concat_arrays(f.chunks) if isinstance(f, pa.ChunkedArray) else f
+            lengths = pc.list_value_length(f)
+            width = lengths[0].as_py()
+            if pc.min(lengths).as_py() != pc.max(lengths).as_py() or f.null_count or f.flatten().null_count:
+                raise ValueError("feature vectors differ in length or hold nulls")
+            x = f.flatten().to_numpy(zero_copy_only=False).reshape(len(t), width)
+            rid, part = t.column("rid").to_numpy(), t.column("part").to_numpy().astype(np.int32)
+            coded = [t.column(n).combine_chunks().dictionary_encode() for n in names]
+            coded = [c.combine_chunks() if isinstance(c, pa.ChunkedArray) else c for c in coded]
+            codes = [c.indices.to_numpy() for c in coded]
+            order = np.lexsort((rid, *codes))
+            turns = np.zeros(len(order), bool)
+            turns[0] = True
+            for c in codes:
+                turns[1:] |= np.diff(c[order]) != 0
+            edges = np.flatnonzero(turns)
+            out = []
+            for lo, hi in zip(edges, [*edges[1:], len(order)], strict=True):
+                at = order[lo:hi]
+                y = x[at]
+                kind = max((np.min_scalar_type(v) for v in (int(y.min(initial=0)), -1 - int(y.max(initial=0)))), key=lambda k: k.itemsize)
+                kind = np.dtype(f"i{kind.itemsize}")
+                out.append((*[c.dictionary[int(codes[i][at[0]])].as_py() for i, c in enumerate(coded)], len(at), width, kind.str, rid[at].astype("<i8").tobytes(), part[at].astype("<i4").tobytes(), y.astype(kind).tobytes()))
+            yield pa.RecordBatch.from_arrays([pa.array(v) if i < len(names) else pa.array(v, k) for i, (v, k) in enumerate(zip(zip(*out, strict=True), [None] * len(names) + [pa.int32(), pa.int32(), pa.string(), pa.binary(), pa.binary(), pa.binary()], strict=True))], [*names, "n", "width", "kind", "rid", "part", "f"])
+
+    return rows.select(*names, "rid", "part", "f").mapInArrow(run, ", ".join([*(f"`{n}` string" for n in names), "n int, width int, kind string, rid binary, part binary, f binary"]))
+
+
+def _blocks(batches: Iterator[pa.RecordBatch], names: list[str], places: dict[tuple[str, ...], int]) -> Iterator[Block]:
     for b in batches:
-        held, rows = [*held, b], rows + b.num_rows
-        if rows * width >= BLOCK:
-            yield joined(held)
-            held, rows = [], 0
-    if rows:
-        yield joined(held)
+        ids = [b.column(c) if c in b.schema.names else [None] * len(b) for c in ("rid", "part")]
+        for row in zip(*(b.column(c).to_pylist() for c in (*names, "n", "width", "kind")), b.column("f"), *ids, strict=True):
+            *cell, n, width, kind, f, rid, part = row
+            wide = np.ones((n, width + 2))
+            x = wide[:, :width]
+            x[:] = np.frombuffer(f.as_buffer(), kind).reshape(n, width)
+            wide[:, width] = np.einsum("ij,ij->i", x, x)
+            yield Block(places[tuple(cell)], rid and np.frombuffer(rid.as_buffer(), "<i8"), part and np.frombuffer(part.as_buffer(), "<i4"), wide)
 
 
 class Comparison:
     """The shared table of one set of records and the passes over it."""
 
-    def __init__(self, table: DataFrame, bases: list[tuple[str, ...]], sizes: list[int], spec: build.CubeSpec):
-        self.table, self.spec, self.d = table, spec, len(spec.dims)
+    def __init__(self, table: DataFrame, width: int, bases: list[tuple[str, ...]], sizes: list[int], spec: build.CubeSpec):
+        self.table, self.width, self.spec, self.d = table, width, spec, len(spec.dims)
         self.top = (1 << self.d) - 1
-        self.width = K.width_of(table)
+        self.places = {cell: i for i, cell in enumerate(bases)}
         self.names: dict[int, list[tuple[str, ...]]] = {}
         self.cell_of: dict[int, np.ndarray] = {}
         for m in range(1 << self.d):
@@ -146,57 +222,81 @@ class Comparison:
     def scan(self, todo: list[tuple[dict[int, Clusters], int]], every: bool = False) -> list[dict[str, np.ndarray]]:
         """Of each (cube, mask), by cluster: n, ls, ss, d (summed distance of the records that their own features placed, or of
         every record) and, where the cluster has a ``middle``, e (summed distance to it)."""
-        width, cell_of, starts = self.width, self.cell_of, np.cumsum([0, *(len(cube[m].centre) for cube, m in todo)])
+        width, cell_of = self.width, self.cell_of
+        each = {id(cube[m]): (cube, m) for cube, m in todo}  # cubes share their bases
+        starts = dict(zip(each, np.cumsum([0, *(len(cube[m].centre) for cube, m in each.values())]).tolist(), strict=False))
+        size, asked, how = sum(len(cube[m].centre) for cube, m in each.values()), [(*pair, starts[i]) for i, pair in each.items()], (self.spec.names, self.places)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            size = int(starts[-1])
-            n, ls, ss, d, e = np.zeros(size, np.int64), np.zeros((size, 0 if every else width)), np.zeros(size), np.zeros(size), np.zeros(size)
-            for base, rid, part, x in _blocks(batches, width):
-                cells, memo = {m: at[base] for m, at in cell_of.items()}, {}
-                for (cube, mask), start in zip(todo, starts, strict=False):
-                    c = cube[mask]
-                    at, own = _labels(cube, mask, x, cells, rid, part, memo)
-                    for j, rows in _runs(at):
-                        y, slot = x[rows], start + j
-                        n[slot] += len(y)
-                        far = np.sqrt(np.square(y - c.centre[j]).sum(axis=1))
-                        if every:
-                            d[slot] += far.sum()
-                            e[slot] += np.sqrt(np.square(y - c.middle[j]).sum(axis=1)).sum()
-                        else:
-                            d[slot] += far[own[rows]].sum()
-                            ls[slot] += y.sum(axis=0)
-                            ss[slot] += np.square(y).sum()
+            n, ls, ss, d, e = np.zeros(size), np.zeros((size, 0 if every else width)), np.zeros(size), np.zeros(size), np.zeros(size)
+            for block in _blocks(batches, *how):
+                memo: dict[int, Placed] = {}
+                for cube, mask, start in asked:
+                    c, p = cube[mask], _placed(cube, mask, block, cell_of, memo)
+                    lo, hi = c.slots(int(cell_of[mask][block.base]))
+                    mine, far = slice(start + lo, start + hi), np.sqrt(p.far)
+                    if every:
+                        n[mine] += np.bincount(p.at, minlength=hi - lo)
+                        e[mine] += np.bincount(p.at, _distances(block, c.middle[lo:hi], p.at), hi - lo)
+                    else:
+                        added = (p.at == np.arange(hi - lo)[:, None]).astype(np.float64) @ block.wide
+                        ls[mine] += added[:, :-2]
+                        ss[mine] += added[:, -2]
+                        n[mine] += added[:, -1]
+                        far = far if p.own is None else far * p.own
+                    d[mine] += np.bincount(p.at, far, hi - lo)
             used = np.flatnonzero(n)
-            yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(n[used]), pa.array(list(ls[used].astype(np.int64)), pa.list_(pa.int64())), pa.array(ss[used].astype(np.int64)), pa.array(d[used]), pa.array(e[used])], ["slot", "n", "ls", "ss", "d", "e"])
+            yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(n[used].astype(np.int64)), pa.array(list(ls[used].astype(np.int64)), pa.list_(pa.int64())), pa.array(ss[used].astype(np.int64)), pa.array(d[used]), pa.array(e[used])], ["slot", "n", "ls", "ss", "d", "e"])
 
-        rows = self.table.mapInArrow(run, "slot long, n long, ls array<long>, ss long, d double, e double")
+        held = [c for cube, _ in todo for c in cube.values()]
+        extra = [*["rid"] * any(c.ranks for c in held), *["part"] * any(c.part for c in held)]
+        rows = self.table.select(*self.spec.names, "n", "width", "kind", "f", *extra).mapInArrow(run, "slot long, n long, ls array<long>, ss long, d double, e double")
         added = rows.groupBy("slot").agg(*[F.sum(c).alias(c) for c in ("n", "ss", "d", "e")], *[F.sum(F.col("ls")[i]).alias(f"ls{i}") for i in range(0 if every else width)]).toPandas()
         out = []
-        for (cube, mask), start in zip(todo, starts, strict=False):
-            size = len(cube[mask].centre)
-            mine = added[(added["slot"] >= start) & (added["slot"] < start + size)]
-            at, sums = mine["slot"].to_numpy() - start, {c: np.zeros(size) for c in ("n", "ss", "d", "e")}
+        for cube, mask in todo:
+            start, held = starts[id(cube[mask])], len(cube[mask].centre)
+            mine = added[(added["slot"] >= start) & (added["slot"] < start + held)]
+            at, sums = mine["slot"].to_numpy() - start, {c: np.zeros(held) for c in ("n", "ss", "d", "e")}
             for c in sums:
                 sums[c][at] = mine[c].to_numpy(np.float64)
-            sums["ls"] = np.zeros((size, width))
+            sums["ls"] = np.zeros((held, width))
             if not every:
                 sums["ls"][at] = mine[[f"ls{i}" for i in range(width)]].to_numpy(np.float64)
             out.append(sums)
         return out
 
+    def together(self, jobs: list[Generator]) -> list[dict[int, Clusters]]:
+        """What the jobs return; they yield lists of (cube, mask) and are sent the sums, all that they want at a time from one pass."""
+        out, wanted = [{}] * len(jobs), {}
+
+        def step(i: int, sums: list | None) -> None:
+            wanted.pop(i, None)
+            try:
+                wanted[i] = jobs[i].send(sums)
+            except StopIteration as end:
+                out[i] = end.value
+
+        for i in range(len(jobs)):
+            step(i, None)
+        while wanted:
+            asked = list(wanted.items())
+            sums = iter(self.scan([pair for _, pairs in asked for pair in pairs]))
+            for i, pairs in asked:
+                step(i, [next(sums) for _ in pairs])
+        return out
+
     def first(self, masks: list[int]) -> dict[int, Clusters]:
         """The k records of smallest id of every cell as centres."""
-        k, width = self.spec.k, self.width
+        k, how = self.spec.k, (self.spec.names, self.places)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-            for base, rid, _, x in _blocks(batches, width):
-                for cell, at in _runs(base):
-                    old = best.get(cell, (np.zeros(0, np.int64), np.zeros((0, width))))
-                    ids, rows = np.concatenate([old[0], rid[at]]), np.concatenate([old[1], x[at]])
-                    keep = np.argsort(ids, kind="stable")[:k]
-                    best[cell] = ids[keep], rows[keep]
+            for b in _blocks(batches, *how):
+                ids, rows = b.rid[:k], b.x[:k]
+                if b.base in best:
+                    ids, rows = np.concatenate([best[b.base][0], ids]), np.concatenate([best[b.base][1], rows])
+                keep = np.argsort(ids, kind="stable")[:k]
+                best[b.base] = ids[keep], rows[keep]
             got = [(cell, int(i), v.astype(np.int64)) for cell, (ids, rows) in best.items() for i, v in zip(ids, rows, strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array([g[0] for g in got], pa.int32()), pa.array([g[1] for g in got], pa.int64()), pa.array([g[2] for g in got], pa.list_(pa.int64()))], ["cell", "pid", "f"])
 
@@ -229,12 +329,12 @@ class Comparison:
             cube[m].measured(sums[m], sums[m]["d"], np.ones(len(cube[m].cid), bool), self.spec.k, self.spec.radius)
         return cube
 
-    def random(self) -> dict[int, Clusters]:
+    def random(self) -> Generator:
         cube = {}
         for m, cells in self.names.items():
             size = len(cells) * self.spec.k
             cube[m] = Clusters(np.zeros((size, self.width)), np.repeat(np.arange(len(cells)), self.spec.k), np.tile(np.arange(self.spec.k), len(cells)), part=True)
-        for m, sums in zip(cube, self.scan([(cube, m) for m in cube]), strict=True):
+        for m, sums in zip(cube, (yield [(cube, m) for m in cube]), strict=True):
             cube[m].centre = _recentred(cube[m].centre, sums)
             cube[m].n, cube[m].ls = sums["n"], sums["ls"]
         return cube
@@ -287,7 +387,7 @@ class Comparison:
             made.support, made.to = support, to
         return made, np.array([o[3] for o in out]), np.array([o[4] for o in out])
 
-    def built(self, base: Clusters, spec: build.CubeSpec) -> dict[int, Clusters]:
+    def built(self, base: Clusters, spec: build.CubeSpec) -> Generator:
         cube = {self.top: base}
         for masks in lattice.by_level(self.d)[1:]:
             closed = {}
@@ -299,11 +399,14 @@ class Comparison:
                     sums = self.added(cube, m)
                     cube[m].measured(sums, *closed[m], spec.k, spec.radius)
                 continue
-            sums = self.scan(todo)
+            sums = yield todo
             for _ in range(spec.rounds if spec.aggregator == "full_reassign" else 0):
-                for m, s in zip(masks, sums, strict=True):
-                    cube[m].centre = _recentred(cube[m].centre, s)
-                sums = self.scan(todo)
+                fresh = [_recentred(cube[m].centre, s) for m, s in zip(masks, sums, strict=True)]
+                if all(np.array_equal(cube[m].centre, c) for m, c in zip(masks, fresh, strict=True)):
+                    break  # further rounds would repeat this one
+                for m, c in zip(masks, fresh, strict=True):
+                    cube[m].centre = c
+                sums = yield todo
             for m, s in zip(masks, sums, strict=True):
                 reach, own = closed[m] if spec.aggregator == "partial" else (0.0, np.ones(len(cube[m].cid), bool))
                 cube[m].measured(s, s["d"] + reach, own, spec.k, spec.radius)
@@ -363,21 +466,35 @@ def _fits(specs: list[build.CubeSpec]) -> bool:
 
 
 def prepared(records: DataFrame, feats: DataFrame, specs: list[build.CubeSpec]) -> Comparison | None:
-    """The shared table (rid, cell, part, f), a row per record; None where cubes need the general form."""
+    """The shared table of blocks of records; None where cubes need the general form."""
     if not specs or not _fits(specs):
         return None
-    spark, spec = records.sparkSession, specs[0]
-    names = [d.name for d in spec.dims]
-    path = shared_path(spark, "compare")
+    spec = specs[0]
+    names = spec.names
     part = F.pmod(F.xxhash64("rid", F.lit(spec.seed)), F.lit(spec.k)).cast("int")
-    rows = persist(B.expand_sds(records, spec.dims).distinct().join(feats.select("rid", "f"), "rid"), f"{path}/rows")
-    cells = persist(rows.groupBy(*names).agg(F.count(F.lit(1)).alias("n")), f"{path}/cells")
-    most = cells.count() * (1 << len(names)) * spec.k * K.width_of(rows)
-    if not 0 < most <= LIMIT or rows.groupBy("rid").count().where("count > 1").limit(1).count():
+    rows = B.expand_sds(records, spec.dims).distinct().join(feats.select("rid", "f"), "rid").withColumn("part", part)
+    blocks = persist(_packed(rows, names), shared_path(records.sparkSession, "compare"))
+    low, width = blocks.agg(F.min("width"), F.max("width")).first()
+    if not width:
+        return None
+    if low != width:
+        raise ValueError("feature vectors differ in length")
+    most = LIMIT // ((1 << len(names)) * spec.k * width)
+    found = sorted(tuple(r) for r in blocks.groupBy(*names).agg(F.sum("n").alias("n")).limit(most + 1).collect())
+    if len(found) > most or _repeated(blocks):
         return None
-    found = sorted(tuple(r) for r in cells.select(*names, "n").collect())
-    placed = F.broadcast(spark.createDataFrame([(*r[:-1], i) for i, r in enumerate(found)], ", ".join([*(f"`{n}` string" for n in names), "cell int"])))  # at most LIMIT numbers
-    return Comparison(rows.join(placed, names).select("rid", "cell", part.alias("part"), "f"), [r[:-1] for r in found], [r[-1] for r in found], spec)
+    return Comparison(blocks, width, [r[:-1] for r in found], [r[-1] for r in found], spec)
+
+
+def _repeated(blocks: DataFrame) -> bool:
+    """Whether a record is there more than once."""
+
+    def ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for rid in b.column("rid"):
+                yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(rid.as_buffer(), "<i8"))], ["rid"])
+
+    return bool(blocks.select("rid").mapInArrow(ids, "rid long").groupBy("rid").count().where("count > 1").limit(1).count())
 
 
 def compared(records: DataFrame, feats: DataFrame, specs: list[build.CubeSpec]) -> list[dict[str, float]]:
@@ -387,7 +504,6 @@ def compared(records: DataFrame, feats: DataFrame, specs: list[build.CubeSpec])
         return [build.full(records, feats, s).quality().first().asDict() for s in specs]
     alone = any(s.aggregator == "independent" for s in specs)
     ground = how.lloyd([*reversed(how.names)] if alone else [how.top]) if any(s.aggregator != "random" for s in specs) else {}
-    cubes = []
-    for s in specs:
-        cubes.append(how.random() if s.aggregator == "random" else ground if s.aggregator == "independent" else how.built(ground[how.top], s))
-    return how.qualities(cubes)
+    rest = [s for s in specs if s.aggregator != "independent"]
+    made = iter(how.together([how.random() if s.aggregator == "random" else how.built(ground[how.top], s) for s in rest]))
+    return how.qualities([ground if s.aggregator == "independent" else next(made) for s in specs])

@@ -255,6 +255,35 @@ def test_methods_are_compared_without_a_row_for_each_record_and_cell(spark, lean
         assert got["cells"] == row["cells"] and got["q_stored"] == pytest.approx(row["q_stored"]) and got["q_mean"] == pytest.approx(row["q_mean"])
 
 
+def test_compared_methods_get_their_sums_from_the_same_passes(lean, monkeypatch):
+    """Methods that wait for sums at the same time need no pass of their own."""
+    scan, passes = compare.Comparison.scan, []
+    monkeypatch.setattr(compare.Comparison, "scan", lambda self, todo, every=False: passes.append(len(todo)) or scan(self, todo, every))
+    few, cubes = lean[0].where("rid % 40 < 2"), []
+    for aggregators in (["full_reassign"], ["full_reassign", "partial", "full", "random"]):
+        before = len(passes)
+        compare.compared(few, lean[1], [spec(["year"], aggregator=a) for a in aggregators])
+        cubes.append(len(passes) - before)
+    assert cubes[0] == cubes[1] > 2
+
+
+def test_blocks_hold_every_record_and_whole_number(spark):
+    values = [0, 127, 128, -128, -129, 2**15, -(2**31), 2**52]
+    rows = spark.createDataFrame([(i, "ab"[i % 2], i % 3, [v, -v]) for i, v in enumerate(values)], "rid long, c string, part int, f array<long>").repartition(3)
+    batches = compare._packed(rows, ["c"]).toArrow().to_batches()
+    got = [(r, b.base, p, x.tolist()) for b in compare._blocks(iter(batches), ["c"], {("a",): 0, ("b",): 1}) for r, p, x in zip(b.rid, b.part, b.x, strict=True)]
+    assert sorted(got) == [(i, i % 2, i % 3, [v, -v]) for i, v in enumerate(values)]
+
+
+def test_brand_quantities_of_lines_without_a_brand_and_orders_without_lines(spark, tmp_path):
+    put = lambda rows, schema, name: spark.createDataFrame(rows, schema).write.parquet(f"{tmp_path}/{name}.parquet")
+    put([(1, "A", "x", "p q"), (2, "B", "y", "p q"), (3, None, "z", "p q")], "p_partkey long, p_brand string, p_type string, p_name string", "part")
+    put([(1,), (2,), (3,)], "o_orderkey long", "orders")
+    lines = [(1, 1, 2.0), (1, 2, 3.0), (1, 1, 4.0), (1, 3, 9.0), (3, 2, None)]
+    put([(*x, 0.0, 0.0) for x in lines], "l_orderkey long, l_partkey long, l_quantity double, l_extendedprice double, l_discount double", "lineitem")
+    assert {r["rid"]: r["f"] for r in S.order_brand_qty(spark, str(tmp_path)).collect()} == {1: [6, 3], 2: [0, 0], 3: [0, 0]}
+
+
 def test_cells_above_the_limit_are_dealt_over_tasks(lean):
     for aggregator in ("metapoint", "partial", "full", "full_reassign", "independent"):
         small, whole = (build.full(*lean, spec(["year", "status"], aggregator=aggregator, cell_limit=n)) for n in (40, 10**6))
