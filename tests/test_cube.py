@@ -85,6 +85,13 @@ def test_registry_tells_which_measures_child_cells_give(expanded):
     assert got["count"] == got["sum"] == got["std"] == 1 and got["max"] == got["min"] == got["ridset"] == 2 and got["median"] is None
 
 
+def test_order_type_rows_are_the_expanded_orders(spark, sf):
+    dims = [YEAR, B.DimensionSpec("status", "status"), TAG]
+    want = B.expand_sds(S.order_records(spark, sf), dims, ["value"])
+    got = B.expand_sds(S.order_type_rows(spark, sf), [*dims[:2], B.DimensionSpec("tag", "tag")], ["value"])
+    assert want.count() == got.count() and not want.exceptAll(got).count()
+
+
 # ---- record-id sets
 
 
